@@ -17,17 +17,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StringType, StructField, StructType
 
-from .common import RangeHash, remove, row_key, saved, slabs, text_buffers
+from .common import RangeHash, remove, row_key, saved, slabs, small_batches, text_buffers
 from .textmap import TEXT
 
-LENGTH, GRAM = 200, 16
+LENGTH, GRAM = 200, 48
 WIDTH = LENGTH - GRAM + 1
 #: Strings of one key and run that form a superwindow at most; runs of periodic text are cut here.
 MAX_RUN = 512
 #: Contents of one key beyond this are compared by hashes of their single strings, which are counted with combining.
-HOT_CONTENTS = 4000
-BLOCK_BYTES = 1 << 20
-LEVELS = (8, 16, 32, 64, 128)
+HOT_CONTENTS = 2500
+BLOCK_BYTES = 1 << 19
+#: Bytes that a block may have at most: three numbers below it fit one 64-bit sort key.
+MOST_BYTES = 1 << 21
+LEVELS = (5, 10, 20, 40, 80, 160)
 
 
 def _slide(values: np.ndarray, width: int, op: np.ufunc, fill) -> np.ndarray:
@@ -83,33 +85,38 @@ def superwindows(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, ...]:
 
 
 def suffix_ranks(data: np.ndarray) -> list[np.ndarray]:
-    """Ranks of the substrings of 8, 16, ..., 128 bytes at every position (fewer at the end), by doubling."""
+    """Ranks of the substrings of 5, 10, ..., 160 bytes at every position (fewer at the end), by doubling."""
     n = len(data)
+    if n >= MOST_BYTES:
+        raise ValueError(f"a block of {n} bytes; {MOST_BYTES} are supported")
     if n < LEVELS[0]:
         return []
-    words = np.zeros(n - 7, np.uint64)
-    for k in range(8):
-        words = (words << np.uint64(8)) | data[k : n - 7 + k]
-    ranks = [_dense(words)]
+    words = np.zeros(n - LEVELS[0] + 1, np.uint64)
+    for k in range(LEVELS[0]):
+        words = (words << np.uint64(8)) | data[k : n - LEVELS[0] + 1 + k]
+    bits = np.uint64(max(n, 2).bit_length())
+    ranks = [_dense(words, bits)]
     for level in LEVELS[:-1]:
         last = ranks[-1]
         if len(last) <= level:
             break
-        ranks.append(_dense(last[:-level].astype(np.uint64) << np.uint64(32) | last[level:].astype(np.uint64)))
+        ranks.append(_dense(last[:-level] << bits | last[level:], bits))
     return ranks
 
 
-def _dense(values: np.ndarray) -> np.ndarray:
-    order = np.argsort(values, kind="stable")
-    ordered = values[order]
-    new = np.ones(len(values), np.uint32)
-    new[1:] = ordered[1:] != ordered[:-1]
-    out = np.empty(len(values), np.uint32)
-    out[order] = np.cumsum(new, dtype=np.uint32) - 1
+def _dense(values: np.ndarray, bits: np.uint64) -> np.ndarray:
+    """Dense ranks. Value and place share one sort key, so a plain sort does for an argsort."""
+    key = np.sort(values << bits | np.arange(len(values), dtype=np.uint64))
+    place = (key & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+    key >>= bits
+    new = np.zeros(len(values), np.uint64)
+    new[1:] = key[1:] != key[:-1]
+    out = np.empty(len(values), np.uint64)
+    out[place] = np.cumsum(new, dtype=np.uint64)
     return out
 
 
-def _common(ranks: list[np.ndarray], a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
+def _common(data: np.ndarray, ranks: list[np.ndarray], a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
     """Common prefix of the suffixes at ``a`` and ``b``, capped at ``length``; -1 where either is negative."""
     known = (a >= 0) & (b >= 0)
     out = np.where(known, 0, -1)
@@ -119,6 +126,9 @@ def _common(ranks: list[np.ndarray], a: np.ndarray, b: np.ndarray, length: int)
         fits = known & (done + level <= length) & (np.maximum(x, y) + done < len(rank))
         p, q = np.where(fits, x + done, 0), np.where(fits, y + done, 0)
         done = done + level * (fits & (rank[p] == rank[q]))
+    for _ in range(LEVELS[0] - 1):
+        fits = known & (done < length) & (np.maximum(x, y) + done < len(data))
+        done = done + (fits & (data[np.where(fits, x + done, 0)] == data[np.where(fits, y + done, 0)]))
     return np.where(known, done, out)
 
 
@@ -137,20 +147,30 @@ def smaller_neighbours(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return before(values), np.where(back >= 0, len(values) - 1 - back, -1)
 
 
-def longest_previous(data: np.ndarray, starts: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
+def longest_previous(data: np.ndarray, starts: np.ndarray, length: int = LENGTH, *, only_full: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """For each of ``starts`` (ascending, each with ``length`` bytes behind it): the longest match, capped at ``length``
-    bytes, with an earlier and with a later start."""
+    bytes, with an earlier and with a later start. ``only_full`` leaves 0 for starts that match no other in full, which
+    then need no neighbours."""
     ranks = suffix_ranks(data)
     width = LEVELS[len(ranks) - 1]
-    first, second = ranks[-1][starts].astype(np.uint64), ranks[-1][starts + length - width].astype(np.uint64)
-    order = np.argsort(first << np.uint64(32) | second, kind="stable")
+    while width > length:
+        ranks = ranks[:-1]
+        width = LEVELS[len(ranks) - 1]
+    bits = np.uint64(max(len(data), 2).bit_length())
+    key = np.sort((ranks[-1][starts] << bits | ranks[-1][starts + length - width]) << bits | np.arange(len(starts), dtype=np.uint64))
+    order = (key & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+    if only_full and 2 * width >= length:
+        key >>= bits
+        same = key[1:] == key[:-1]
+        order = order[np.append(same, False) | np.append(False, same)]
     place = starts[order]
     out = []
     for sign in (1, -1):
-        back, ahead = smaller_neighbours(sign * place)
-        found = np.maximum(*(_common(ranks, place, np.where(k >= 0, place[np.maximum(k, 0)], -1), length) for k in (back, ahead)))
-        made = np.empty(len(starts), np.int64)
-        made[order] = np.maximum(found, 0)
+        made = np.zeros(len(starts), np.int64)
+        if len(place):
+            back, ahead = smaller_neighbours(sign * place)
+            found = np.maximum(*(_common(data, ranks, place, np.where(k >= 0, place[np.maximum(k, 0)], -1), length) for k in (back, ahead)))
+            made[order] = np.maximum(found, 0)
         out.append(made)
     return out[0], out[1]
 
@@ -192,7 +212,7 @@ def _cut(docs: DataFrame, wanted: DataFrame, text: str) -> DataFrame:
             lo = offs[owner] + start
             for a in range(0, len(lo), 8192):
                 b = min(len(lo), a + 8192)
-                data = [raw[x : x + m + LENGTH - 1].tobytes() for x, m in zip(lo[a:b], n[a:b])]
+                data = [raw[x : x + m + LENGTH - 1].tobytes() for x, m in zip(lo[a:b].tolist(), n[a:b].tolist())]
                 yield pa.RecordBatch.from_arrays([*(fields.field(k).slice(a, b - a) for k in (0, 1, 4)), pa.array(data, pa.binary())], names=["g", "h", "first", "bytes"])
 
     made = both.mapInArrow(run, "g long, h long, first struct<doc_id:long,row:long,start:int>, bytes binary")
@@ -210,7 +230,7 @@ def _compare(contents: DataFrame) -> DataFrame:
         first = np.concatenate(([0], np.cumsum(sizes)))
         n = sizes - LENGTH + 1
         starts = np.repeat(first[:-1] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-        back, ahead = longest_previous(data, starts)
+        back, ahead = longest_previous(data, starts, only_full=True)
         at = np.concatenate(([0], np.cumsum(n)))
         earlier, both = back >= LENGTH, (back >= LENGTH) | (ahead >= LENGTH)
         cols = [[g for g, _, _ in group], [h for _, h, _ in group]]
@@ -244,7 +264,7 @@ def _compare_hot(contents: DataFrame) -> DataFrame:
             for g, h, first, data in zip(*(batch.column(k).to_pylist() for k in range(4))):
                 at = np.arange(len(data) - LENGTH + 1)
                 made = RangeHash(np.frombuffer(data, np.uint8)).sliding(LENGTH)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), x)) for x in (g, h)] + [pa.array([first] * len(at), batch.schema.field(2).type), pa.array(at.astype(np.int32)), pa.array(made.view(np.int64))], names=["g", "h", "first", "k", "w"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), x)) for x in (g, h)] + [pa.array([first], batch.schema.field(2).type).take(pa.array(np.zeros(len(at), np.int64))), pa.array(at.astype(np.int32)), pa.array(made.view(np.int64))], names=["g", "h", "first", "k", "w"])
 
     each = contents.dropDuplicates(["g", "h"]).select("g", "h", "first", "bytes").mapInArrow(strings, "g long, h long, first struct<doc_id:long,row:long,start:int>, k int, w long")
     place = F.struct("first", "k")
@@ -293,6 +313,7 @@ def remove_repeats(docs: DataFrame, *, keep_first: bool = True, keep: list[str]
     Null and empty texts have no bytes. Rows equal in id and text are repeats of each other without ``keep_first`` and
     one row with it.
     """
+    small_batches(docs.sparkSession)
     names = keep or ["doc_id"]
     covers = repeated(docs, keep_first=keep_first, text=text)
     rows = docs.select(*(docs[k] for k in names), row_key(docs, text).alias("__row"), docs[text].alias("__body"))
