@@ -255,7 +255,7 @@ class PerThreshold:
                 for c in marked[k : k + n]:
                     code = (code * 1_000_003 + ord(c) + 7) % 2_147_483_647
                 out[(code + n) % self.buckets] += 1
-        return out / np.sqrt(max(out.sum(), 1))
+        return out / 4
 
     def _embed(self, p: Params, x: np.ndarray):
         return dense(p, "emb", 2, x)

@@ -43,10 +43,19 @@ def base_forms(q: str, delta: int, limit: int = MAX_FORMS) -> set[str]:
 
 
 def minimal_forms(q: str, delta: int, limit: int = MAX_FORMS) -> set[str]:
-    """Forms that properly contain no other form (``?`` stands for itself here)."""
+    """Forms that hold no other form: none whose every string holds another form as well."""
     forms = base_forms(q, delta, limit)
-    parts = lambda f: (f[a:b] for a in range(len(f) + 1) for b in range(a, len(f) + 1) if b - a < len(f))
-    return {f for f in forms if not any(p in forms for p in parts(f))}
+
+    def weaker(f: str):
+        """Substrings of ``f``, with up to ``delta`` of their characters made wildcards."""
+        for a in range(len(f) + 1):
+            for b in range(a, len(f) + 1):
+                part = f[a:b]
+                for n in range(min(delta, len(part)) + 1):
+                    for at in combinations(range(len(part)), n):
+                        yield "".join(WILD if k in at else c for k, c in enumerate(part))
+
+    return {f for f in forms if not any(w != f and w in forms for w in weaker(f))}
 
 
 def form_pattern(form: str) -> str:

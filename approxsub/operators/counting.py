@@ -287,6 +287,7 @@ def count_long(strings: DataFrame, queries: DataFrame, *, cap: int, width: int,
 def count_relational(strings: DataFrame, queries: DataFrame, *, cap: int, s: str = "s", q: str = "q") -> DataFrame:
     """The trie walk as joins: one broadcast join a level, rows as arrays. A cross-check on small tables."""
     from ..functions.distance import row_expr
+    from ..sources.tables import checkpointed
     from .trie import prefixes
 
     keys = collect_keys(queries, "base", q)
@@ -303,7 +304,7 @@ def count_relational(strings: DataFrame, queries: DataFrame, *, cap: int, s: str
         new = row_expr(F.col("row"), F.substring("child", -1, 1), F.col("letters"), F.lit(i), cap)
         made = made.select("letters", F.col("child").alias("p"), new.alias("row"), "is_query")
         best = F.array_min(F.slice("row", F.lit(2), F.size("letters")))
-        made = made.withColumn("best", best).where(F.col("best") <= cap)
+        made = checkpointed(made.withColumn("best", best).where(F.col("best") <= cap))
         hit = made.where("is_query").groupBy(F.col("p").alias("key"), F.col("best").alias("d")).agg(F.count("*").alias("hits"))
         found = hit if found is None else found.unionByName(hit)
         state = made.select("letters", "p", "row")

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..operators import counting
 from ..sources import corpus
-from . import methods, relational
+from . import experiments, methods, relational
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,8 +15,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return methods.QUERIES | relational.QUERIES
+    return methods.QUERIES | relational.QUERIES | experiments.QUERIES
 
 
 def oracles() -> dict[str, str]:
-    return methods.ORACLES | relational.ORACLES
+    return methods.ORACLES | relational.ORACLES | experiments.ORACLES
