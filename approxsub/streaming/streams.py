@@ -62,7 +62,7 @@ def running_counts(events: DataFrame, keys: list[str], cap: int) -> DataFrame:
 
 def windowed_counts(events: DataFrame, keys: list[str], cap: int, kind: str = "tumbling") -> DataFrame:
     """Matches in tumbling hours, hours sliding by 15 minutes, or sessions of 30 minutes, behind a watermark."""
-    found = matches(events.withWatermark("ts", LATE), keys, cap).withWatermark("ts", LATE)
+    found = matches(events, keys, cap).withWatermark("ts", LATE)
     if kind == "session":
         when = F.session_window("ts", "30 minutes")
     else:
