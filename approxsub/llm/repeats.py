@@ -132,19 +132,23 @@ def _common(data: np.ndarray, ranks: list[np.ndarray], a: np.ndarray, b: np.ndar
     return np.where(known, done, out)
 
 
-def smaller_neighbours(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index of the previous and of the next smaller value of each value, -1 where there is none, by pointer jumping."""
+def smaller_neighbours(values: np.ndarray, group: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Index of the previous and of the next smaller value of each value, -1 where there is none, by pointer jumping.
+    With ``group`` (ascending numbers) a neighbour is looked for in the value's own group, and else the nearest value of
+    the group beside it stands in."""
 
     def before(v: np.ndarray) -> np.ndarray:
         at = np.arange(len(v)) - 1
-        while True:
-            jump = np.flatnonzero((at >= 0) & (v[np.maximum(at, 0)] > v))
-            if not len(jump):
-                return at
-            at[jump] = at[at[jump]]
+        open_ = np.flatnonzero((at >= 0) & (v[np.maximum(at, 0)] > v))
+        while len(open_):
+            at[open_] = at[at[open_]]
+            to = at[open_]
+            open_ = open_[(to >= 0) & (v[np.maximum(to, 0)] > v[open_])]
+        return at
 
-    back = before(values[::-1])[::-1]
-    return before(values), np.where(back >= 0, len(values) - 1 - back, -1)
+    lift = 0 if group is None else group * (2 * (int(np.abs(values).max()) + 1) if len(values) else 1)
+    back = before((values - lift)[::-1])[::-1]
+    return before(values + lift), np.where(back >= 0, len(values) - 1 - back, -1)
 
 
 def longest_previous(data: np.ndarray, starts: np.ndarray, length: int = LENGTH, *, only_full: bool = False) -> tuple[np.ndarray, np.ndarray]:
@@ -159,16 +163,19 @@ def longest_previous(data: np.ndarray, starts: np.ndarray, length: int = LENGTH,
     bits = np.uint64(max(len(data), 2).bit_length())
     key = np.sort((ranks[-1][starts] << bits | ranks[-1][starts + length - width]) << bits | np.arange(len(starts), dtype=np.uint64))
     order = (key & ((np.uint64(1) << bits) - np.uint64(1))).astype(np.int64)
+    group = None
     if only_full and 2 * width >= length:
         key >>= bits
         same = key[1:] == key[:-1]
-        order = order[np.append(same, False) | np.append(False, same)]
+        group = np.cumsum(np.append(True, ~same))
+        in_group = np.append(same, False) | np.append(False, same)
+        order, group = order[in_group], group[in_group]
     place = starts[order]
     out = []
     for sign in (1, -1):
         made = np.zeros(len(starts), np.int64)
         if len(place):
-            back, ahead = smaller_neighbours(sign * place)
+            back, ahead = smaller_neighbours(sign * place, group)
             found = np.maximum(*(_common(data, ranks, place, np.where(k >= 0, place[np.maximum(k, 0)], -1), length) for k in (back, ahead)))
             made[order] = np.maximum(found, 0)
         out.append(made)
