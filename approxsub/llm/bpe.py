@@ -2,15 +2,16 @@
 
 A token sequence is the BPE encoding of its bytes exactly if merging any two neighbours alone gives the same two tokens
 back. Reading a piece byte by byte, the transducer's state holds every boundary from which a longer token may still
-come: where that token has got to in the vocabulary's trie, and the tokens chosen since the last emission. Tokens that
-all of these agree on are emitted, so the lookahead is bounded by the longest token. States and moves are made when
-first met and kept; both tables are bounded and start anew when full, which changes no result.
+come: where that token has got to in the vocabulary's trie, and the token before it. States and moves are made when first
+met and kept; both tables are bounded and start anew when full, which changes no result.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+import sys
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -21,8 +22,12 @@ from pyspark.sql.types import BinaryType, LongType, StringType, StructField
 from .pieces import PieceTable
 from .textmap import map_text
 
-MAX_STATES = 150_000
+MAX_STATES = 200_000
+MAX_JOINS = 300_000
+#: Bytes after which a piece's tokens are emitted at the next settled boundary.
+FLUSH = 256
 CHUNK_TOKENS = 1 << 16
+assert array("I").itemsize == 4 and sys.byteorder == "little"
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -75,80 +80,75 @@ class Joins:
 
 
 class Transducer:
+    """States are tuples (trie node, token before it, trie node, token before it, ...): one pair for each boundary from
+    which a token may still grow, oldest first, and last the boundary just reached. A move's output is the token that
+    ends at the new boundary. Tokens are emitted at each boundary that no older one can outlive, by following ends back
+    to the one before; the wait is bounded by the longest run of overlapping tokens."""
+
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks, self.joined = ranks, Joins(ranks)
-        self.child: list[dict[int, int]] = [{}]
+        self.child: dict[int, int] = {}
         self.final: list[int] = [-1]
+        self.inner: list[bool] = [False]
+        self.length = {rank: len(token) for token, rank in ranks.items()}
         for token, rank in ranks.items():
             at = 0
             for b in token:
-                if b not in self.child[at]:
-                    self.child[at][b] = len(self.child)
-                    self.child.append({})
+                self.inner[at] = True
+                to = self.child.get(at << 8 | b)
+                if to is None:
+                    to = self.child[at << 8 | b] = len(self.final)
                     self.final.append(-1)
-                at = self.child[at][b]
+                    self.inner.append(False)
+                at = to
             self.final[at] = rank
-        self.joins: dict[tuple[int, int], bool] = {}
+        self.joins: dict[int, bool] = {}
         self.forget()
 
     def forget(self) -> None:
         """Drops all states but the first."""
-        first = (-1, ((0, ()),))
+        first = (0, -1)
         self.number = {first: 0}
         self.state = [first]
-        self.moves: list[dict[int, tuple[int, tuple[int, ...]]]] = [{}]
-
-    def fits(self, a: int, b: int) -> bool:
-        """Whether the tokens stay apart when merged next to each other."""
-        known = self.joins.get((a, b))
-        if known is None:
-            if len(self.joins) > 4 * MAX_STATES:
-                self.joins.clear()
-            known = self.joins[a, b] = self.joined.apart(a, b)
-        return known
-
-    def move(self, k: int, byte: int) -> tuple[int, tuple[int, ...]]:
-        last, entries = self.state[k]
-        child, final, after = self.child, self.final, []
-        ended = None
-        for node, chosen in entries:
-            to = child[node].get(byte)
+        self.moves: dict[int, tuple[int, int]] = {}
+
+    def move(self, k: int, byte: int) -> tuple[int, int]:
+        """The state after ``byte`` and the token that ends there."""
+        entries, child, final, inner = self.state[k], self.child, self.final, self.inner
+        after: list[int] = []
+        ended = -1
+        for j in range(0, len(entries), 2):
+            to = child.get(entries[j] << 8 | byte)
             if to is None:
                 continue
-            if ended is None:
+            before = entries[j + 1]
+            if ended < 0:
                 token = final[to]
                 if token >= 0:
-                    before = chosen[-1] if chosen else last
-                    if before < 0 or self.fits(before, token):
-                        ended = (*chosen, token)
-            if child[to]:
-                after.append((to, chosen))
-        if ended is None:
+                    if before < 0:
+                        ended = token
+                    else:
+                        pair = before << 20 | token
+                        fits = self.joins.get(pair)
+                        if fits is None:
+                            if len(self.joins) > MAX_JOINS:
+                                self.joins.clear()
+                            fits = self.joins[pair] = self.joined.apart(before, token)
+                        if fits:
+                            ended = token
+            if inner[to]:
+                after.append(to)
+                after.append(before)
+        if ended < 0:
             raise ValueError("the vocabulary lacks single bytes")
-        agreed = len(ended)
-        for _, chosen in after:
-            if not chosen:
-                agreed = 0
-                break
-            same = 0
-            for x, y in zip(chosen, ended):
-                if x != y:
-                    break
-                same += 1
-            if same < agreed:
-                agreed = same
-        out = ended[:agreed]
-        if agreed:
-            last = out[-1]
-            after = [(node, chosen[agreed:]) for node, chosen in after]
-        after.append((0, ended[agreed:]))
-        new = (last, tuple(after))
+        after.append(0)
+        after.append(ended)
+        new = tuple(after)
         number = self.number.get(new)
         if number is None:
             number = self.number[new] = len(self.state)
             self.state.append(new)
-            self.moves.append({})
-        step = self.moves[k][byte] = number, out
+        step = self.moves[k << 8 | byte] = number, ended
         return step
 
     def encode(self, piece: bytes) -> list[int]:
@@ -160,16 +160,30 @@ class Transducer:
             return [whole]
         if len(self.state) > MAX_STATES:
             self.forget()
+        moves, length = self.moves, self.length
         out: list[int] = []
+        ends: list[int] = []
         k = 0
         for byte in piece:
-            step = self.moves[k].get(byte)
+            step = moves.get(k << 8 | byte)
             if step is None:
                 step = self.move(k, byte)
-            k = step[0]
-            if step[1]:
-                out.extend(step[1])
-        out.extend(self.state[k][1][-1][1])
+            k, token = step
+            ends.append(token)
+            if len(ends) >= FLUSH and len(self.state[k]) == 2:
+                out += self._back(ends, length)
+                ends = []
+        return out + self._back(ends, length) if out else self._back(ends, length)
+
+    @staticmethod
+    def _back(ends: list[int], length: dict[int, int]) -> list[int]:
+        at = len(ends)
+        out = []
+        while at:
+            token = ends[at - 1]
+            out.append(token)
+            at -= length[token]
+        out.reverse()
         return out
 
 
@@ -182,7 +196,7 @@ class Encoder:
 
     def pieces(self, pieces: list[str]) -> list[bytes]:
         encode = self.machine.encode
-        return [np.array(encode(p.encode()), "<u4").tobytes() for p in pieces]
+        return [array("I", encode(p.encode())).tobytes() for p in pieces]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids as little-endian unsigned 32-bit integers."""

@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import re
 from collections.abc import Callable
-from itertools import chain
 
 import regex
 
@@ -54,15 +53,27 @@ class PieceTable:
         return out
 
     def _encode(self, texts: list[str]) -> list[bytes]:
-        split = [self.find(t) for t in texts]
-        new = list(set(chain.from_iterable(split)).difference(self.known))
+        get = self.known.get
+        rows: list[tuple[list[bytes | None], list[tuple[int, str]]]] = []
+        wanted: set[str] = set()
+        for t in texts:
+            pieces = self.find(t)
+            parts: list[bytes | None] = list(map(get, pieces))
+            holes = []
+            k = -1
+            for _ in range(parts.count(None)):
+                k = parts.index(None, k + 1)
+                holes.append((k, pieces[k]))
+                wanted.add(pieces[k])
+            rows.append((parts, holes))
+        new = list(wanted)
+        made = dict(zip(new, self.encode_pieces(new)))
+        out = []
+        for parts, holes in rows:
+            for k, p in holes:
+                parts[k] = made[p]
+            out.append(b"".join(parts))
         if len(self.known) + len(new) > MAX_PIECES:
             self.known.clear()
-            new = list(set(chain.from_iterable(split)))
-        self.known.update(zip(new, self.encode_pieces(new)))
-        look = self.known.__getitem__
-        out = [b"".join(map(look, pieces)) for pieces in split]
-        for p in new:
-            if len(p) > MAX_LENGTH:
-                del self.known[p]
+        self.known.update((p, ids) for p, ids in made.items() if len(p) <= MAX_LENGTH)
         return out
