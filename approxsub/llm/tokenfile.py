@@ -20,10 +20,12 @@ from .common import saved
 from .pieces import PieceTable
 from .textmap import map_text
 
+#: Words that go to the library in one text.
+RUN = 1000
 ROW_GROUP_BYTES = 16 << 20
 PAGE_BYTES = 256 << 10
 FORMAT = {
-    "compression": "zstd", "parquet.block.size": str(ROW_GROUP_BYTES), "parquet.page.size": str(PAGE_BYTES),
+    "compression": "snappy", "parquet.block.size": str(ROW_GROUP_BYTES), "parquet.page.size": str(PAGE_BYTES),
     "parquet.writer.version": "PARQUET_2_0", "parquet.enable.dictionary": "true",
     "parquet.dictionary.page.size": str(1 << 20), "parquet.columnindex.truncate.length": "64",
 }
@@ -39,13 +41,34 @@ class LibraryEncoder:
         self.model = Tokenizer.from_file(path)
         self.model.encode_special_tokens = True
         self.table = PieceTable(pattern, self.pieces)
+        # in a byte-level vocabulary each character of a token's name stands for a byte
+        vocabulary = self.model.get_vocab(with_added_tokens=True)
+        self.length = np.zeros(max(vocabulary.values()) + 1, np.int64)
+        self.length[list(vocabulary.values())] = [len(token) for token in vocabulary]
 
     def pieces(self, pieces: list[str]) -> list[bytes]:
-        out: list[bytes] = []
-        for lo in range(0, len(pieces), 20_000):
-            coded = self.model.encode_batch_fast(pieces[lo : lo + 20_000], add_special_tokens=False)
-            out += [np.array(c.ids, "<u4").tobytes() for c in coded]
-        return out
+        """Words with a space before them go to the library strung together, and words without one with line feeds
+        between: pre-tokenisation takes both apart again, and the tokens' bytes tell which are whose."""
+        out: dict[str, bytes] = {}
+        spaced = [p for p in pieces if p[0] == " " and p[1:].isalpha()]
+        bare = [p for p in pieces if p.isalpha()]
+        for own, gap in ((spaced, ""), (bare, "\n")):
+            for lo in range(0, len(own), RUN):
+                part = own[lo : lo + RUN]
+                ids = np.array(self.model.encode_batch_fast([gap.join(part)], add_special_tokens=False)[0].ids, "<u4")
+                ends = np.cumsum(self.length[ids])
+                sizes = np.array([len(p.encode()) for p in part])
+                stop = np.cumsum(sizes + len(gap)) - len(gap)
+                first = np.searchsorted(ends, stop - sizes, side="right")
+                last = np.searchsorted(ends, stop, side="left") + 1
+                data = ids.tobytes()
+                out.update((p, data[4 * a : 4 * b]) for p, a, b in zip(part, first.tolist(), last.tolist()))
+        rest = [p for p in pieces if p not in out]
+        for lo in range(0, len(rest), 20_000):
+            part = rest[lo : lo + 20_000]
+            for p, coded in zip(part, self.model.encode_batch_fast(part, add_special_tokens=False)):
+                out[p] = np.array(coded.ids, "<u4").tobytes()
+        return [out[p] for p in pieces]
 
     def encode(self, texts: list[str]) -> list[np.ndarray]:
         return [np.frombuffer(ids, "<u4") for ids in self.table.encode(texts)]
@@ -88,7 +111,7 @@ def write_token_files(df: DataFrame, path: str, pattern: str, *, end_id: int = 2
     rows = df.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     tie = F.xxhash64("text")
     parts = parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = rows.repartitionByRange(parts, F.col("doc_id"), tie).sortWithinPartitions(F.col("doc_id"), tie)
+    ordered = rows.repartitionByRange(parts, F.col("doc_id")).sortWithinPartitions(F.col("doc_id"), tie)
     coded = encode_documents(ordered, path, pattern, end_id, ["doc_id"])
     numbered = coded.select("doc_id", F.spark_partition_id().cast("long").alias("part"), F.monotonically_increasing_id().alias("at"), "n_tokens", "ids")
     return saved(numbered, "tokens", **FORMAT)
