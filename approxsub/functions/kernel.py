@@ -12,7 +12,7 @@ import numpy as np
 
 from ..operators.trie import Trie
 
-BLOCK_BYTES = 16 << 20
+BLOCK_BYTES = 1 << 20
 
 
 @dataclass
@@ -28,7 +28,7 @@ class Strings:
     def of(texts: list[str], weights: list[int] | None = None) -> Strings:
         grid = [np.frombuffer(t.encode("utf-32-le"), np.uint32) for t in texts]
         n = np.array([len(g) for g in grid], np.int64)
-        flat = np.concatenate([*grid, np.zeros(int(n.max()) + 1 if len(n) else 1, np.uint32)])
+        flat = np.concatenate([*grid, np.zeros(int(n.max()) + 2 if len(n) else 2, np.uint32)])
         weight = np.ones(len(n), np.int64) if weights is None else np.array(weights, np.int64)
         return Strings(flat, np.concatenate(([0], np.cumsum(n)))[:-1].astype(np.int64), n, weight)
 
@@ -86,12 +86,17 @@ def intervals(block: Block, strings: Strings, cap: int, prune: bool) -> tuple[np
     return js, np.where(some, np.maximum(je - js + 1, 0), 0)
 
 
+def _windows(flat: np.ndarray, width: int, starts: np.ndarray) -> np.ndarray:
+    """Runs of ``width`` values of ``flat`` from each start, as rows of a new matrix."""
+    return np.lib.stride_tricks.sliding_window_view(flat, width)[starts]
+
+
 def step(block: Block, strings: Strings, of: np.ndarray, js: np.ndarray, width: np.ndarray, char: np.ndarray, cap: int) -> np.ndarray:
     """Rows of depth + 1 for the pairs ``of`` the block, each with its own next character and interval."""
     inf, i = cap + 1, block.depth + 1
     w = int(width.max())
     k = np.arange(w)
-    text = strings.flat[(strings.at[block.sid[of]] + js - 1)[:, None] + k]
+    text = _windows(strings.flat, w, strings.at[block.sid[of]] + js - 1)
     shift = js - block.js[of]
     full = block.rows.shape[1]
     if not shift.any():
@@ -100,10 +105,10 @@ def step(block: Block, strings: Strings, of: np.ndarray, js: np.ndarray, width:
         if block.depth <= cap + 1:
             prev[js == 1, 0] = min(i - 1, inf)
     else:
-        padded = np.full((len(block.rows), full + 2), inf, np.uint8)
-        padded[:, 1:-1] = block.rows
-        at = np.clip(shift[:, None] + np.arange(w + 1), 0, full + 1)
-        prev = padded[of[:, None], at]
+        # rows with enough padding behind them that no window leaves its row
+        padded = np.full((len(block.rows), full + w + 2), inf, np.uint8)
+        padded[:, 1 : full + 1] = block.rows
+        prev = _windows(padded.ravel(), w + 1, of * (full + w + 2) + shift)
     diagonal, up = prev[:, :-1], prev[:, 1:]
     cell = np.where(text == char[:, None], diagonal, np.minimum(diagonal, up) + np.uint8(1))
     begins = js == 1
@@ -114,7 +119,8 @@ def step(block: Block, strings: Strings, of: np.ndarray, js: np.ndarray, width:
         np.minimum(cell[:, d:], cell[:, :-d] + np.uint8(d), out=cell[:, d:])
         d *= 2
     np.minimum(cell, np.uint8(inf), out=cell)
-    cell[k >= width[:, None]] = inf
+    if int(width.min()) < w:
+        cell[k >= width[:, None]] = inf
     return cell
 
 

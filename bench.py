@@ -17,14 +17,15 @@ from approxsub.workloads import experiments, methods, relational  # noqa: E402
 
 
 def headline(spark, d):
-    yield "label_base_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 1), "trie", cap=3)
-    yield "label_prefix_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 1), "trie", cap=3, mode="prefix")
+    yield "label_base_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 0.3), "trie", cap=3)
+    yield "label_prefix_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 0.3), "trie", cap=3, mode="prefix")
     for role in ("film", "biblio", "dna"):
         for method in ("trie", "sorted"):
             yield f"label_prefix_{role}_{method}", lambda r=role, m=method: counting.count(*experiments.role(spark, d, r), m, cap=3, mode="prefix")
     yield "label_base_biblio_piece", lambda: counting.count(*experiments.role(spark, d, "biblio"), "piece", cap=3)
     yield "label_base_biblio_gram", lambda: counting.count(*experiments.role(spark, d, "biblio"), "gram", cap=3)
-    yield "ablation", lambda: experiments.wk_ablation(spark, d)
+    for method in ("nested", "share_only", "prune_only", "trie"):
+        yield f"ablation_biblio_{method}", lambda m=method: counting.stats(*experiments.role(spark, d, "biblio"), m, cap=3, mode="prefix")
     yield "packed", lambda: experiments.wk_packed(spark, d)
     yield "dataset_stats", lambda: methods.QUERIES["wk_dataset_stats"](spark, d)
     yield "search", lambda: relational.QUERIES["wk_search"](spark, d)
