@@ -10,8 +10,6 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import sys
-from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -22,12 +20,11 @@ from pyspark.sql.types import BinaryType, LongType, StringType, StructField
 from .pieces import PieceTable
 from .textmap import map_text
 
-MAX_STATES = 200_000
-MAX_JOINS = 300_000
+MAX_STATES = 100_000
+MAX_JOINS = 200_000
 #: Bytes after which a piece's tokens are emitted at the next settled boundary.
 FLUSH = 256
 CHUNK_TOKENS = 1 << 16
-assert array("I").itemsize == 4 and sys.byteorder == "little"
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -110,10 +107,10 @@ class Transducer:
         first = (0, -1)
         self.number = {first: 0}
         self.state = [first]
-        self.moves: dict[int, tuple[int, int]] = {}
+        self.moves: dict[int, int] = {}
 
-    def move(self, k: int, byte: int) -> tuple[int, int]:
-        """The state after ``byte`` and the token that ends there."""
+    def move(self, k: int, byte: int) -> int:
+        """The state after ``byte``, times 2 ** 20, and the token that ends there."""
         entries, child, final, inner = self.state[k], self.child, self.final, self.inner
         after: list[int] = []
         ended = -1
@@ -148,7 +145,7 @@ class Transducer:
         if number is None:
             number = self.number[new] = len(self.state)
             self.state.append(new)
-        step = self.moves[k << 8 | byte] = number, ended
+        step = self.moves[k << 8 | byte] = number << 20 | ended
         return step
 
     def encode(self, piece: bytes) -> list[int]:
@@ -168,8 +165,8 @@ class Transducer:
             step = moves.get(k << 8 | byte)
             if step is None:
                 step = self.move(k, byte)
-            k, token = step
-            ends.append(token)
+            k = step >> 20
+            ends.append(step & 0xFFFFF)
             if len(ends) >= FLUSH and len(self.state[k]) == 2:
                 out += self._back(ends, length)
                 ends = []
@@ -194,13 +191,12 @@ class Encoder:
         self.machine = Transducer(ranks)
         self.table = PieceTable(pattern, self.pieces)
 
-    def pieces(self, pieces: list[str]) -> list[bytes]:
-        encode = self.machine.encode
-        return [array("I", encode(p.encode())).tobytes() for p in pieces]
+    def pieces(self, pieces: list[bytes]) -> list[list[int]]:
+        return list(map(self.machine.encode, pieces))
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids as little-endian unsigned 32-bit integers."""
-        return self.table.encode(texts)
+    def encode(self, column: pa.Array) -> list[bytes]:
+        """The ids of each text as little-endian unsigned 32-bit integers."""
+        return [ids.tobytes() for ids in self.table.encode(column)]
 
 
 #: Bytes of a UTF-8 character by its first byte; 0: no first byte.
@@ -260,7 +256,7 @@ def encode_column(df: DataFrame, path: str, pattern: str, keep: list[str], text:
 
     def start():
         encoder, _ = _coder(path, pattern)
-        return lambda col: [pa.array(encoder.encode([t or "" for t in col.to_pylist()]), pa.binary())]
+        return lambda col: [pa.array(encoder.encode(col), pa.binary())]
 
     return map_text(df, keep, [StructField("ids", BinaryType())], start, text)
 
@@ -277,7 +273,7 @@ def round_trip(df: DataFrame, path: str, pattern: str, keep: list[str], text: st
 
         def run(col):
             n, ids_digest, text_digest, texts = [], [], [], []
-            for ids in encoder.encode([t or "" for t in col.to_pylist()]):
+            for ids in encoder.encode(col):
                 digest, parts = hashlib.sha256(), []
                 for part in decoder.chunks(ids):
                     digest.update(part.encode())

@@ -1,79 +1,166 @@
 """Encoding of whole texts by way of a bounded table of pre-tokenisation pieces.
 
-Pieces are independent of each other, so each is encoded once and then looked up. The table starts anew when full, which
-changes no result.
+Pieces are independent of each other, so each is encoded once and then looked up by its 64-bit hash. Cutting, hashing,
+lookup and assembly are vectorised over many texts at once; only new pieces go through Python one by one. The table
+starts anew when full, which changes no result.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 import regex
 
-MAX_PIECES = 400_000
-MAX_LENGTH = 48
-SLAB_CHARS = 1 << 20
+from .common import RangeHash, slabs
+
+#: Pieces that the table holds; it has twice as many slots.
+MAX_PIECES = 1 << 20
 
 #: Fixed value: the pre-tokenisation pattern of the public byte-level vocabularies.
 STANDARD = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_LETTERS = "A-Za-zµÀ-ÖØ-öø-ɏ"
-#: Characters whose classes the plain pattern below doesn't know.
-_OTHER = re.compile("[\u001c-\u001f\u0085 ª²³¹º¼-¾ɐ-\U0010ffff]")
-_PLAIN = re.compile(
-    rf" ?[{_LETTERS}]+|'(?:s|t|re|ve|m|ll|d)| ?[^\s{_LETTERS}0-9]+| ?[0-9]+|\s+(?!\S)|\s+"
-)
 
+OTHER, SPACE, LETTER, DIGIT = range(4)
+KIND = np.zeros(256, np.uint8)
+KIND[[9, 10, 11, 12, 13, 32]] = SPACE
+KIND[48:58] = DIGIT
+KIND[[*range(65, 91), *range(97, 123), *range(0xC3, 0xCA), *range(0x80, 0xC0)]] = LETTER
+#: Bytes of characters whose classes the vectorised cut doesn't know, and the apostrophe, which may begin a contraction.
+ODD = np.zeros(256, bool)
+ODD[[0x1C, 0x1D, 0x1E, 0x1F, 0x27, 0xC0, 0xC1, 0xC2, *range(0xCA, 0x100)]] = True
+
+
+def odd_rows(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
+    """Rows that hold more than ASCII and Latin letters up to U+024F."""
+    odd = ODD[data]
+    before = data[:-1]
+    odd[1:] |= (before == 0xC3) & ((data[1:] == 0x97) | (data[1:] == 0xB7)) | (before == 0xC9) & (data[1:] >= 0x90)
+    row = np.searchsorted(offs, np.flatnonzero(odd), side="right") - 1
+    return np.unique(row)
 
-def splitter(pattern: str) -> Callable[[str], list[str]]:
-    """All matches of ``pattern`` in a text. The standard pattern has a faster equal on texts of common Latin characters."""
-    general = regex.compile(pattern).findall
-    if pattern != STANDARD:
-        return general
-    plain, other = _PLAIN.findall, _OTHER.search
-    return lambda text: general(text) if other(text) else plain(text)
+
+def standard_cuts(data: np.ndarray, offs: np.ndarray) -> np.ndarray:
+    """Piece starts of the standard pattern in rows without odd bytes. A piece is a run of one class with a space before
+    it, if there is one; of white space before something else, the last character is not in the run's piece."""
+    kind = KIND[data]
+    n = len(data)
+    first = np.zeros(n + 1, bool)
+    first[offs] = True
+    first = first[:n]
+    cut = first.copy()
+    cut[1:] |= kind[1:] != kind[:-1]
+    leave = np.flatnonzero((kind[:-1] == SPACE) & (kind[1:] != SPACE) & ~first[1:]) + 1
+    cut[leave - 1] = True
+    cut[leave[data[leave - 1] == 32]] = False
+    return np.flatnonzero(cut)
 
 
 class PieceTable:
-    """``encode_pieces`` gives the ids of a list of pieces, each as bytes (little-endian unsigned 32-bit integers)."""
+    """``encode_pieces`` gives the ids of a list of pieces (bytes)."""
 
-    def __init__(self, pattern: str, encode_pieces: Callable[[list[str]], list[bytes]]):
-        self.find = splitter(pattern)
+    def __init__(self, pattern: str, encode_pieces: Callable[[list[bytes]], list[list[int]]]):
+        self.standard = pattern == STANDARD
+        self.find = regex.compile(pattern).findall
         self.encode_pieces = encode_pieces
-        self.known: dict[str, bytes] = {}
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        out: list[bytes] = []
-        lo = size = 0
-        for k, t in enumerate(texts):
-            size += len(t)
-            if size > SLAB_CHARS or k == len(texts) - 1:
-                out += self._encode(texts[lo : k + 1])
-                lo, size = k + 1, 0
+        self.clear()
+
+    def clear(self) -> None:
+        self.count = self.used = 0
+        self.key = np.zeros(2 * MAX_PIECES, np.uint64)
+        self.number = np.zeros(2 * MAX_PIECES, np.int32)
+        self.at = np.zeros(MAX_PIECES + 1, np.int64)
+        self.ids = np.zeros(1 << 20, np.uint32)
+
+    def _cuts(self, data: np.ndarray, offs: np.ndarray) -> np.ndarray:
+        """Piece starts in all rows."""
+        if not len(data):
+            return np.empty(0, np.int64)
+        odd = odd_rows(data, offs) if self.standard else np.arange(len(offs) - 1)
+        cuts = standard_cuts(data, offs) if self.standard else np.empty(0, np.int64)
+        if not len(odd):
+            return cuts
+        row = np.searchsorted(offs, cuts, side="right") - 1
+        parts = [cuts[~np.isin(row, odd)]]
+        for r in odd:
+            text = data[offs[r] : offs[r + 1]].tobytes().decode()
+            sizes = np.fromiter((len(p.encode()) for p in self.find(text)), np.int64)
+            parts.append(offs[r] + np.cumsum(sizes) - sizes)
+        return np.sort(np.concatenate(parts))
+
+    def _look(self, hashes: np.ndarray) -> np.ndarray:
+        """Numbers of known hashes, -1 for others."""
+        mask = np.int64(2 * MAX_PIECES - 1)
+        slot = (hashes >> np.uint64(40)).astype(np.int64) & mask
+        held = self.key[slot]
+        out = np.where(held == hashes, self.number[slot], -1)
+        open_ = np.flatnonzero((held != hashes) & (held != 0))
+        while len(open_):
+            slot[open_] = (slot[open_] + 1) & mask
+            held = self.key[slot[open_]]
+            same = held == hashes[open_]
+            out[open_[same]] = self.number[slot[open_[same]]]
+            open_ = open_[~same & (held != 0)]
         return out
 
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        get = self.known.get
-        rows: list[tuple[list[bytes | None], list[tuple[int, str]]]] = []
-        wanted: set[str] = set()
-        for t in texts:
-            pieces = self.find(t)
-            parts: list[bytes | None] = list(map(get, pieces))
-            holes = []
-            k = -1
-            for _ in range(parts.count(None)):
-                k = parts.index(None, k + 1)
-                holes.append((k, pieces[k]))
-                wanted.add(pieces[k])
-            rows.append((parts, holes))
-        new = list(wanted)
-        made = dict(zip(new, self.encode_pieces(new)))
-        out = []
-        for parts, holes in rows:
-            for k, p in holes:
-                parts[k] = made[p]
-            out.append(b"".join(parts))
-        if len(self.known) + len(new) > MAX_PIECES:
-            self.known.clear()
-        self.known.update((p, ids) for p, ids in made.items() if len(p) <= MAX_LENGTH)
+    def _add(self, hashes: np.ndarray, ids: list[list[int]]) -> None:
+        """Adds new distinct hashes."""
+        mask = np.int64(2 * MAX_PIECES - 1)
+        sizes = np.fromiter(map(len, ids), np.int64, len(ids))
+        flat = np.fromiter((i for one in ids for i in one), np.uint32, int(sizes.sum()))
+        while self.used + len(flat) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
+        self.ids[self.used : self.used + len(flat)] = flat
+        numbers = np.arange(self.count, self.count + len(hashes), dtype=np.int32)
+        self.at[self.count + 1 : self.count + 1 + len(hashes)] = self.used + np.cumsum(sizes)
+        self.used += len(flat)
+        self.count += len(hashes)
+        slot = (hashes >> np.uint64(40)).astype(np.int64) & mask
+        left = np.arange(len(hashes))
+        while len(left):
+            free = left[self.key[slot[left]] == 0]
+            _, one = np.unique(slot[free], return_index=True)
+            put = free[one]
+            self.key[slot[put]], self.number[slot[put]] = hashes[put], numbers[put]
+            placed = np.zeros(len(hashes), bool)
+            placed[put] = True
+            left = left[~placed[left]]
+            slot[left] = (slot[left] + (self.key[slot[left]] != 0)) & mask
+
+    def _ids(self, data: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of at most ``MAX_PIECES`` pieces, and where each piece's begin."""
+        found = self._look(hashes)
+        missing = np.flatnonzero(found < 0)
+        if len(missing):
+            fresh, where = np.unique(hashes[missing], return_index=True)
+            if self.count + len(fresh) > MAX_PIECES:
+                self.clear()
+                fresh, where = np.unique(hashes, return_index=True)
+                missing = np.arange(len(hashes))
+            a, b = start[missing[where]].tolist(), end[missing[where]].tolist()
+            self._add(fresh, self.encode_pieces([data[x:y].tobytes() for x, y in zip(a, b)]))
+            found = self._look(hashes)
+        size = self.at[found + 1] - self.at[found]
+        total = np.concatenate(([0], np.cumsum(size)))
+        take = np.arange(total[-1]) + np.repeat(self.at[found] - total[:-1], size)
+        return self.ids[take], total
+
+    def encode(self, column: pa.Array) -> list[np.ndarray]:
+        """Ids of each text as unsigned 32-bit integers; nulls and empty texts have none."""
+        out: list[np.ndarray] = []
+        for slab in slabs(column):
+            data, offs = slab.data, slab.offs
+            start = self._cuts(data, offs)
+            end = np.append(start[1:], len(data))[: len(start)]
+            hashes = RangeHash(data)(start, end) | np.uint64(1)
+            ids, totals, base = [], [np.zeros(1, np.int64)], 0
+            for lo in range(0, len(start), MAX_PIECES):
+                part = slice(lo, lo + MAX_PIECES)
+                made, total = self._ids(data, start[part], end[part], hashes[part])
+                ids.append(made)
+                totals.append(total[1:] + base)
+                base += len(made)
+            flat = np.concatenate(ids) if ids else np.empty(0, np.uint32)
+            cut = np.concatenate(totals)[np.searchsorted(start, offs)]
+            out += [flat[x:y] for x, y in zip(cut[:-1], cut[1:])]
         return out
