@@ -46,32 +46,35 @@ class LibraryEncoder:
         self.length = np.zeros(max(vocabulary.values()) + 1, np.int64)
         self.length[list(vocabulary.values())] = [len(token) for token in vocabulary]
 
-    def pieces(self, pieces: list[str]) -> list[bytes]:
+    def pieces(self, pieces: list[bytes]) -> list[list[int]]:
         """Words with a space before them go to the library strung together, and words without one with line feeds
         between: pre-tokenisation takes both apart again, and the tokens' bytes tell which are whose."""
-        out: dict[str, bytes] = {}
-        spaced = [p for p in pieces if p[0] == " " and p[1:].isalpha()]
-        bare = [p for p in pieces if p.isalpha()]
-        for own, gap in ((spaced, ""), (bare, "\n")):
+        out: list[list[int]] = [[]] * len(pieces)
+        texts = [p.decode() for p in pieces]
+        spaced = [k for k, t in enumerate(texts) if t[0] == " " and t[1:].isalpha()]
+        bare = [k for k, t in enumerate(texts) if t.isalpha()]
+        rest = set(range(len(pieces))).difference(spaced, bare)
+        for own, gap in ((spaced, b""), (bare, b"\n")):
             for lo in range(0, len(own), RUN):
                 part = own[lo : lo + RUN]
-                ids = np.array(self.model.encode_batch_fast([gap.join(part)], add_special_tokens=False)[0].ids, "<u4")
+                parts = [pieces[k] for k in part]
+                ids = self.model.encode_batch_fast([gap.join(parts).decode()], add_special_tokens=False)[0].ids
                 ends = np.cumsum(self.length[ids])
-                sizes = np.array([len(p.encode()) for p in part])
+                sizes = np.fromiter(map(len, parts), np.int64, len(parts))
                 stop = np.cumsum(sizes + len(gap)) - len(gap)
-                first = np.searchsorted(ends, stop - sizes, side="right")
-                last = np.searchsorted(ends, stop, side="left") + 1
-                data = ids.tobytes()
-                out.update((p, data[4 * a : 4 * b]) for p, a, b in zip(part, first.tolist(), last.tolist()))
-        rest = [p for p in pieces if p not in out]
-        for lo in range(0, len(rest), 20_000):
-            part = rest[lo : lo + 20_000]
-            for p, coded in zip(part, self.model.encode_batch_fast(part, add_special_tokens=False)):
-                out[p] = np.array(coded.ids, "<u4").tobytes()
-        return [out[p] for p in pieces]
+                first = np.searchsorted(ends, stop - sizes, side="right").tolist()
+                last = (np.searchsorted(ends, stop, side="left") + 1).tolist()
+                for k, a, b in zip(part, first, last):
+                    out[k] = ids[a:b]
+        left = sorted(rest)
+        for lo in range(0, len(left), 20_000):
+            part = left[lo : lo + 20_000]
+            for k, coded in zip(part, self.model.encode_batch_fast([texts[k] for k in part], add_special_tokens=False)):
+                out[k] = coded.ids
+        return out
 
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        return [np.frombuffer(ids, "<u4") for ids in self.table.encode(texts)]
+    def encode(self, column: pa.Array) -> list[np.ndarray]:
+        return self.table.encode(column)
 
 
 @lru_cache(maxsize=2)
@@ -86,7 +89,7 @@ def encode_documents(df: DataFrame, path: str, pattern: str, end_id: int, keep:
         encoder = _encoder(path, pattern)
 
         def run(col):
-            made = encoder.encode([t or "" for t in col.to_pylist()])
+            made = encoder.encode(col)
             lengths = np.array([len(m) + 1 for m in made], np.int64)
             offsets = np.concatenate(([0], np.cumsum(lengths)))
             flat = np.full(offsets[-1], end_id, np.int32)
