@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-SLAB_BYTES = 2 << 20
+SLAB_BYTES = 1 << 19
 U64 = np.uint64
 
 
@@ -96,7 +96,6 @@ class RangeHash:
             h = (self.sums[end] - self.sums[start]) * self.inverse[start]
             return splitmix(h + (end - start).astype(np.uint64) * U64(0xA0761D6478BD642F))
 
-
     def sliding(self, width: int) -> np.ndarray:
         """Hashes of all ranges of ``width`` bytes; equal to those of a call."""
         with np.errstate(over="ignore"):
@@ -166,6 +165,7 @@ def row_key(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Column
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
@@ -179,6 +179,16 @@ def shared_folder(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
+#: Rows and bytes of an Arrow batch at most, so that a batch of long texts stays small beside an executor's memory.
+BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20
+
+
+def small_batches(spark: SparkSession) -> None:
+    for key, value in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)):
+        if spark.conf.get(key, None) is not None:
+            spark.conf.set(key, str(value))
+
+
 #: With it, a query's shuffle files go when it ends; a saved table needs them no more.
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 

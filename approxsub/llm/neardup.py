@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StructField
 
-from .common import LOWER, RangeHash, components, row_key, saved, slabs, splitmix, windows, words
+from .common import LOWER, RangeHash, components, row_key, saved, slabs, small_batches, splitmix, windows, words
 from .textmap import map_text
 
 REGISTERS, BAND = 128, 4
@@ -219,6 +219,7 @@ def _links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, size: int, perce
         .when(F.col("block") >= 0, F.transform(F.sequence(F.lit(0), last), lambda o: cell(F.least(F.col("block"), o), F.greatest(F.col("block"), o))))
         .otherwise(F.flatten(F.transform(F.sequence(F.lit(0), last), lambda i: F.transform(F.sequence(i, last), lambda j: cell(i, j)))))
     )
+    small_batches(rows.sparkSession)
     dealt = members.select("pivot", "nid", "block", F.explode(cells).alias("cell")).join(texts, "nid")
     dealt = dealt.select("pivot", F.col("cell.i").alias("i"), F.col("cell.j").alias("j"), "nid", "block", "regs", "text")
     dealt = dealt.repartition("pivot", "i", "j").sortWithinPartitions("pivot", "i", "j", F.col("nid") != F.col("pivot"), "nid")

@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
+from .common import small_batches
+
 #: The text's name while it travels beside a table's own columns; no table may use it.
 TEXT = "__approxsub_text"
 
@@ -23,6 +25,7 @@ def map_text(
     """``keep`` columns of ``df`` followed by ``fields``, which the function that ``start`` returns in each task makes
     from a batch of texts (nulls as they are). Columns are taken by position, so names in ``keep`` may equal ``text``.
     """
+    small_batches(df.sparkSession)
     schema = StructType([df.schema[k] for k in keep] + fields)
     names = [f.name for f in schema]
     n = len(keep)

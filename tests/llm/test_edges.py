@@ -167,7 +167,7 @@ def test_transducer_and_stream_decoder():
     rng = random.Random(1)
     texts = ["", "a" * 5000, "ab" * 999, "<|endoftext|> it's\u00a0x\u2028y", "  two  spaces \n\n end ", "日本語\U0001f600é ²³ ½x \x1f z\x85q"]
     texts += ["".join(rng.choice("aeiouthnsr .,'\n é😀") for _ in range(rng.randrange(200))) for _ in range(200)]
-    for t, ids in zip(texts, coder.encode(texts)):
+    for t, ids in zip(texts, coder.encode(pa.array(texts))):
         assert np.frombuffer(ids, "<u4").tolist() == plain.encode_ordinary(t)
         assert decoder.decode(ids) == t
     data = "é😀日x".encode() * 3
@@ -179,6 +179,30 @@ def test_transducer_and_stream_decoder():
     assert base64.b64decode(b"IQ==") in ranks and pieces.STANDARD == _tokenizer_assets.PATTERN
 
 
+def test_piece_table_that_keeps_filling_up(monkeypatch):
+    monkeypatch.setattr(pieces, "MAX_PIECES", 16)
+    path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
+    coder = bpe.Encoder(bpe.load_ranks(path), _tokenizer_assets.PATTERN)
+    plain = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=bpe.load_ranks(path), special_tokens={})
+    rng = random.Random(2)
+    texts = [" ".join("".join(rng.choice("abcdé1.\n") for _ in range(rng.randrange(1, 6))) for _ in range(rng.randrange(60))) for _ in range(80)] + [None, ""]
+    for t, ids in zip(texts, coder.encode(pa.array(texts))):
+        assert np.frombuffer(ids, "<u4").tolist() == plain.encode_ordinary(t or "")
+
+
+def test_cuts_follow_the_pattern():
+    import regex
+
+    find, rng = regex.compile(_tokenizer_assets.PATTERN).findall, random.Random(8)
+    texts = ["".join(rng.choice("ab é1.\n\t '×½ɐ日\x1c") for _ in range(rng.randrange(12))) for _ in range(3000)]
+    table = pieces.PieceTable(_tokenizer_assets.PATTERN, lambda found: [[k] for k in range(len(found))])
+    data = np.frombuffer("".join(texts).encode(), np.uint8)
+    offs = np.concatenate(([0], np.cumsum([len(t.encode()) for t in texts])))
+    ends = np.append(table._cuts(data, offs), len(data))
+    got = [data[a:b].tobytes().decode() for a, b in zip(ends[:-1], ends[1:])]
+    assert got == [p for t in texts for p in find(t)]
+
+
 def test_trees_are_monotone_and_isotonic_maps_rise():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(800, 3))
