@@ -46,14 +46,22 @@ def minimal_forms(q: str, delta: int, limit: int = MAX_FORMS) -> set[str]:
     """Forms that hold no other form: none whose every string holds another form as well."""
     forms = base_forms(q, delta, limit)
 
+    n = len(q)
+
     def weaker(f: str):
-        """Substrings of ``f``, with up to ``delta`` of their characters made wildcards."""
-        for a in range(len(f) + 1):
-            for b in range(a, len(f) + 1):
-                part = f[a:b]
-                for n in range(min(delta, len(part)) + 1):
-                    for at in combinations(range(len(part)), n):
-                        yield "".join(WILD if k in at else c for k, c in enumerate(part))
+        """Substrings of ``f``, shortest first, with some of their characters made wildcards. A form that is k shorter
+        than q has spent k edits on that, so it has at most ``delta - k`` wildcards."""
+        for size in range(max(0, n - delta), len(f) + 1):
+            most = delta - max(0, n - size)
+            for a in range(len(f) - size + 1):
+                part = f[a : a + size]
+                has = part.count(WILD)
+                for more in range(most - has + 1):
+                    for at in combinations([k for k, c in enumerate(part) if c != WILD], more):
+                        made = list(part)
+                        for k in at:
+                            made[k] = WILD
+                        yield "".join(made)
 
     return {f for f in forms if not any(w != f and w in forms for w in weaker(f))}
 
