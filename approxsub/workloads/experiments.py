@@ -27,7 +27,7 @@ COUNTERS = ("nested", "gram", "piece", "trie", "sorted")
 RATE = {"ency": 1.0, "film": 1.0, "biblio": 4.0, "dna": 0.5}
 #: Queries taken for learning.
 LEARN = {"ency": 8.0, "film": 8.0, "biblio": 100.0, "dna": 4.0}
-SIZES = {"units": 32, "char_dim": 16, "epochs": 12, "patience": 3, "dec_layers": 3}
+SIZES = {"units": 32, "char_dim": 16, "epochs": 30, "patience": 6, "dec_layers": 3}
 CAP = 2
 
 
@@ -227,7 +227,7 @@ def wk_packed(spark, d):
     data = instances(spark, d, "biblio")
     rows = []
     for kind in ("rnn_conventional", "rnn_packed"):
-        model = fitted(data, kind, patience=SIZES["epochs"])
+        model = fitted(data, kind, epochs=12, patience=12)
         rows.append((kind, model.fitted.seconds, model.fitted.epochs, model.fitted.steps, float(errors(model, data.base["test"]).mean())))
     return _frame(spark, rows, "learning string, seconds double, epochs int, cell_steps long, avg_qerr double")
 
