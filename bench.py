@@ -18,16 +18,23 @@ from approxsub.workloads import experiments, methods, relational  # noqa: E402
 
 
 def headline(spark, d):
-    yield "label_base_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 0.3), "trie", cap=3)
-    yield "label_prefix_ency_trie", lambda: counting.count(corpus.strings(spark, d, "ency"), corpus.queries(spark, d, "ency", 0.3), "trie", cap=3, mode="prefix")
+    # a table here is one file of one row group, so a scan alone would keep one core busy
+    spread = lambda df: df.repartition(spark.sparkContext.defaultParallelism)
+    ency = lambda: (spread(corpus.strings(spark, d, "ency")), corpus.queries(spark, d, "ency", 0.3))
+
+    def of_role(name):
+        strings, queries = experiments.role(spark, d, name)
+        return spread(strings), queries
+
+    yield "label_base_ency_trie", lambda: counting.count(*ency(), "trie", cap=3)
+    yield "label_prefix_ency_trie", lambda: counting.count(*ency(), "trie", cap=3, mode="prefix")
     for role in ("film", "biblio", "dna"):
         for method in ("trie", "sorted"):
-            yield f"label_prefix_{role}_{method}", lambda r=role, m=method: counting.count(*experiments.role(spark, d, r), m, cap=3, mode="prefix")
-    yield "label_base_biblio_piece", lambda: counting.count(*experiments.role(spark, d, "biblio"), "piece", cap=3)
-    yield "label_base_biblio_gram", lambda: counting.count(*experiments.role(spark, d, "biblio"), "gram", cap=3)
+            yield f"label_prefix_{role}_{method}", lambda r=role, m=method: counting.count(*of_role(r), m, cap=3, mode="prefix")
+    yield "label_base_biblio_piece", lambda: counting.count(*of_role("biblio"), "piece", cap=3)
+    yield "label_base_biblio_gram", lambda: counting.count(*of_role("biblio"), "gram", cap=3)
     for method in ("nested", "share_only", "prune_only", "trie"):
-        yield f"ablation_biblio_{method}", lambda m=method: counting.stats(*experiments.role(spark, d, "biblio"), m, cap=3, mode="prefix")
-    yield "packed", lambda: experiments.wk_packed(spark, d)
+        yield f"ablation_biblio_{method}", lambda m=method: counting.stats(*of_role("biblio"), m, cap=3, mode="prefix")
     yield "dataset_stats", lambda: methods.QUERIES["wk_dataset_stats"](spark, d)
     yield "search", lambda: relational.QUERIES["wk_search"](spark, d)
 
@@ -51,6 +58,7 @@ def main():
         try:
             make().write.format("noop").mode("overwrite").save()
             took[name] = round(time.perf_counter() - began, 3)
+            print(f"{name} {took[name]}", file=sys.stderr, flush=True)
         except Exception as e:  # a failed query is reported, the others still run
             took[name] = None
             print(f"{name}: {str(e)[:300]}", file=sys.stderr)
