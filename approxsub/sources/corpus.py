@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 ROLES = ("ency", "film", "biblio", "dna")
 MAX_SENTENCE = 300
-CHUNK, CHUNKS = 225, 5
+CHUNK = 225
 MAX_QUERY = 20
 
 
@@ -56,12 +56,11 @@ def titles(pages: DataFrame) -> DataFrame:
 
 
 def dna(docs: DataFrame) -> DataFrame:
-    """The first five chunks of 225 characters of each text, each character written as one of four letters."""
-    n = F.length("text")
-    many = F.least(F.lit(CHUNKS), F.floor(n / CHUNK).cast("int"))
-    each = docs.where(many > 0).select("doc_id", "text", F.explode(F.sequence(F.lit(0), many - 1)).alias("chunk"))
-    part = F.substring("text", F.col("chunk") * CHUNK + 1, F.lit(CHUNK))
-    letter = F.transform(F.split(part, ""), lambda c: F.substring(F.lit("ACGT"), F.ascii(c) % 4 + 1, F.lit(1)))
+    """All chunks of 225 characters of each text, the last one as long as the text's rest, each character written as one
+    of four letters."""
+    parts = F.regexp_extract_all("text", F.lit(f"(?s).{{1,{CHUNK}}}"), F.lit(0))
+    each = docs.select("doc_id", F.posexplode(parts).alias("chunk", "part"))
+    letter = F.transform(F.split("part", ""), lambda c: F.substring(F.lit("ACGT"), F.ascii(c) % 4 + 1, F.lit(1)))
     return each.select("doc_id", "chunk", F.array_join(letter, "").alias("s"))
 
 

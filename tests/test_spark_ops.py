@@ -164,3 +164,10 @@ def test_drift_state(spark, tmp_path, event_files):
             last[r["key"]] = (r["n"], round(r["avg_qerr"], 6))
     plain = streams.drift_batch(events.select(F.col("event_type").alias("key"), (F.col("value") / 10).alias("qerr")), 5.0).collect()
     assert last == {r["key"]: (r["n"], round(r["avg_qerr"], 6)) for r in plain}
+
+
+def test_dna_holds_whole_texts(spark):
+    texts = ["short", "x" * 225, "y" * 226, "aé\n😀z. " * 500, "", None]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = [(k, a // 225, "".join("ACGT"[ord(c) % 4] for c in t[a : a + 225])) for k, t in enumerate(texts) if t for a in range(0, len(t), 225)]
+    assert got(corpus.dna(df)) == want
