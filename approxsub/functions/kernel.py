@@ -13,6 +13,8 @@ import numpy as np
 from ..operators.trie import Trie
 
 BLOCK_BYTES = 1 << 20
+#: The sorted-list form keeps a block of every depth and runs once through its list for each.
+SCAN_BYTES = 1 << 21
 
 
 @dataclass
@@ -71,6 +73,16 @@ def root(strings: Strings, sids: np.ndarray) -> Block:
     return Block(0, np.zeros(len(sids), np.int64), sids, np.ones(len(sids), np.int64), n, np.zeros((len(sids), width), np.uint8))
 
 
+def spread(n: np.ndarray, limit: int) -> list[slice]:
+    """Slices of ascending lengths whose number times greatest length stays within ``limit``, of one length at least."""
+    out, lo = [], 0
+    while lo < len(n):
+        take = int(np.searchsorted(np.arange(1, len(n) - lo + 1) * n[lo:], limit, side="right"))
+        out.append(slice(lo, lo + max(1, take)))
+        lo = out[-1].stop
+    return out
+
+
 def intervals(block: Block, strings: Strings, cap: int, prune: bool) -> tuple[np.ndarray, np.ndarray]:
     """First column and width of the next row of every pair; width 0: no column can hold a value up to ``cap``."""
     n = strings.n[block.sid]
@@ -151,15 +163,13 @@ def walk(trie: Trie, strings: Strings, cap: int, keys: int, *, prune: bool = Tru
         _empty_strings(tally, trie, strings, cap, pairs)
         live = np.flatnonzero(strings.n > 0)
         live = live[np.argsort(strings.n[live], kind="stable")]
-        stack = []
-        per = max(1, block_bytes // max(1, int(strings.n.max()) if len(strings.n) else 1))
-        for lo in range(0, len(live), per):
-            stack.append((root(strings, live[lo : lo + per]), None))
+        stack = [(root(strings, live[part]), None) for part in spread(strings.n[live], block_bytes)]
     else:
         child, sid = start
         keep = strings.n[sid] > 0
         order = np.argsort(strings.n[sid[keep]], kind="stable")
-        stack = [(root(strings, sid[keep][order]), child[keep][order])]
+        child, sid = child[keep][order], sid[keep][order]
+        stack = [(root(strings, sid[part]), child[part]) for part in spread(strings.n[sid], block_bytes)]
     while stack:
         block, only = stack.pop()
         js, width = intervals(block, strings, cap, prune)
@@ -219,6 +229,12 @@ def scan(queries: list[str], strings: Strings, cap: int, *, every_prefix: dict[s
     letters = np.array(sorted({ord(c) for q in queries for c in q}), np.uint32)
     codes, strings = narrowed(letters, strings)
     code = dict(zip(letters.tolist(), codes))
+    for part in spread(strings.n[live], SCAN_BYTES):
+        _scan(tally, queries, strings, live[part], cap, code, number, every_prefix is not None)
+    return tally
+
+
+def _scan(tally: Tally, queries: list[str], strings: Strings, live: np.ndarray, cap: int, code: dict, number: dict[str, int], every: bool) -> None:
     kept = [root(strings, live)]
     dead = np.inf
     before = ""
@@ -248,6 +264,5 @@ def scan(queries: list[str], strings: Strings, cap: int, *, every_prefix: dict[s
                 tally.sentinels += len(of) + int((js[of] + width[of] - 2 == block.js[of] + block.width[of] - 1).sum())
             kept.append(Block(depth + 1, np.zeros(len(of), np.int64), block.sid[of], js[of], width[of], rows))
             k = number.get(q[: depth + 1], -1)
-            if k >= 0 and (every_prefix is not None or depth + 1 == len(q)):
+            if k >= 0 and (every or depth + 1 == len(q)):
                 _count(tally, np.full(len(of), k), rows.min(1).astype(np.int64), block.sid[of], strings, cap, False)
-    return tally

@@ -176,8 +176,9 @@ def closed_forms(strings: DataFrame, queries: DataFrame, s: str = "s", q: str =
 
 def grams_of(s: Column, n: Column | int) -> Column:
     """All substrings of ``n`` characters, in order."""
+    if isinstance(n, int):
+        return F.regexp_extract_all(s, F.lit(f"(?s)(?=(.{{{n}}}))."), F.lit(1))
     letters = F.split(s, "")
-    n = F.lit(n) if isinstance(n, int) else n
     return F.when(F.length(s) >= n, F.transform(F.sequence(F.lit(1), F.length(s) - n + 1), lambda k: F.array_join(F.slice(letters, k, n), ""))).otherwise(F.array().cast("array<string>"))
 
 

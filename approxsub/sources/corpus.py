@@ -10,7 +10,6 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ROLES = ("ency", "film", "biblio", "dna")
-MAX_SENTENCE = 300
 CHUNK = 225
 MAX_QUERY = 20
 
@@ -44,7 +43,7 @@ def sample(df: DataFrame, column: str, percent: float) -> DataFrame:
     return df.where(bucket(F.col(column).cast("string"), 4) < int(round(65536 * percent / 100)))
 
 
-def sentences(docs: DataFrame, longest: int | None = MAX_SENTENCE) -> DataFrame:
+def sentences(docs: DataFrame, longest: int | None = None) -> DataFrame:
     """``doc_id, lang, source, s``: texts split on runs of full stops and line feeds, trimmed."""
     each = docs.select("doc_id", "lang", "source", F.explode(F.split("text", r"[.\n]+")).alias("s")).withColumn("s", F.trim("s"))
     rows = each.where(F.length("s") > 0)

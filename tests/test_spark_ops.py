@@ -171,3 +171,17 @@ def test_dna_holds_whole_texts(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     want = [(k, a // 225, "".join("ACGT"[ord(c) % 4] for c in t[a : a + 225])) for k, t in enumerate(texts) if t for a in range(0, len(t), 225)]
     assert got(corpus.dna(df)) == want
+
+
+def test_sentences_keep_long_ones(spark):
+    texts = ["one. two\nthree " + "w " * 400 + ". ", "no stop " * 5000, "", None]
+    df = spark.createDataFrame([(k, "en", "a", t) for k, t in enumerate(texts)], "doc_id long, lang string, source string, text string")
+    want = sorted((k, s.strip(" ")) for k, t in enumerate(texts) if t for s in t.replace("\n", ".").split(".") if s.strip(" "))
+    assert got(corpus.sentences(df).select("doc_id", "s")) == want
+
+
+@pytest.mark.parametrize("method", counting.METHODS)
+def test_one_very_long_string_among_short_ones(spark, method):
+    strings = ["jo 😀e", "john b", "x" * 3000 + "jöe" + "y" * 3000] + [f"{k} jon" for k in range(40)]
+    s, q = spark.createDataFrame([(x,) for x in strings], "s string"), spark.createDataFrame([("joe n",), ("o 😀e",), ("john b",)], "q string")
+    assert got(counting.count(s, q, method, cap=1)) == want(["joe n", "john b", "o 😀e"], 1, strings)
