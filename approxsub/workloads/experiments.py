@@ -29,6 +29,8 @@ RATE = {"ency": 1.0, "film": 1.0, "biblio": 4.0, "dna": 0.5}
 LEARN = {"ency": 8.0, "film": 8.0, "biblio": 100.0, "dna": 4.0}
 SIZES = {"units": 32, "char_dim": 16, "epochs": 30, "patience": 6, "dec_layers": 3}
 CAP = 2
+#: The whole query sets go through the counters that bear them, up to the default threshold.
+FULL, FULL_CAP = ("trie", "sorted"), 3
 
 
 def query(name: str, oracle: str | None = None):
@@ -55,6 +57,12 @@ for _role in corpus.ROLES:
             query(f"wk_label_{_mode}_{_role}_{_method}", _twin)(lambda spark, d, r=_role, m=_method, mode=_mode: counting.count(*role(spark, d, r), m, cap=CAP, mode=mode))
 
 
+for _role in corpus.ROLES:
+    for _method in FULL:
+        for _mode in ("base", "prefix"):
+            query(f"wk_label_full_{_mode}_{_role}_{_method}")(lambda spark, d, r=_role, m=_method, mode=_mode: counting.count(*role(spark, d, r, 100.0), m, cap=FULL_CAP, mode=mode))
+
+
 def timed(df: DataFrame) -> float:
     began = time.perf_counter()
     df.write.format("noop").mode("overwrite").save()
@@ -84,13 +92,13 @@ def wk_label_rates(spark, d):
 
 @query("wk_table3")
 def wk_table3(spark, d):
-    """Sorted against trie, all roles and both kinds of data; ``equal``: their counts agree."""
+    """Sorted against trie, all roles, all queries and both kinds of data; ``equal``: their counts agree."""
     rows = []
     for r in corpus.ROLES:
-        s, q = role(spark, d, r)
+        s, q = role(spark, d, r, 100.0)
         s = s.persist()
         for mode in ("base", "prefix"):
-            a, b = (counting.count(s, q, m, cap=CAP, mode=mode) for m in ("sorted", "trie"))
+            a, b = (counting.count(s, q, m, cap=FULL_CAP, mode=mode) for m in ("sorted", "trie"))
             rows.append((r, mode, timed(a), timed(b), a.exceptAll(b).isEmpty()))
         s.unpersist()
     return _frame(spark, rows, "role string, mode string, sorted_s double, trie_s double, equal boolean")

@@ -10,6 +10,7 @@ from approxsub.operators import counting, training
 from approxsub.plans.planner import Approx, ApproxQuery
 from approxsub.sources import corpus
 from approxsub.streaming import streams
+from approxsub.workloads import experiments
 
 STRINGS = ["jill biden", "joseph biden", "joseph biden", "", None, "jöhn", "a" * 90 + "joe" + "b" * 90]
 QUERIES = ["jo", "joe", "john", "joe", None]
@@ -185,3 +186,14 @@ def test_one_very_long_string_among_short_ones(spark, method):
     strings = ["jo 😀e", "john b", "x" * 3000 + "jöe" + "y" * 3000] + [f"{k} jon" for k in range(40)]
     s, q = spark.createDataFrame([(x,) for x in strings], "s string"), spark.createDataFrame([("joe n",), ("o 😀e",), ("john b",)], "q string")
     assert got(counting.count(s, q, method, cap=1)) == want(["joe n", "john b", "o 😀e"], 1, strings)
+
+
+@pytest.mark.parametrize("method", experiments.FULL)
+def test_full_labels_take_every_mention_up_to_three(spark, tmp_path, method):
+    texts = ["the quick brown fox. a lazy dog sleeps", "a quack brawn fix jumps over"]
+    spark.createDataFrame([(k, "en", "a", t) for k, t in enumerate(texts)], "doc_id long, lang string, source string, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([("the quick brown fox jumps. over a lazy dog",)], "text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    words = "the quick brown fox jumps over a lazy dog".split()
+    asked = {w for w in words + [f"{a} {b}" for a, b in zip(words, words[1:])] if len(w) > 1}
+    made = experiments.QUERIES[f"wk_label_full_base_ency_{method}"](spark, str(tmp_path))
+    assert got(made) == want(asked, 3, [s.strip() for t in texts for s in t.split(".")])
