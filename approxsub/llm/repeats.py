@@ -10,6 +10,8 @@ suffixes are sorted, and previous and next smaller positions in suffix order giv
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterable, Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -226,6 +228,27 @@ def _cut(docs: DataFrame, wanted: DataFrame, text: str) -> DataFrame:
     return made
 
 
+def blocks(rows: Iterable[tuple[int, int, bytes]]) -> Iterator[list[tuple[int, int, bytes]]]:
+    """Whole keys of ``rows`` (g, h, bytes; sorted by g), joined until a block has over ``BLOCK_BYTES``. A key that would
+    bring its block to ``MOST_BYTES`` begins a new one."""
+    block: list[tuple[int, int, bytes]] = []
+    held = 0
+    for _, members in groupby(rows, lambda row: row[0]):
+        # repeated rows bring their content more than once
+        own = [next(same) for _, same in groupby(members, lambda row: row[1])]
+        size = sum(len(row[2]) for row in own)
+        if block and held + size >= MOST_BYTES:
+            yield block
+            block, held = [], 0
+        block += own
+        held += size
+        if held > BLOCK_BYTES:
+            yield block
+            block, held = [], 0
+    if block:
+        yield block
+
+
 def _compare(contents: DataFrame) -> DataFrame:
     """``g, h, earlier, any``: ranges of string offsets in a content that recur in an earlier content of the key (or
     earlier in itself), and that recur in any. Contents of a key are neighbours, in the order of their first place."""
@@ -246,19 +269,8 @@ def _compare(contents: DataFrame) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["g", "h", "earlier", "any"])
 
     def run(batches):
-        group: list[tuple[int, int, bytes]] = []
-        held = 0
-        for batch in batches:
-            for g, h, data in zip(*(batch.column(k).to_pylist() for k in range(3))):
-                if held > BLOCK_BYTES and group[-1][0] != g:
-                    yield solve(group)
-                    group, held = [], 0
-                if group and group[-1][:2] == (g, h):
-                    continue  # repeated rows bring their content more than once
-                group.append((g, h, data))
-                held += len(data)
-        if group:
-            yield solve(group)
+        rows = (row for batch in batches for row in zip(*(batch.column(k).to_pylist() for k in range(3))))
+        yield from map(solve, blocks(rows))
 
     return ordered.mapInArrow(run, "g long, h long, earlier array<int>, any array<int>")
 

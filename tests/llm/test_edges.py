@@ -105,6 +105,21 @@ def test_hot_contents_are_exact(spark, monkeypatch):
         assert got == brute.repeats(rows, 200, first)
 
 
+def test_a_large_key_behind_a_nearly_full_block(spark):
+    rng = np.random.default_rng(6)
+    rows = [(g, h, (h, h, 0), rng.bytes(n)) for g, many, n in ((1, 730, 711), (2, 2490, 711)) for h in range(many)]
+    rows.append((2, 2490, (2490, 2490, 0), rows[-1][3][300:] + rng.bytes(100)))
+    contents = spark.createDataFrame(rows, "g long, h long, first struct<doc_id:long,row:long,start:int>, bytes binary")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "1")
+    try:
+        found = {(r.g, r.h): (r.earlier, r.any) for r in repeats._compare(contents).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert len(found) == len(rows) and {k for k, v in found.items() if v[1]} == {(2, 2489), (2, 2490)}
+    assert found[2, 2490] == ([0, 212], [0, 212]) and found[2, 2489] == ([], [300, 512])
+
+
 def test_longest_previous_factors():
     rng = random.Random(5)
     for _ in range(40):
