@@ -40,9 +40,11 @@ BASE = (
     Rule("access", r"AKIA[A-Z0-9]+", 0, 20),
     Rule("hex", r"[0-9a-f]+", 0, 24),
 )
+_KEY = "[A-Z ]*PRIVATE KEY(?: [A-Z]+)?-----"
 #: Public shapes of other credentials, added to the base kinds.
 MORE = (
-    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----"),
+    # up to the END line, or the end of the text where there is none
+    Rule("private_key", f"-----BEGIN {_KEY}(?:(?s:.*?)-----END {_KEY}|(?s:.*))"),
     Rule("github", r"gh[pousr]_[A-Za-z0-9]{36,}"),
     Rule("slack", r"xox[abprs]-[A-Za-z0-9-]{10,}"),
     Rule("google", r"AIza[0-9A-Za-z_-]{35}"),

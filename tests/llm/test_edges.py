@@ -308,3 +308,11 @@ def test_pipeline_stages_keep_columns_and_clean_rows(spark, sf):
         at = spark.createDataFrame(rows, docs.schema)
     last = corpus_pipeline.STAGES[-1][1](spark, at, sf)
     assert last.count() == at.count()
+
+
+def test_private_keys_go_whole(spark):
+    body = "\n".join(["MIIEvQIBADANBgkqhkiG9w0BAQEFAASC" * 2] * 40)
+    armoured = lambda kind, tail="": f"-----BEGIN {kind}-----\n{body}\n-----END {kind}-----{tail}"
+    texts = ["a " + armoured("RSA PRIVATE KEY") + " b " + armoured("PRIVATE KEY", " c"), armoured("PGP PRIVATE KEY BLOCK", "\nd"), f"e -----BEGIN PRIVATE KEY-----\n{body}", armoured("PUBLIC KEY")]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert [r.text for r in secrets.redact(df, "*").orderBy("doc_id").collect()] == ["a * b * c", "*\nd", "e *", texts[3]]
