@@ -26,6 +26,8 @@ SEED, MAX_ITEMS = 5, 8
 MATCH, MISMATCH, GAP = 2, -1, -1
 #: A document is contaminated where an alignment reaches this share of the item's own score.
 THRESHOLD = 0.5
+#: Or, in long items, the score of so many matching words.
+LONG_MATCH = 13
 #: Items of fewer words than a seed are matched whole.
 MAX_BENCHMARK_WORDS = 20_000_000
 #: Words on each side of a seed, as a multiple of the item's length, that the alignment sees.
@@ -128,7 +130,8 @@ def align(passage: np.ndarray, item: np.ndarray) -> tuple[int, int, int]:
 
 
 def _hits(numbers: np.ndarray, index: Index) -> list[tuple[int, float, int, int]]:
-    """``(item, share, first word, end)`` of every item that a document's words align with at ``THRESHOLD`` or more."""
+    """``(item, share, first word, end)`` of every item that a document's words align with at ``THRESHOLD`` or
+    more, or with the score of ``LONG_MATCH`` words."""
     found: dict[int, list[int]] = {}
     for n, seeds in index.seed.items():
         gram = _grams(numbers, n)
@@ -145,7 +148,7 @@ def _hits(numbers: np.ndarray, index: Index) -> list[tuple[int, float, int, int]
     for item, starts in sorted(found.items()):
         words_of = index.items[item]
         m = len(words_of)
-        best = (0.0, 0, 0)
+        best, top = (0.0, 0, 0), 0
         reach = int(m * (REACH - 1)) + SEED
         done = -1
         for start in sorted(starts):
@@ -158,8 +161,8 @@ def _hits(numbers: np.ndarray, index: Index) -> list[tuple[int, float, int, int]
             score, a, b = align(numbers[lo:hi], words_of)
             share = score / (MATCH * m)
             if share > best[0]:
-                best = (share, lo + a, lo + b)
-        if best[0] >= THRESHOLD:
+                best, top = (share, lo + a, lo + b), score
+        if best[0] >= THRESHOLD or top >= MATCH * LONG_MATCH:
             out.append((item, *best))
     return out
 

@@ -316,3 +316,11 @@ def test_private_keys_go_whole(spark):
     texts = ["a " + armoured("RSA PRIVATE KEY") + " b " + armoured("PRIVATE KEY", " c"), armoured("PGP PRIVATE KEY BLOCK", "\nd"), f"e -----BEGIN PRIVATE KEY-----\n{body}", armoured("PUBLIC KEY")]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     assert [r.text for r in secrets.redact(df, "*").orderBy("doc_id").collect()] == ["a * b * c", "*\nd", "e *", texts[3]]
+
+
+def test_long_quotes_of_longer_items(spark):
+    words = [f"w{k}" for k in range(1059)]
+    bench = spark.createDataFrame([(1, " ".join(words[:59])), (2, " ".join(words[59:]))], "item_id long, text string")
+    docs = [" ".join(words[10:35]), " ".join(words[200:500]), " ".join(words[10:22]) + " other words", " ".join(words[70:82])]
+    found = decontaminate.find_leaks(spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string"), decontaminate.build_index(bench), ["doc_id"])
+    assert [[h.item_id for h in r.hits] for r in found.orderBy("doc_id").collect()] == [[1], [2], [], []]
