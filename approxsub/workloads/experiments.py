@@ -247,7 +247,7 @@ def wk_delta(spark, d):
     for cap in (1, 2, 3, 4, 5):
         data = instances(spark, d, "biblio", cap=cap)
         for kind in ("wgram", "perthr", "slots_prefix", "rnn_packed"):
-            if kind == "wgram" and cap > 2:
+            if kind == "wgram" and cap > 3:
                 continue
             rows.append((cap, kind, float(errors(fitted(data, kind, cap, epochs=6), data.base["test"]).mean())))
     return _frame(spark, rows, "cap int, estimator string, avg_qerr double")

@@ -197,3 +197,11 @@ def test_full_labels_take_every_mention_up_to_three(spark, tmp_path, method):
     asked = {w for w in words + [f"{a} {b}" for a, b in zip(words, words[1:])] if len(w) > 1}
     made = experiments.QUERIES[f"wk_label_full_base_ency_{method}"](spark, str(tmp_path))
     assert got(made) == want(asked, 3, [s.strip() for t in texts for s in t.split(".")])
+
+
+def test_gram_estimator_is_in_the_runs_up_to_three(spark, monkeypatch):
+    data = experiments.Data({"test": []}, {}, 0, None)
+    monkeypatch.setattr(experiments, "instances", lambda *a, **k: data)
+    monkeypatch.setattr(experiments, "fitted", lambda *a, **k: None)
+    monkeypatch.setattr(experiments, "errors", lambda *a: experiments.np.ones(1))
+    assert {r.cap for r in experiments.wk_delta(spark, "").collect() if r.estimator == "wgram"} == {1, 2, 3}
