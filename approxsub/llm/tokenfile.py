@@ -7,16 +7,18 @@ metadata columns alone touches few pages. Spark's committer writes the files, so
 
 from __future__ import annotations
 
+import re
 import zlib
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField
 
-from .common import saved
+from .common import saved, slabs
 from .pieces import PieceTable
 from .textmap import map_text
 
@@ -32,14 +34,16 @@ FORMAT = {
 
 
 class LibraryEncoder:
-    """Whole texts through a ``tokenizers`` file. Pieces of the tokenizer's own pre-tokenisation are independent, so each
-    new piece goes through the library once."""
+    """Whole texts as a ``tokenizers`` file encodes them. Pieces of the tokenizer's own pre-tokenisation are independent,
+    so each new piece goes through the library once. Texts that spell one of the file's added (special) tokens go through
+    the library whole, as do all texts where the file normalises them."""
 
     def __init__(self, path: str, pattern: str):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.model.encode_special_tokens = True
+        added = [token.content for token in self.model.get_added_tokens_decoder().values()]
+        self.spelled = re.compile(b"|".join(re.escape(token.encode()) for token in sorted(added))) if added else None
         self.table = PieceTable(pattern, self.pieces)
         # in a byte-level vocabulary each character of a token's name stands for a byte
         vocabulary = self.model.get_vocab(with_added_tokens=True)
@@ -73,8 +77,27 @@ class LibraryEncoder:
                 out[k] = coded.ids
         return out
 
+    def whole(self, column: pa.Array) -> list[int]:
+        """Rows that the library takes whole."""
+        if self.model.normalizer is not None:
+            return list(range(len(column)))
+        rows: set[int] = set()
+        for slab in slabs(column) if self.spelled else []:
+            # a hit may reach into the next row: then both are taken
+            at = [k for m in self.spelled.finditer(slab.data) for k in (m.start(), m.end() - 1)]
+            rows.update((slab.lo + np.searchsorted(slab.offs, at, side="right") - 1).tolist())
+        return sorted(rows)
+
     def encode(self, column: pa.Array) -> list[np.ndarray]:
-        return self.table.encode(column)
+        rows = self.whole(column)
+        if not rows:
+            return self.table.encode(column)
+        apart = pa.array(rows, pa.int64())
+        rest = pc.replace_with_mask(column, pc.is_in(pa.array(range(len(column)), pa.int64()), apart), pa.scalar(None, column.type))
+        out = self.table.encode(rest)
+        for r in rows:
+            out[r] = np.array(self.model.encode(column[r].as_py() or "", add_special_tokens=False).ids, np.uint32)
+        return out
 
 
 @lru_cache(maxsize=2)
@@ -107,27 +130,27 @@ def encode_documents(df: DataFrame, path: str, pattern: str, end_id: int, keep:
 def write_token_files(df: DataFrame, path: str, pattern: str, *, end_id: int = 2, parts: int | None = None, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Writes all documents in ascending id order and returns the files' table: doc_id, part (long), n_tokens, ids.
 
-    Texts are dealt by ranges of ids, so part ``p`` holds lower ids than part ``p + 1`` and no task sorts more than its
-    range. Null ids come first; rows of one id are ordered by their text's digest. Empty and null texts hold the end id
+    Texts are dealt by ranges of ids and of their texts' digests, so part ``p`` holds lower ids than part ``p + 1``, no
+    task sorts more than its range, and an id that repeats very often is dealt to several parts. Null ids come first; rows of one id are ordered by their text's digest. Empty and null texts hold the end id
     only; an empty table gives an empty file set. Other columns are not read.
     """
     rows = df.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     tie = F.xxhash64("text")
     parts = parts or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = rows.repartitionByRange(parts, F.col("doc_id")).sortWithinPartitions(F.col("doc_id"), tie)
+    ordered = rows.repartitionByRange(parts, F.col("doc_id"), tie).sortWithinPartitions(F.col("doc_id"), tie)
     coded = encode_documents(ordered, path, pattern, end_id, ["doc_id"])
     numbered = coded.select("doc_id", F.spark_partition_id().cast("long").alias("part"), F.monotonically_increasing_id().alias("at"), "n_tokens", "ids")
     return saved(numbered, "tokens", **FORMAT)
 
 
-def starts(files: DataFrame) -> DataFrame:
-    """``doc_id, part, at, start, n_tokens``: the token position where each document begins, from the metadata columns
-    alone. A running sum inside each part is added to the sum of the parts before it, of which there is one row each."""
-    meta = files.select("doc_id", "part", "at", "n_tokens")
-    sums = meta.groupBy("part").agg(F.sum("n_tokens").alias("of_part"))
+def starts(files: DataFrame, rows: DataFrame | None = None) -> DataFrame:
+    """Adds ``start``, the token position where each document begins, to ``rows`` (default: the files' metadata columns).
+    A running sum inside each part is added to the sum of the parts before it, of which there is one row each."""
+    rows = files.select("doc_id", "part", "at", "n_tokens") if rows is None else rows
+    sums = files.groupBy("part").agg(F.sum("n_tokens").alias("of_part"))
     before = sums.select("part", (F.sum("of_part").over(Window.orderBy("part")) - F.col("of_part")).alias("before"))
     inside = F.sum("n_tokens").over(Window.partitionBy("part").orderBy("at")) - F.col("n_tokens")
-    return meta.withColumn("inside", inside).join(before, "part").withColumn("start", F.col("before") + F.col("inside")).drop("before", "inside")
+    return rows.withColumn("inside", inside).join(F.broadcast(before), "part").withColumn("start", F.col("before") + F.col("inside")).drop("before", "inside")
 
 
 def read_tokens(files: DataFrame, doc_ids: list[int] | None = None) -> DataFrame:
@@ -150,7 +173,4 @@ def digests(files: DataFrame) -> DataFrame:
 
     kind = dict(files.dtypes)["doc_id"]
     table = files.select("doc_id", "part", "at", "ids").mapInArrow(run, f"doc_id {kind}, part long, at long, n_tokens long, ids_crc32 long")
-    sums = files.groupBy("part").agg(F.sum("n_tokens").alias("of_part"))
-    before = sums.select("part", (F.sum("of_part").over(Window.orderBy("part")) - F.col("of_part")).alias("before"))
-    inside = F.sum("n_tokens").over(Window.partitionBy("part").orderBy("at")) - F.col("n_tokens")
-    return table.withColumn("inside", inside).join(F.broadcast(before), "part").select("doc_id", (F.col("before") + F.col("inside")).alias("start"), "n_tokens", "ids_crc32")
+    return starts(files, table).select("doc_id", "start", "n_tokens", "ids_crc32")
