@@ -9,10 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
-from .common import small_batches
-
-#: The text's name while it travels beside a table's own columns; no table may use it.
-TEXT = "__approxsub_text"
+from .common import small_batches, unused
 
 
 def map_text(
@@ -36,4 +33,4 @@ def map_text(
             cols = made(batch.column(n))
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(n)), *cols], names=names)
 
-    return df.select(*(df[k] for k in keep), F.col(text).alias(TEXT)).mapInArrow(run, schema)
+    return df.select(*(df[k] for k in keep), df[text].alias(unused(df, "body")[0])).mapInArrow(run, schema)

@@ -180,7 +180,7 @@ class ToxicityModel:
 
 def fit(docs: DataFrame, labels: DataFrame, *, limit: int = MAX_LABELLED, where=None) -> ToxicityModel:
     """Learns from at most about ``limit`` labelled rows (a documented bound). A quarter of them, by hash, calibrates."""
-    sample = labelled_sample(docs, labels, "toxic", limit, where).dropDuplicates(["text"]).persist()
+    sample = labelled_sample(docs, labels, "toxic", limit, where).persist()
     try:
         lexicon = learn_lexicon(sample)
 
