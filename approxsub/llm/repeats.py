@@ -1,17 +1,21 @@
 """Removal of long repeated byte strings by suffix order and longest-previous-factor arrays.
 
-Every string of ``LENGTH`` bytes is keyed by the least hash among its ``GRAM``-byte substrings, so equal strings share a
-key. Neighbouring strings of one key form a superwindow, which is a few hundred bytes; a table of superwindows by key and
-content hash settles most of the corpus: a content seen twice is repeated in full, a key seen once isn't. Only where one
-key has several contents (the edges of repeated passages) are bytes compared: the contents of a key come together, their
-suffixes are sorted, and previous and next smaller positions in suffix order give each position's longest earlier match.
+Hashes only bring together what may be equal; suffix order decides. Every string of ``LENGTH`` bytes is keyed by the least
+hash among its ``GRAM``-byte substrings, so equal strings share a key. Neighbouring strings of one key form a superwindow,
+a content of a few hundred bytes. Of each content whose key comes again, the first occurrence's bytes and the last one's
+are compared with all others of the key: their suffixes are sorted, and previous and next smaller positions in suffix
+order give each position's longest earlier and later match. Occurrences between a content's first and last are taken for
+equal by a 128-bit BLAKE2 digest, which is what keeps thousands of copies from being moved.
+
+A key of many contents is dealt to several blocks. Strings without an earlier match in their block then meet once more,
+dealt by string, and are compared in the same way.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterable, Iterator
-from itertools import groupby
+from itertools import groupby, islice
 
 import numpy as np
 import pyarrow as pa
@@ -19,15 +23,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StringType, StructField, StructType
 
-from .common import RangeHash, remove, row_key, saved, slabs, small_batches, text_buffers
-from .textmap import TEXT
+from .common import SLAB_BYTES, remove, row_key, saved, slabs, small_batches, splitmix, spread_join, text_buffers, unused
 
 LENGTH, GRAM = 200, 48
 WIDTH = LENGTH - GRAM + 1
 #: Strings of one key and run that form a superwindow at most; runs of periodic text are cut here.
 MAX_RUN = 512
-#: Contents of one key beyond this are compared by hashes of their single strings, which are counted with combining.
-HOT_CONTENTS = 2500
+#: Bytes that are compared at once; a key of more is dealt to blocks of about this size.
 BLOCK_BYTES = 1 << 19
 #: Bytes that a block may have at most: three numbers below it fit one 64-bit sort key.
 MOST_BYTES = 1 << 21
@@ -48,15 +50,33 @@ def _slide(values: np.ndarray, width: int, op: np.ufunc, fill) -> np.ndarray:
     return op(back[:n], ahead[width - 1 : width - 1 + n])
 
 
+_ODD = 0xD6E8FEB86659FD93
+_steps: list[np.ndarray] = []
+
+
+def sliding(data: np.ndarray, width: int) -> np.ndarray:
+    """64-bit numbers of all runs of ``width`` bytes, equal for equal runs. They deal strings out and decide nothing."""
+    with np.errstate(over="ignore"):
+        if not _steps or len(_steps[0]) <= len(data):
+            size = max(len(data), SLAB_BYTES) + 1
+            for base in (_ODD, pow(_ODD, -1, 1 << 64)):
+                steps = np.full(size, base, np.uint64)
+                steps[0] = 1
+                _steps.append(np.multiply.accumulate(steps))
+            del _steps[:-2]
+        sums = np.zeros(len(data) + 1, np.uint64)
+        np.cumsum(splitmix(np.arange(256, dtype=np.uint64) + np.uint64(1013))[data] * _steps[0][: len(data)], out=sums[1:])
+        return splitmix((sums[width:] - sums[:-width]) * _steps[1][: len(data) - width + 1])
+
+
 def superwindows(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Of all rows: row number, start in the row, strings, key, content hash, and whether a string may recur inside."""
+    """Of all rows: row number, start in the row, strings, key, content digest, and whether a string may recur inside."""
     top = np.uint64(0xFFFFFFFFFFFFFFFF)
     size = np.diff(offs)
-    none = tuple(np.empty(0, t) for t in (np.int64, np.int64, np.int64, np.uint64, np.uint64, bool))
+    none = (*(np.empty(0, t) for t in (np.int64, np.int64, np.int64, np.uint64)), [], np.empty(0, bool))
     if not len(data) or size.max() < LENGTH:
         return none
-    hashed = RangeHash(data)
-    gram = hashed.sliding(GRAM)
+    gram = sliding(data, GRAM)
     least = _slide(gram, WIDTH, np.minimum, top)
     valid = np.zeros(len(least) + 1, np.int64)
     long = size >= LENGTH
@@ -83,7 +103,9 @@ def superwindows(data: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, ...]:
     np.add.at(recurs, np.searchsorted(run, twins, side="right"), -1)
     recurs = np.cumsum(recurs[:-1]) > 0
     row = np.searchsorted(offs, run, side="right") - 1
-    return row, run - offs[row], ends - run, least[run], hashed(run, ends + LENGTH - 1), recurs
+    raw = memoryview(data)
+    digest = [hashlib.blake2b(raw[x:y], digest_size=16).digest() for x, y in zip(run.tolist(), (ends + LENGTH - 1).tolist())]
+    return row, run - offs[row], ends - run, least[run], digest, recurs
 
 
 def suffix_ranks(data: np.ndarray) -> list[np.ndarray]:
@@ -190,9 +212,8 @@ def _ranges(flags: np.ndarray) -> np.ndarray:
 
 
 def _table(docs: DataFrame, text: str) -> DataFrame:
-    """``row, start, n, g, h, recurs``: the superwindows of all documents, without their bytes."""
-    key = row_key(docs, text)
-    source = docs.select(docs["doc_id"].cast("long").alias("doc_id"), key.alias("row"), docs[text].alias(TEXT))
+    """``doc_id, row, start, n, g, h, recurs``: the superwindows of all documents, without their bytes."""
+    source = docs.select(docs["doc_id"].cast("long"), row_key(docs, text), docs[text])
     names = ["doc_id", "row", "start", "n", "g", "h", "recurs"]
 
     def run(batches):
@@ -201,42 +222,44 @@ def _table(docs: DataFrame, text: str) -> DataFrame:
             for slab in slabs(batch.column(2)):
                 row, start, n, g, h, recurs = superwindows(slab.data, slab.offs)
                 take = pa.array(row + slab.lo)
-                yield pa.RecordBatch.from_arrays([ids.take(take), rows.take(take), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(g.view(np.int64)), pa.array(h.view(np.int64)), pa.array(recurs)], names=names)
+                yield pa.RecordBatch.from_arrays([ids.take(take), rows.take(take), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(g.view(np.int64)), pa.array(h, pa.binary()), pa.array(recurs)], names=names)
+
+    return source.toDF("doc_id", "row", "body").mapInArrow(run, "doc_id long, row binary, start int, n int, g long, h binary, recurs boolean")
+
 
-    return source.mapInArrow(run, "doc_id long, row long, start int, n int, g long, h long, recurs boolean")
+_PLACE = "struct<doc_id:long,row:binary,start:int>"
 
 
 def _cut(docs: DataFrame, wanted: DataFrame, text: str) -> DataFrame:
-    """Adds ``bytes`` to ``wanted(row, g, h, start, n, first)``."""
-    per_row = wanted.groupBy("row").agg(F.collect_list(F.struct("g", "h", "start", "n", "first")).alias("parts"))
-    keyed = docs.select(row_key(docs, text).alias("row"), docs[text].alias(TEXT))
-    both = keyed.join(per_row, "row").select("parts", TEXT)
+    """Adds ``bytes`` to ``wanted(g, block, hot, h, last, place, n)``."""
+    per_row = wanted.groupBy(F.col("place.row").alias("row")).agg(F.collect_list(F.struct("g", "block", "hot", "h", "last", "place", "n")).alias("parts"))
+    keyed = docs.select(row_key(docs, text).alias("row"), docs[text].alias("body"))
+    both = keyed.join(per_row, "row").select("parts", "body")
 
     def run(batches):
         for batch in batches:
             parts, (raw, offs) = batch.column(0), text_buffers(batch.column(1))
             fields = parts.flatten()
             owner = np.repeat(np.arange(len(parts)), np.diff(parts.offsets.to_numpy()))
-            start, n = (fields.field(k).to_numpy() for k in (2, 3))
-            lo = offs[owner] + start
+            place, n = fields.field(5), fields.field(6).to_numpy()
+            lo = offs[owner] + place.field(2).to_numpy()
             for a in range(0, len(lo), 8192):
                 b = min(len(lo), a + 8192)
                 data = [raw[x : x + m + LENGTH - 1].tobytes() for x, m in zip(lo[a:b].tolist(), n[a:b].tolist())]
-                yield pa.RecordBatch.from_arrays([*(fields.field(k).slice(a, b - a) for k in (0, 1, 4)), pa.array(data, pa.binary())], names=["g", "h", "first", "bytes"])
+                yield pa.RecordBatch.from_arrays([*(fields.field(k).slice(a, b - a) for k in range(6)), pa.array(data, pa.binary())], names=["g", "block", "hot", "h", "last", "place", "bytes"])
 
-    made = both.mapInArrow(run, "g long, h long, first struct<doc_id:long,row:long,start:int>, bytes binary")
-    return made
+    return both.mapInArrow(run, f"g long, block int, hot boolean, h binary, last boolean, place {_PLACE}, bytes binary")
 
 
-def blocks(rows: Iterable[tuple[int, int, bytes]]) -> Iterator[list[tuple[int, int, bytes]]]:
-    """Whole keys of ``rows`` (g, h, bytes; sorted by g), joined until a block has over ``BLOCK_BYTES``. A key that would
-    bring its block to ``MOST_BYTES`` begins a new one."""
-    block: list[tuple[int, int, bytes]] = []
+def blocks(rows: Iterable[tuple], size_of=lambda row: len(row[-1])) -> Iterator[list[tuple]]:
+    """Runs of ``rows`` (sorted; the first value is a group) that hold whole groups until a run has over ``BLOCK_BYTES``.
+    A group that would bring its run to ``MOST_BYTES`` begins a new one. Neighbouring equal rows count once."""
+    block: list[tuple] = []
     held = 0
     for _, members in groupby(rows, lambda row: row[0]):
         # repeated rows bring their content more than once
         own = [next(same) for _, same in groupby(members, lambda row: row[1])]
-        size = sum(len(row[2]) for row in own)
+        size = sum(map(size_of, own))
         if block and held + size >= MOST_BYTES:
             yield block
             block, held = [], 0
@@ -249,77 +272,147 @@ def blocks(rows: Iterable[tuple[int, int, bytes]]) -> Iterator[list[tuple[int, i
         yield block
 
 
+def matches(contents: list[bytes]) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """For each content, whether each of its strings recurs earlier in the list (or in itself), and whether anywhere."""
+    sizes = np.array([len(x) for x in contents])
+    data = np.frombuffer(b"".join(contents), np.uint8)
+    first = np.concatenate(([0], np.cumsum(sizes)))
+    n = sizes - LENGTH + 1
+    starts = np.repeat(first[:-1] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+    back, ahead = longest_previous(data, starts, only_full=True)
+    cut = np.cumsum(n)[:-1]
+    return np.split(back >= LENGTH, cut), np.split((back >= LENGTH) | (ahead >= LENGTH), cut)
+
+
+def _order(place: dict) -> tuple:
+    """A place's sort key, as Spark orders it."""
+    return place["doc_id"] is not None, place["doc_id"], place["row"], place["start"]
+
+
 def _compare(contents: DataFrame) -> DataFrame:
-    """``g, h, earlier, any``: ranges of string offsets in a content that recur in an earlier content of the key (or
-    earlier in itself), and that recur in any. Contents of a key are neighbours, in the order of their first place."""
-    ordered = contents.repartition("g").sortWithinPartitions("g", "first").select("g", "h", "bytes")
-
-    def solve(group: list[tuple[int, int, bytes]]):
-        sizes = np.array([len(x[2]) for x in group])
-        data = np.frombuffer(b"".join(x[2] for x in group), np.uint8)
-        first = np.concatenate(([0], np.cumsum(sizes)))
-        n = sizes - LENGTH + 1
-        starts = np.repeat(first[:-1] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-        back, ahead = longest_previous(data, starts, only_full=True)
-        at = np.concatenate(([0], np.cumsum(n)))
-        earlier, both = back >= LENGTH, (back >= LENGTH) | (ahead >= LENGTH)
-        cols = [[g for g, _, _ in group], [h for _, h, _ in group]]
-        cols += [[_ranges(f[at[k] : at[k + 1]]).tolist() for k in range(len(group))] for f in (earlier, both)]
-        kinds = [pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int32())]
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=["g", "h", "earlier", "any"])
+    """``h, last, place, earlier, any, bytes``: ranges of string offsets in a content that recur in an earlier one of its
+    block (or earlier in itself), and that recur in any. Contents stand in the order of their places. Bytes stay with
+    those of hot keys only."""
+    ordered = contents.repartition("g", "block").sortWithinPartitions("g", "block", "place", "last")
+    names = ["h", "last", "place", "earlier", "any", "bytes"]
+    list_of = pa.list_(pa.int32())
 
     def run(batches):
-        rows = (row for batch in batches for row in zip(*(batch.column(k).to_pylist() for k in range(3))))
-        yield from map(solve, blocks(rows))
+        kind = pa.struct([("doc_id", pa.int64()), ("row", pa.binary()), ("start", pa.int32())])
+        rows = (((g, block), (h, last), hot, place, data) for batch in batches for g, block, hot, h, last, place, data in zip(*(batch.column(k).to_pylist() for k in range(7))))
+        for group in blocks(rows):
+            # two blocks of one key may share a run: then all its contents stand in the order of their places
+            group.sort(key=lambda row: (row[0][0], _order(row[3]), row[1][1]))
+            earlier, either = matches([row[4] for row in group])
+            cols = [pa.array([row[1][0] for row in group], pa.binary()), pa.array([row[1][1] for row in group]), pa.array([row[3] for row in group], kind)]
+            cols += [pa.array([_ranges(flags).tolist() for flags in found], list_of) for found in (earlier, either)]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array([row[4] if row[2] else None for row in group], pa.binary())], names=names)
 
-    return ordered.mapInArrow(run, "g long, h long, earlier array<int>, any array<int>")
+    return ordered.mapInArrow(run, f"h binary, last boolean, place {_PLACE}, earlier array<int>, any array<int>, bytes binary")
 
 
-def _compare_hot(contents: DataFrame) -> DataFrame:
-    """As ``_compare``, for keys of very many contents: single strings are counted by hash, so no key is gathered."""
+def _meet(hot: DataFrame) -> DataFrame:
+    """``h, last, earlier, any`` for contents of keys that were dealt to several blocks: strings without an earlier match
+    in their block, so at most one of each in a block, against those of the other blocks. Strings whose hash no other one
+    has match none; the others come together by hash and are compared by ``matches``."""
 
     def strings(batches):
         for batch in batches:
-            for g, h, first, data in zip(*(batch.column(k).to_pylist() for k in range(4))):
-                at = np.arange(len(data) - LENGTH + 1)
-                made = RangeHash(np.frombuffer(data, np.uint8)).sliding(LENGTH)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), x)) for x in (g, h)] + [pa.array([first], batch.schema.field(2).type).take(pa.array(np.zeros(len(at), np.int64))), pa.array(at.astype(np.int32)), pa.array(made.view(np.int64))], names=["g", "h", "first", "k", "w"])
-
-    each = contents.dropDuplicates(["g", "h"]).select("g", "h", "first", "bytes").mapInArrow(strings, "g long, h long, first struct<doc_id:long,row:long,start:int>, k int, w long")
-    place = F.struct("first", "k")
-    counted = each.groupBy("g", "w").agg(F.count("*").alias("c"), F.min(place).alias("least")).where("c > 1")
-    hit = each.join(counted, ["g", "w"]).select("g", "h", "k", (F.col("least") < place).alias("later"))
-    lists = hit.groupBy("g", "h").agg(F.collect_list(F.when(F.col("later"), F.col("k"))).alias("e"), F.collect_list("k").alias("a"))
-    single = lambda c: F.flatten(F.transform(F.array_sort(c), lambda k: F.array(k, k + 1)))
-    return lists.select("g", "h", single("e").alias("earlier"), single("a").alias("any"))
+            for h, last, earlier, data in zip(*(batch.column(k).to_pylist() for k in range(4))):
+                free = np.ones(len(data) - LENGTH + 1, bool)
+                for a, b in zip(earlier[::2], earlier[1::2]):
+                    free[a:b] = False
+                k = np.flatnonzero(free)
+                w = sliding(np.frombuffer(data, np.uint8), LENGTH)[k]
+                many = pa.array(np.zeros(len(k), np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array([h], pa.binary()).take(many), pa.array([last]).take(many), pa.array(k.astype(np.int32)), pa.array(w.view(np.int64))], names=["h", "last", "k", "w"])
+
+    each = saved(hot.select("h", "last", "earlier", "bytes").mapInArrow(strings, "h binary, last boolean, k int, w long"), "strings")
+    twice = saved(each.groupBy("w").agg(F.count("*").alias("c")).where("c > 1"), "twice")
+    picked = spread_join(each, twice, "w", "c", each.count()).groupBy("h", "last").agg(F.collect_list(F.struct("k", "w")).alias("picks"))
+
+    def bodies(batches):
+        for batch in batches:
+            for h, last, place, data, picks in zip(*(batch.column(k).to_pylist() for k in range(5))):
+                for pick in picks:
+                    yield pick["w"], (*_order(place), last, pick["k"]), h, last, pick["k"], data[pick["k"] : pick["k"] + LENGTH]
+
+    def cut(batches):
+        names = ["w", "at", "h", "last", "k", "body"]
+        kinds = [pa.int64(), pa.struct([("known", pa.bool_()), ("doc_id", pa.int64()), ("row", pa.binary()), ("start", pa.int32()), ("last", pa.bool_()), ("k", pa.int32())]), pa.binary(), pa.bool_(), pa.int32(), pa.binary()]
+        rows = bodies(batches)
+        while part := list(islice(rows, 8192)):
+            cols = list(zip(*part))
+            cols[1] = [dict(zip(("known", "doc_id", "row", "start", "last", "k"), at)) for at in cols[1]]
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=names)
+
+    single = hot.select("h", "last", "place", "bytes").join(picked, ["h", "last"])
+    at = "struct<known:boolean,doc_id:long,row:binary,start:int,last:boolean,k:int>"
+    ordered = single.mapInArrow(cut, f"w long, at {at}, h binary, last boolean, k int, body binary").repartition("w").sortWithinPartitions("w", "at")
+
+    def compare(batches):
+        rows = ((w, (h, last, k), body) for batch in batches for w, _, h, last, k, body in zip(*(batch.column(c).to_pylist() for c in range(6))))
+        for found in compared_runs(rows):
+            cols = list(zip(*((*name, e, a) for name, e, a in found)))
+            kinds = [pa.binary(), pa.bool_(), pa.int32(), pa.bool_(), pa.bool_()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols or [[]] * 5, kinds)], names=["h", "last", "k", "e", "a"])
+
+    done = ordered.mapInArrow(compare, "h binary, last boolean, k int, e boolean, a boolean").where("a")
+    ranges = lambda c: F.flatten(F.transform(F.array_sort(c), lambda k: F.array(k, k + 1)))
+    lists = done.groupBy("h", "last").agg(F.collect_list(F.when(F.col("e"), F.col("k"))).alias("e"), F.collect_list("k").alias("a"))
+    return lists.select("h", "last", ranges("e").alias("earlier"), ranges("a").alias("any"))
+
+
+def compared_runs(rows: Iterable[tuple]) -> Iterator[list[tuple]]:
+    """``(name, earlier, any)`` for rows of (group, name, string of ``LENGTH`` bytes) that stand in order. Strings come
+    in runs of bounded size; of a group that goes on in the next run, the strings without an earlier match go on with it."""
+    carried: list[tuple] = []
+    rows = iter(rows)
+    most = max(2, BLOCK_BYTES // LENGTH)
+    while part := list(islice(rows, most)):
+        own = [next(same) for _, same in groupby(part, lambda row: row[1])]
+        group = carried + [(w, name, body, False) for w, name, body in own]
+        earlier, either = matches([row[2] for row in group])
+        goes_on = group[-1][0]
+        out, after = [], []
+        for (w, name, body, was), e, a in zip(group, earlier, either):
+            a = bool(a[0]) or was
+            if w == goes_on and not e[0]:
+                after.append((w, name, body, a))
+            else:
+                out.append((name, bool(e[0]), a))
+        carried = after
+        yield out
+    yield [(name, False, a) for _, name, _, a in carried]
 
 
 def repeated(docs: DataFrame, *, keep_first: bool, text: str = "text") -> DataFrame:
     """``row, covers``: for each row key that has repeated strings, structs (start, ranges) of them."""
     table = saved(_table(docs, text), "superwindows")
-    keys = table.groupBy("g").agg(F.count("*").alias("c"), (F.min("h") == F.max("h")).alias("one"), F.max("recurs").alias("recurs")).where("c > 1 or recurs")
-    plain = F.col("one") & ~F.col("recurs")
-    mine = saved(table.join(keys.select("g", plain.alias("plain")), "g"), "shared")
+    keys = saved(table.groupBy("g").agg(F.count("*").alias("c"), F.max("recurs").alias("recurs")).where("c > 1 or recurs").select("g", "c"), "keys")
+    mine = saved(spread_join(table, keys, "g", "c", table.count()), "shared")
     remove(table)
+    remove(keys)
     place = F.struct("doc_id", "row", "start")
-    seen = mine.groupBy("g", "h", "plain").agg(F.count("*").alias("c"), F.min(place).alias("first"), F.min("n").alias("n"))
-    unclear = seen.where("not plain")
-    sizes = unclear.groupBy("g").agg((F.count("*") > HOT_CONTENTS).alias("hot"))
-    wanted = unclear.join(sizes, "g").select(F.col("first.row").alias("row"), "g", "h", F.col("first.start").alias("start"), "n", "first", "hot")
-    contents = saved(_cut(docs, wanted.drop("hot"), text).join(sizes.where("hot").select("g", "hot"), "g", "left"), "contents")
-    found = _compare(contents.where("hot is null"))
-    hot = contents.where("hot").drop("hot")
+    seen = saved(mine.groupBy("h").agg(F.first("g").alias("g"), F.count("*").alias("c"), F.min(place).alias("first"), F.max(place).alias("last"), F.first("n").alias("n")), "contents")
+    sizes = saved(seen.groupBy("g").agg(F.sum((F.col("n") + LENGTH - 1) * F.when(F.col("c") > 1, 2).otherwise(1)).alias("bytes"), F.count("*").alias("m")), "sizes")
+    dealt = spread_join(seen, sizes, "g", "m", seen.count()).withColumn("many", F.ceil(F.col("bytes") / BLOCK_BYTES))
+    two = F.array_compact(F.array(F.struct(F.lit(False).alias("last"), F.col("first").alias("place")), F.when(F.col("c") > 1, F.struct(F.lit(True).alias("last"), F.col("last").alias("place")))))
+    wanted = dealt.select("g", F.pmod(F.xxhash64("h"), "many").cast("int").alias("block"), (F.col("many") > 1).alias("hot"), "h", F.explode(two).alias("o"), "n")
+    contents = saved(_cut(docs, wanted.select("g", "block", "hot", "h", "o.last", "o.place", "n"), text), "bytes")
+    found = saved(_compare(contents), "compared")
+    remove(contents)
+    lists = found.select("h", "last", "earlier", "any")
+    hot = found.where("bytes is not null")
     if not hot.isEmpty():
-        found = found.union(_compare_hot(hot))
-    found = saved(found, "compared")
-    whole = F.array(F.lit(0), F.col("n"))
-    verdicts = seen.join(found, ["g", "h"], "left").select(
-        "g", "h", "first",
-        F.when(F.col("c") > 1, whole).otherwise(F.coalesce("any", F.array().cast("array<int>"))).alias("any"),
-        F.coalesce("earlier", F.array().cast("array<int>")).alias("earlier"),
-    )
-    ranges = F.when(place == F.col("first"), F.col("earlier")).otherwise(whole) if keep_first else F.col("any")
-    covered = mine.select("doc_id", "row", "start", "n", "g", "h").join(verdicts, ["g", "h"]).select("row", "start", ranges.alias("ranges"))
+        lists = lists.unionByName(_meet(hot))
+    flat = lambda c, last: F.flatten(F.collect_list(F.when(F.col("last") == last, F.col(c))))
+    mode = "earlier" if keep_first else "any"
+    verdicts = lists.where(F.size(mode) > 0).groupBy("h").agg(flat(mode, False).alias("of_first"), flat(mode, True).alias("of_others"))
+    verdicts = verdicts.join(seen.select("h", "first", "c"), "h")
+    covered = spread_join(mine, saved(verdicts, "verdicts"), "h", "c", mine.count())
+    ranges = F.when(place == F.col("first"), F.col("of_first")).otherwise(F.col("of_others"))
+    covered = covered.select("row", "start", ranges.alias("ranges"))
     return covered.where(F.size("ranges") > 0).groupBy("row").agg(F.collect_list(F.struct("start", "ranges")).alias("covers"))
 
 
@@ -335,8 +428,9 @@ def remove_repeats(docs: DataFrame, *, keep_first: bool = True, keep: list[str]
     small_batches(docs.sparkSession)
     names = keep or ["doc_id"]
     covers = repeated(docs, keep_first=keep_first, text=text)
-    rows = docs.select(*(docs[k] for k in names), row_key(docs, text).alias("__row"), docs[text].alias("__body"))
-    both = rows.join(covers.withColumnRenamed("row", "__of"), F.col("__row") == F.col("__of"), "left").select(*names, "covers", "__body")
+    key, body, of, cover = unused(docs, "row_key", "body", "of_row", "covers")
+    rows = docs.select(*(docs[k] for k in names), row_key(docs, text).alias(key), docs[text].alias(body))
+    both = rows.join(covers.toDF(of, cover), F.col(key) == F.col(of), "left").select(*names, cover, body)
     fields = [StructField("n_bytes", LongType()), StructField("n_removed", LongType()), StructField("n_spans", LongType()), StructField("kept_sha256", StringType()), StructField("spans", ArrayType(LongType()))]
     if with_text:
         fields.append(StructField("kept_bytes", BinaryType()))
