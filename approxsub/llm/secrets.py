@@ -2,18 +2,22 @@
 
 Everything runs in DataFrame functions. A rule's regex is parsed at the driver into strings of which one must occur; a
 text is verified only where all trigrams of such a string are posted for it. Rules that demand no trigram scan all texts.
+The index is split by document: each row's postings lie beside its text and are intersected there, so a scan moves no
+text. ``postings`` writes them out term by term, for callers who keep an index.
 """
 
 from __future__ import annotations
 
 import re
 from dataclasses import dataclass
+from functools import reduce
 from itertools import product
+from operator import and_
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import row_key
+from .common import row_key, unused
 
 try:
     from re import _constants as sre, _parser as sre_parse
@@ -120,29 +124,27 @@ def queries(rules: tuple[Rule, ...]) -> list[tuple[str, int, int, str]]:
     return out
 
 
+def posted(low: Column, terms: list[str]) -> Column:
+    """The postings of one document: those of ``terms`` that its lower-case text holds."""
+    return F.array_compact(F.array(*(F.when(F.contains(low, F.lit(t)), F.lit(t)) for t in terms))) if terms else F.array().cast("array<string>")
+
+
 def postings(docs: DataFrame, terms: list[str], text: str = "text") -> DataFrame:
-    """The inverted index over ``terms``: one row ``key, term`` for each text and term that it holds, case folded."""
-    low = F.lower(F.col("__text"))
-    held = F.filter(F.array(*map(F.lit, terms)) if terms else F.array().cast("array<string>"), lambda t: F.contains(F.col("__low"), t))
-    keyed = docs.select(row_key(docs, text).alias("key"), F.coalesce(docs[text], F.lit("")).alias("__text")).select("key", low.alias("__low"))
-    return keyed.select("key", F.explode(held).alias("term")).distinct()
-
-
-def candidates(spark: SparkSession, posted: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
-    """``key, kinds``: rules whose Boolean query the postings of a text satisfy. The rules' terms are few (a property of
-    the rule list, not of the data), so they are broadcast."""
-    rows = queries(rules)
-    if not rows:
-        return posted.select("key", F.array().cast("array<string>").alias("kinds")).limit(0)
-    wanted = spark.createDataFrame(rows, "kind string, clause int, alt int, term string")
-    sizes = spark.createDataFrame(
-        [(k, c, a, sum(r[:3] == (k, c, a) for r in rows)) for k, c, a in sorted({r[:3] for r in rows})], "kind string, clause int, alt int, need int"
-    )
-    clauses = spark.createDataFrame([(k, len({r[1] for r in rows if r[0] == k})) for k in sorted({r[0] for r in rows})], "kind string, clauses int")
-    full = posted.join(F.broadcast(wanted), "term").groupBy("key", "kind", "clause", "alt").agg(F.count("*").alias("have"))
-    full = full.join(F.broadcast(sizes), ["kind", "clause", "alt"]).where("have = need")
-    passed = full.groupBy("key", "kind").agg(F.countDistinct("clause").alias("met")).join(F.broadcast(clauses), "kind").where("met = clauses")
-    return passed.groupBy("key").agg(F.collect_set("kind").alias("kinds"))
+    """The inverted index over ``terms``: one row ``term, key`` for each text and term that it holds, case folded."""
+    key, low = unused(docs, "key", "low")
+    keyed = docs.select(row_key(docs, text).alias(key), F.lower(F.coalesce(docs[text], F.lit(""))).alias(low))
+    return keyed.select(F.explode(posted(F.col(low), terms)).alias("term"), F.col(key).alias("key")).distinct()
+
+
+def satisfied(held: Column, rule: Rule) -> Column:
+    """Whether a document's postings satisfy the rule's Boolean query: for each clause, all trigrams of one string."""
+    out = F.lit(True)
+    for clause in required(rule.pattern):
+        one = F.lit(False)
+        for text in sorted(clause):
+            one = one | reduce(and_, (F.array_contains(held, t) for t in sorted(trigrams(text))))
+        out = out & one
+    return out
 
 
 def _java(rule: Rule) -> str:
@@ -155,22 +157,20 @@ def _java(rule: Rule) -> str:
 
 def spans(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text: str = "text") -> DataFrame:
     """``key, kind, place, start, end``: every span of every text (``place``: the rule's number), in code points, end
-    exclusive, leftmost non-overlapping for each kind. ``key`` is ``row_key`` of the row."""
-    spark = docs.sparkSession
-    found = candidates(spark, postings(docs, sorted({r[3] for r in queries(rules)}), text), rules)
-    needs = {r[0] for r in queries(rules)}
-    keyed = docs.select(row_key(docs, text).alias("key"), docs[text].alias("__text")).where(F.col("__text").isNotNull())
-    both = keyed.join(found, "key", "left")
+    exclusive, leftmost non-overlapping for each kind. ``key`` is ``row_key`` of the row. Texts are read once and stay
+    where they are; what is shuffled is a line of numbers for each match."""
+    terms = sorted({r[3] for r in queries(rules)})
+    both = docs.select(row_key(docs, text).alias("key"), docs[text].alias("body")).where(F.col("body").isNotNull())
+    both = both.withColumn("low", F.lower("body")).withColumn("held", posted(F.col("low"), terms))
 
     def scanned(place: int, rule: Rule) -> Column:
         pattern = _java(rule)
-        whole = F.regexp_extract_all("__text", F.lit(pattern), F.lit(0))
-        checked = F.transform(F.regexp_extract_all("__text", F.lit(pattern), F.lit(rule.group)), F.length) if rule.group else F.transform(whole, F.length)
-        gaps = F.transform(F.split("__text", pattern, -1), F.length)
+        whole = F.regexp_extract_all("body", F.lit(pattern), F.lit(0))
+        checked = F.transform(F.regexp_extract_all("body", F.lit(pattern), F.lit(rule.group)), F.length) if rule.group else F.transform(whole, F.length)
+        gaps = F.transform(F.split("body", pattern, -1), F.length)
         rows = F.arrays_zip(F.slice(gaps, F.lit(1), F.size(whole)).alias("gap"), F.transform(whole, F.length).alias("size"), checked.alias("checked"))
         hit = F.struct(F.lit(place).alias("place"), rows.alias("rows"))
-        ask = F.array_contains(F.coalesce("kinds", F.array().cast("array<string>")), rule.kind) if rule.kind in needs else F.lit(True)
-        return F.when(ask & F.rlike("__text", F.lit(pattern)), hit)
+        return F.when(satisfied(F.col("held"), rule) & F.rlike("body", F.lit(pattern)), hit)
 
     hits = F.array_compact(F.array(*(scanned(k, r) for k, r in enumerate(rules))))
     each = both.select("key", F.explode(hits).alias("hit")).select("key", "hit.place", F.posexplode("hit.rows").alias("n", "row"))
@@ -192,19 +192,20 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = RULES, keep: list[str] | Non
     item = F.struct("start", "place", line.alias("line"))
     found = spans(docs, rules, text).groupBy("key").agg(
         *(F.sum((F.col("kind") == r.kind).cast("long")).alias(f"n_{r.kind}") for r in BASE),
-        F.sort_array(F.collect_list(F.when(base, item))).alias("__base"),
-        F.sort_array(F.collect_list(item)).alias("__all"),
+        F.sort_array(F.collect_list(F.when(base, item))).alias("base_items"),
+        F.sort_array(F.collect_list(item)).alias("items"),
     )
     join = lambda c: F.array_join(F.transform(c, lambda x: x["line"]), ",")
-    found = found.select(F.col("key").alias("__key"), *(F.col(f"n_{r.kind}").alias(f"__n_{r.kind}") for r in BASE), join("__base").alias("__base"), join("__all").alias("__all"))
     names = keep or ["doc_id"]
-    rows = docs.select(*(docs[k] for k in names), row_key(docs, text).alias("__row"))
-    out = rows.join(found, F.col("__row") == F.col("__key"), "left")
+    row, key, base_lines, lines, *counts = unused(docs, "row_key", "of_row", "base_lines", "lines", *(f"count_{r.kind}" for r in BASE))
+    found = found.select(F.col("key").alias(key), join("base_items").alias(base_lines), join("items").alias(lines), *(F.col(f"n_{r.kind}").alias(c) for r, c in zip(BASE, counts)))
+    rows = docs.select(*(docs[k] for k in names), row_key(docs, text).alias(row))
+    out = rows.join(found, F.col(row) == F.col(key), "left")
     return out.select(
         *names,
-        *(F.coalesce(f"__n_{r.kind}", F.lit(0)).cast("long").alias(f"n_{r.kind}") for r in BASE),
-        F.coalesce("__base", F.lit("")).alias("base_spans"),
-        F.coalesce("__all", F.lit("")).alias("spans"),
+        *(F.coalesce(c, F.lit(0)).cast("long").alias(f"n_{r.kind}") for r, c in zip(BASE, counts)),
+        F.coalesce(base_lines, F.lit("")).alias("base_spans"),
+        F.coalesce(lines, F.lit("")).alias("spans"),
     )
 
 
@@ -218,12 +219,12 @@ def redact(docs: DataFrame, mask: str, rules: tuple[Rule, ...] = RULES, text: st
     merged = merged.groupBy("key", "run").agg(F.min("start").alias("start"), F.max("end").alias("end"))
     # what is kept before each run begins at the last run's end
     last = F.coalesce(F.lag("end").over(Window.partitionBy("key").orderBy("start")), F.lit(0))
-    cuts = merged.withColumn("from", last).groupBy("key").agg(F.array_sort(F.collect_list(F.struct("from", "start", "end"))).alias("__cuts"))
-    keyed = docs.withColumn("__row", row_key(docs, text))
-    both = keyed.join(cuts.withColumnRenamed("key", "__key"), F.col("__row") == F.col("__key"), "left")
+    row, key, parts = unused(docs, "row_key", "of_row", "cuts")
+    cuts = merged.withColumn("from", last).groupBy("key").agg(F.array_sort(F.collect_list(F.struct("from", "start", "end"))).alias(parts))
+    both = docs.withColumn(row, row_key(docs, text)).join(cuts.withColumnRenamed("key", key), F.col(row) == F.col(key), "left")
     body = F.col(text)
-    kept = F.transform("__cuts", lambda c: F.substring(body, c["from"].cast("int") + 1, (c["start"] - c["from"]).cast("int")))
-    tail = F.substring(body, F.element_at("__cuts", -1)["end"].cast("int") + 1, F.length(body))
+    kept = F.transform(parts, lambda c: F.substring(body, c["from"].cast("int") + 1, (c["start"] - c["from"]).cast("int")))
+    tail = F.substring(body, F.element_at(parts, -1)["end"].cast("int") + 1, F.length(body))
     masked = F.concat(F.array_join(F.concat(kept, F.array(F.lit(""))), mask), tail)
-    done = both.withColumn(text, F.when(F.col("__cuts").isNull(), body).otherwise(masked))
+    done = both.withColumn(text, F.when(F.col(parts).isNull(), body).otherwise(masked))
     return done.select(*docs.columns)

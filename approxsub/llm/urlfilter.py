@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import unused
+
 UPPER, LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Hex digits of the digest that the join uses; the full digest is confirmed afterwards.
 PREFIX_DIGITS = 8
@@ -63,17 +65,18 @@ def judge(pages: DataFrame, rules: DataFrame, *, default: str = "allow", keep: l
     lengths = sorted(size["lengths"])
     if len(lengths) > MAX_PLAIN_LENGTHS:
         raise ValueError(f"rule paths that don't end in a slash have {len(lengths)} lengths; {MAX_PLAIN_LENGTHS} are supported")
-    host, path = host_and_path(F.col("__url"))
-    urls = pages.select(F.col(url).alias("__url")).where(F.col("__url").isNotNull()).distinct()
-    made = urls.select("__url", host.alias("host"), path.alias("path"))
-    found = made.select("__url", F.explode(F.array_distinct(expressions(F.col("host"), F.col("path"), size["labels"] or 0, size["slashes"] or 0, lengths))).alias("expr"))
+    host, path = host_and_path(F.col("url"))
+    urls = pages.select(F.col(url).alias("url")).where(F.col("url").isNotNull()).distinct()
+    made = urls.select("url", host.alias("host"), path.alias("path"))
+    found = made.select("url", F.explode(F.array_distinct(expressions(F.col("host"), F.col("path"), size["labels"] or 0, size["slashes"] or 0, lengths))).alias("expr"))
     found = found.withColumn("full", F.sha2(F.col("expr").cast("binary"), 256)).withColumn("short", F.substring("full", 1, PREFIX_DIGITS))
     side = F.broadcast(ruled) if size["n"] <= MAX_BROADCAST_RULES else ruled
     matched = found.join(side, "short").where(F.col("full") == F.col("digest"))
-    best = matched.groupBy("__url").agg(F.max(F.struct(F.length("rule").alias("n"), "rule", "verdict")).alias("best"))
-    best = best.select(F.col("__url").alias("__of"), F.col("best.rule").alias("__rule"), F.col("best.verdict").alias("__verdict"))
+    best = matched.groupBy("url").agg(F.max(F.struct(F.length("rule").alias("n"), "rule", "verdict")).alias("best"))
     names = keep or ["page_id"]
-    host, path = host_and_path(F.col("__url"))
-    rows = pages.select(*(pages[k] for k in names), F.col(url).alias("__url"))
-    judged = rows.join(best, F.col("__url") == F.col("__of"), "left")
-    return judged.select(*names, host.alias("host"), path.alias("path"), F.col("__rule").alias("rule"), F.coalesce("__verdict", F.lit(default)).alias("verdict"))
+    own, of, rule, verdict = unused(pages, "whole_url", "of_url", "rule_found", "verdict_found")
+    best = best.select(F.col("url").alias(of), F.col("best.rule").alias(rule), F.col("best.verdict").alias(verdict))
+    host, path = host_and_path(F.col(own))
+    rows = pages.select(*(pages[k] for k in names), F.col(url).alias(own))
+    judged = rows.join(best, F.col(own) == F.col(of), "left")
+    return judged.select(*names, host.alias("host"), path.alias("path"), F.col(rule).alias("rule"), F.coalesce(verdict, F.lit(default)).alias("verdict"))
