@@ -64,43 +64,75 @@ def splitmix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> U64(31))
 
 
-_BASE = U64(0xD6E8FEB86659FD93)
-_TABLE = splitmix(np.arange(256, dtype=np.uint64) + U64(1013))
-_INVERSE = U64(pow(int(_BASE), -1, 1 << 64))
-_powers: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+#: The prime that ``RangeHash`` counts modulo, and a fixed base. Equal-length ranges of n bytes collide for at most n of
+#: the bases. (Modulo a power of two, some pairs of long texts would collide for every base.)
+PRIME = (1 << 61) - 1
+_BASE = 0x0B3C5F6E9A1D4C27
+#: Bytes that one difference of running sums covers without overflow.
+_SPAN = 1 << 24
 
 
-def _powers_to(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if len(_powers[0]) < n:
+def _fold(x: np.ndarray) -> np.ndarray:
+    """Numbers below 2 ** 64, modulo ``PRIME``, up to one more ``PRIME``."""
+    return (x & U64(PRIME)) + (x >> U64(61))
+
+
+def _times(x: np.ndarray, high: np.ndarray, low: np.ndarray) -> np.ndarray:
+    """``x`` (below 2 ** 61 + 16) times ``high * 2 ** 31 + low``, modulo ``PRIME``."""
+    xh, xl = x >> U64(31), x & U64((1 << 31) - 1)
+    middle = xh * low + xl * high
+    return _fold(((xh * high) << U64(1)) + (middle >> U64(30)) + ((middle & U64((1 << 30) - 1)) << U64(31)) + xl * low)
+
+
+def _power_table(base: int, size: int) -> np.ndarray:
+    made = np.ones(1, np.uint64)
+    while len(made) < size:
+        step = U64(pow(base, len(made), PRIME))
+        made = np.concatenate((made, _times(made, step >> U64(31), step & U64((1 << 31) - 1))))
+    made = _fold(made[:size])
+    return np.where(made == U64(PRIME), U64(0), made)
+
+
+_powers: list[np.ndarray] = []
+
+
+def _powers_to(n: int) -> list[np.ndarray]:
+    """Powers of the base in 30-bit halves, and of its inverse in 31-bit halves, as 32-bit integers."""
+    if not _powers or len(_powers[0]) < n:
         size = max(n, SLAB_BYTES + 1)
-        for k, base in enumerate((_BASE, _INVERSE)):
-            steps = np.full(size, base, np.uint64)
-            steps[0] = 1
-            with np.errstate(over="ignore"):
-                _powers[k] = np.multiply.accumulate(steps)
-    return _powers[0], _powers[1]
+        up, down = _power_table(_BASE, size), _power_table(pow(_BASE, -1, PRIME), size)
+        _powers[:] = [(x.astype(np.uint32)) for x in (up >> U64(30), up & U64((1 << 30) - 1), down >> U64(31), down & U64((1 << 31) - 1))]
+    return _powers
 
 
 class RangeHash:
-    """64-bit hashes of byte ranges of one buffer, each in constant time (a polynomial of random byte values)."""
+    """64-bit hashes of byte ranges of one buffer, each in constant time: a polynomial of the byte values modulo a prime,
+    mixed with the length. Equal ranges hash alike wherever they stand."""
 
     def __init__(self, data: np.ndarray, fold: np.ndarray | None = None):
-        table = _TABLE if fold is None else _TABLE[fold]
-        power, self.inverse = _powers_to(len(data) + 1)
-        self.sums = np.zeros(len(data) + 1, np.uint64)
+        high, low, self.inverse_high, self.inverse_low = _powers_to(len(data) + 1)
+        values = (data if fold is None else fold[data]).astype(np.uint64) + U64(1)
+        self.high, self.low = np.zeros(len(data) + 1, np.uint64), np.zeros(len(data) + 1, np.uint64)
         with np.errstate(over="ignore"):
-            np.cumsum(table[data] * power[: len(data)], out=self.sums[1:])
+            np.cumsum(values * high[: len(data)], out=self.high[1:])
+            np.cumsum(values * low[: len(data)], out=self.low[1:])
 
-    def __call__(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    def _sum(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         with np.errstate(over="ignore"):
-            h = (self.sums[end] - self.sums[start]) * self.inverse[start]
-            return splitmix(h + (end - start).astype(np.uint64) * U64(0xA0761D6478BD642F))
+            h, low = self.high[end] - self.high[start], self.low[end] - self.low[start]
+        h = _fold(h)
+        return _fold((h >> U64(31)) + ((h & U64((1 << 31) - 1)) << U64(30)) + _fold(low))
 
-    def sliding(self, width: int) -> np.ndarray:
-        """Hashes of all ranges of ``width`` bytes; equal to those of a call."""
+    def __call__(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        start, end = np.asarray(start), np.asarray(end)
+        size = end - start
+        total = self._sum(start, np.minimum(end, start + _SPAN))
+        for k in range(1, -(-int(size.max()) // _SPAN) if len(size) else 0):
+            total = _fold(total + self._sum(np.minimum(start + k * _SPAN, end), np.minimum(start + (k + 1) * _SPAN, end)))
+        total = _fold(_times(total, self.inverse_high[start].astype(np.uint64), self.inverse_low[start].astype(np.uint64)))
+        total = np.where(total >= U64(PRIME), total - U64(PRIME), total)
         with np.errstate(over="ignore"):
-            h = (self.sums[width:] - self.sums[:-width]) * self.inverse[: len(self.sums) - width]
-            return splitmix(h + U64(width) * U64(0xA0761D6478BD642F))
+            return splitmix(total + size.astype(np.uint64) * U64(0xA0761D6478BD642F))
 
 
 #: Bytes 0x09-0x0D and 0x20 end a word.
@@ -157,11 +189,23 @@ def windows(hashes: np.ndarray, row_at: np.ndarray, size: int, whole_if_short: b
 
 
 def row_key(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> Column:
-    """One 64-bit key for a row's id and text. Rows equal in both have one key and are alike in every result."""
-    null = F.lit(-1).cast("long")
-    return F.xxhash64(
-        F.coalesce(df[doc_id].cast("long"), null), df[doc_id].isNull(), df[text].isNull(), F.coalesce(df[text], F.lit(""))
+    """128 bits (binary) of a row's id and text. Rows equal in both have one key and are alike in every result."""
+    parts = F.concat(
+        F.coalesce(df[doc_id].cast("string"), F.lit("?")), F.when(df[text].isNull(), F.lit("-")).otherwise(F.lit("+")), F.coalesce(df[text], F.lit(""))
     )
+    return F.unhex(F.md5(parts.cast("binary")))
+
+
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """Column names made from ``names`` that no column of ``df`` has, in either case of letters."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -219,38 +263,53 @@ def remove(df: DataFrame) -> None:
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
-    """Connected components of ``edges(a, b)`` (long ids, any order, loops allowed) as ``(node, component)``, where the
-    component is its least node. Alternates two local rewrites that hang nodes on their least neighbour, and stops when
-    neither changes an edge; the driver sees one sum a round. Nodes without an edge are absent.
+#: A join's key is hot when it has over this many rows, and over a share of all rows such that ``HOT_KEYS`` keys at most are.
+HOT_ROWS, HOT_KEYS = 1000, 20_000
+
+
+def spread_join(big: DataFrame, small: DataFrame, key: str, weight: str, total: int) -> DataFrame:
+    """``big`` joined with ``small``, which has one row for each key and in ``weight`` the rows of ``big`` with that key,
+    ``total`` in all. Rows of hot keys stay where they are and meet a broadcast of at most ``HOT_KEYS`` rows; the others
+    are shuffled. ``weight`` is dropped."""
+    limit = max(HOT_ROWS, total // HOT_KEYS)
+    hot = F.broadcast(small.where(F.col(weight) > limit).drop(weight))
+    cold = small.where(F.col(weight) <= limit).drop(weight)
+    rest = big.join(hot.select(key), key, "left_anti").join(cold, key)
+    return big.join(hot, key).unionByName(rest)
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """Connected components of ``edges(a, b)`` (ids of one orderable type, any order, loops allowed) as ``(node,
+    component)``, where the component is its least node. Alternates two local rewrites that hang nodes on their least
+    neighbour, and stops when neither changes an edge, which they do after a number of rounds that grows with the
+    logarithm of the nodes; the driver sees one sum a round. A node with very many neighbours is never gathered: its
+    least is found by partial sums, and its edges meet it by ``spread_join``. Nodes without an edge are absent.
     """
+    mark = lambda df: df.agg(F.count("*"), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
     now = saved(
         edges.where("a <> b").select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).distinct(), "edges"
     )
-    mark = None
-    for _ in range(rounds):
+    seen = mark(now)
+    while seen[0]:
         both = now.union(now.select(F.col("u").alias("v"), F.col("v").alias("u")))
-        least = both.groupBy("v").agg(F.min("u").alias("m")).withColumn("m", F.least("m", "v"))
-        large = (
-            both.where("u > v").join(least, "v").where("u <> m").select(F.col("u").alias("v"), F.col("m").alias("u"))
-        ).distinct()
-        down = large.groupBy("v").agg(F.min("u").alias("m"))
+        least = saved(both.groupBy("v").agg(F.min("u").alias("m"), F.count("*").alias("n")).withColumn("m", F.least("m", "v")), "least")
+        large = spread_join(both.where("u > v"), least, "v", "n", 2 * seen[0]).where("u <> m").select(F.col("u").alias("v"), F.col("m").alias("u")).distinct()
+        large = saved(large, "large")
+        down = saved(large.groupBy("v").agg(F.min("u").alias("m"), F.count("*").alias("n")), "down")
         small = (
-            large.join(down, "v")
+            spread_join(large, down, "v", "n", 2 * seen[0])
             .select(F.explode(F.array(F.struct("v", F.col("m").alias("u")), F.struct(F.col("u").alias("v"), F.col("m").alias("u")))).alias("e"))
             .select("e.v", "e.u")
             .where("v <> u")
             .distinct()
         )
         after = saved(small, "edges")
-        seen = after.agg(F.count("*"), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
-        remove(now)
+        was, seen = seen, mark(after)
+        for table in (now, least, large, down):
+            remove(table)
         now = after
-        if seen == mark or seen[0] == 0:
+        if seen == was:
             break
-        mark = seen
-    else:
-        raise RuntimeError("components did not settle")
     star = now.groupBy("v").agg(F.min("u").alias("component")).select(F.col("v").alias("node"), "component")
     roots = now.select(F.col("u").alias("node")).distinct().withColumn("component", F.col("node"))
     return star.union(roots.join(star.select("node"), "node", "left_anti"))

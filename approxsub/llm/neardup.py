@@ -2,20 +2,23 @@
 
 A document's set holds the hashes of its word shingles. Each register keeps the least of exponential variates, truncated
 to powers of ``BASE``: sketches of unions are element-wise maxima, and two registers agree about as often as the sets'
-Jaccard similarity. Equal sets become one node first. Documents with an equal band of registers meet at the band's least
+Jaccard similarity. Texts with the same words become one node first, by a 128-bit BLAKE2 digest of their words; equal sets
+of different texts are linked like any other pair, on their full sets. Documents with an equal band of registers meet at the band's least
 node (its pivot), so a bucket of n members gives n - 1 pairs. All members of a pivot come together with their texts and
 are resolved there: each pair of members that shares a pivot is decided on full sets unless both are linked already.
 """
 
 from __future__ import annotations
 
+import hashlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StructField
 
-from .common import LOWER, RangeHash, components, row_key, saved, slabs, small_batches, splitmix, windows, words
+from .common import LOWER, SPACE, RangeHash, components, row_key, saved, slabs, small_batches, splitmix, spread_join, unused, windows, words
 from .textmap import map_text
 
 REGISTERS, BAND = 128, 4
@@ -88,8 +91,19 @@ def estimate(a: np.ndarray, b: np.ndarray, size_a, size_b) -> np.ndarray:
     return j
 
 
+def word_digests(data: np.ndarray, offs: np.ndarray) -> list[bytes]:
+    """A digest of every row's words, A-Z folded, with one space between them."""
+    inside = ~SPACE[data]
+    before = np.append(False, inside[:-1]) if len(data) else inside
+    before[offs[:-1][offs[:-1] < len(data)]] = False
+    keep = inside | before
+    plain = np.where(inside, LOWER[data], np.uint8(32))[keep]
+    cut = np.concatenate(([0], np.cumsum(keep)))[offs].tolist()
+    return [hashlib.blake2b(plain[a:b].tobytes().rstrip(b" "), digest_size=16).digest() for a, b in zip(cut[:-1], cut[1:])]
+
+
 def sketch(docs: DataFrame, keep: list[str], size: int, text: str = "text") -> DataFrame:
-    """``keep`` columns, n_shingles, set_hash (two 64-bit sums as 16 bytes), bands (one hash each) and regs (binary)."""
+    """``keep`` columns, n_shingles, digest (of the words), bands (one hash each) and regs (binary)."""
 
     def start():
         def run(col):
@@ -99,14 +113,12 @@ def sketch(docs: DataFrame, keep: list[str], size: int, text: str = "text") -> D
                 h, at = shingles(slab.data, slab.offs, size)
                 n[slab.lo : slab.hi] = np.diff(at)
                 made = registers(h, at)
+                cut = made.astype(np.uint64).reshape(len(made), -1, BAND)
+                key = np.broadcast_to(np.arange(REGISTERS // BAND, dtype=np.uint64) + np.uint64(991), cut.shape[:2])
                 with np.errstate(over="ignore"):
-                    sums = [np.concatenate(([0], np.cumsum(splitmix(h + np.uint64(k)), dtype=np.uint64))) for k in (1, 2)]
-                    both = np.stack([s[at[1:]] - s[at[:-1]] for s in sums], 1)
-                    cut = made.astype(np.uint64).reshape(len(made), -1, BAND)
-                    key = np.broadcast_to(np.arange(REGISTERS // BAND, dtype=np.uint64) + np.uint64(991), cut.shape[:2])
                     for k in range(BAND):
                         key = splitmix(key ^ (cut[:, :, k] + np.uint64(0x51ED2701)))
-                digest += [r.tobytes() for r in both]
+                digest += word_digests(slab.data, slab.offs)
                 bands.append(key.view(np.int64).ravel())
                 regs += [r.tobytes() for r in made]
             flat = pa.array(np.concatenate(bands) if bands else np.empty(0, np.int64))
@@ -116,7 +128,7 @@ def sketch(docs: DataFrame, keep: list[str], size: int, text: str = "text") -> D
 
         return run
 
-    fields = [StructField("n_shingles", LongType()), StructField("set_hash", BinaryType()), StructField("bands", ArrayType(LongType(), False)), StructField("regs", BinaryType())]
+    fields = [StructField("n_shingles", LongType()), StructField("digest", BinaryType()), StructField("bands", ArrayType(LongType(), False)), StructField("regs", BinaryType())]
     return map_text(docs, keep, fields, start, text)
 
 
@@ -164,7 +176,7 @@ def resolve(sets: list[np.ndarray], regs: np.ndarray, percent: int, done: np.nda
         if done is not None:
             room &= done != done[k]
         others = np.flatnonzero(room)
-        if len(others) > 8:
+        if len(others):
             others = others[estimate(regs[others], regs[k], size[others], size[k]) >= percent / 100 - MARGIN * error]
         if len(others) > m // 2:
             unite(k, np.intersect1d(compare(k, everyone), others))
@@ -181,24 +193,26 @@ def near_components(docs: DataFrame, *, size: int, percent: int, doc_id: str = "
     wordless texts have no shingle and link with nothing. Repeated rows and equal sets share one component; a null id
     links with nothing. Very long texts are read whole. No bucket is capped: groups of more than ``BLOCK`` members are
     resolved block against block. A pair at the threshold is missed by all bands with a chance of 5e-11 at 85 percent and
-    5e-8 at 80 percent.
+    5e-8 at 80 percent, and by the estimate's margin with one of 4e-11.
     """
     key = row_key(docs, text, doc_id)
     rows = docs.select(docs[doc_id].cast("long").alias("doc_id"), key.alias("row"), docs[text].alias("text"))
     table = saved(sketch(rows, ["doc_id", "row"], size), "sketch")
     live = (F.col("n_shingles") > 0) & F.col("doc_id").isNotNull()
-    table = table.withColumn("nid", F.when(live, F.xxhash64("set_hash")))
-    nodes = table.where("nid is not null").groupBy("nid").agg(F.min("doc_id").alias("least"), F.max(F.struct("row", "bands", "regs")).alias("s"))
-    nodes = saved(nodes.select("nid", "least", "s.row", "s.bands", "s.regs"), "nodes")
+    nodes = table.where(live).groupBy("digest").agg(F.min("doc_id").alias("least"), F.count("*").alias("c"), F.max(F.struct("row", "bands", "regs")).alias("s"))
+    # numbered as the table is written, once
+    nodes = saved(nodes.select("digest", F.monotonically_increasing_id().alias("nid"), "least", "c", "s.row", "s.bands", "s.regs"), "nodes")
     banded = nodes.select("nid", F.explode("bands").alias("band"))
     pivots = banded.groupBy("band").agg(F.min("nid").alias("pivot"), F.count("*").alias("n")).where("n > 1").select("band", "pivot")
     pairs = saved(banded.join(pivots, "band").where("pivot <> nid").select("pivot", "nid").distinct(), "pairs")
     found = components(_links(rows, nodes, pairs, size, percent))
-    named = nodes.select("nid", "least").join(found.withColumnRenamed("node", "nid"), "nid", "left").withColumn("component", F.coalesce("component", "nid"))
-    leasts = named.groupBy("component").agg(F.min("least").alias("component_id"))
-    named = named.join(leasts, "component").select("nid", "component_id")
-    out = table.select("doc_id", "row", "n_shingles", "nid").join(named, "nid", "left")
-    out = out.withColumn("component_id", F.coalesce("component_id", "doc_id"))
+    named = nodes.select("nid", "digest", "least", "c").join(found.withColumnRenamed("node", "nid"), "nid", "left").withColumn("component", F.coalesce("component", "nid"))
+    named = saved(named.select("component", "digest", "least", "c"), "named")
+    leasts = named.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("m"))
+    named = saved(spread_join(named, saved(leasts, "leasts"), "component", "m", nodes.count()).select("digest", "component_id", "c"), "named")
+    columns = ["doc_id", "n_shingles", "component_id", "row"]
+    out = spread_join(table.where(live), named, "digest", "c", table.count()).select(columns)
+    out = out.unionByName(table.where(~live).withColumn("component_id", F.col("doc_id")).select(columns))
     return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"), "row")
 
 
@@ -207,8 +221,8 @@ def _links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, size: int, perce
     wanted = pairs.select("nid").union(pairs.select(F.col("pivot").alias("nid"))).distinct()
     wanted = nodes.select("nid", "row", "regs").join(wanted, "nid", "left_semi")
     texts = saved(rows.select("row", "text").join(wanted, "row").select("nid", "regs", "text"), "texts")
-    many = pairs.groupBy("pivot").agg((F.count("*") + 1).alias("m")).withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int"))
-    members = pairs.union(pairs.select("pivot", F.col("pivot").alias("nid")).distinct()).join(many.select("pivot", "blocks"), "pivot")
+    many = saved(pairs.groupBy("pivot").agg((F.count("*") + 1).alias("m")).withColumn("blocks", F.ceil(F.col("m") / BLOCK).cast("int")), "many")
+    members = spread_join(pairs.union(many.select("pivot", F.col("pivot").alias("nid"))), many, "pivot", "m", 2 * pairs.count())
     block = F.pmod(F.xxhash64("nid"), F.col("blocks")).cast("int")
     members = members.withColumn("block", F.when(F.col("nid") == F.col("pivot"), -1).otherwise(block))
     last = F.col("blocks") - 1
@@ -263,10 +277,10 @@ def keep_one(docs: DataFrame, *, size: int = 5, percent: int = 80, doc_id: str =
     """The rows of ``docs`` with one row of each component left: the row of the least id (of rows with that id, the one
     with the least key). Rows that link with nothing all stay, nulls included; of repeated rows one stays."""
     found = near_components(docs, size=size, percent=percent, doc_id=doc_id, text=text)
-    stays = found.where("kept").groupBy(F.col("component_id"), F.when(F.col("n_shingles") == 0, F.col("row"))).agg(F.min("row").alias("__stays"))
-    free = found.where(F.col("doc_id").isNull()).select(F.col("row").alias("__stays"))
-    stays = stays.where("component_id is not null").select("__stays").union(free).distinct()
-    keyed = docs.withColumn("__row", row_key(docs, text, doc_id))
-    left = keyed.join(stays, F.col("__row") == F.col("__stays"), "left_semi")
-    first = F.row_number().over(Window.partitionBy("__row").orderBy("__row"))
-    return left.withColumn("__n", first).where("__n = 1").drop("__row", "__n")
+    row, stay, nth = unused(docs, "row_key", "stays", "nth")
+    stays = found.where("kept").groupBy(F.col("component_id"), F.when(F.col("n_shingles") == 0, F.col("row"))).agg(F.min("row").alias(stay))
+    free = found.where(F.col("doc_id").isNull()).select(F.col("row").alias(stay))
+    stays = stays.where("component_id is not null").select(stay).union(free).distinct()
+    left = docs.withColumn(row, row_key(docs, text, doc_id)).join(stays, F.col(row) == F.col(stay), "left_semi")
+    first = F.row_number().over(Window.partitionBy(row).orderBy(row))
+    return left.withColumn(nth, first).where(F.col(nth) == 1).drop(row, nth)
