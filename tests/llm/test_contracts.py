@@ -45,7 +45,6 @@ def test_quality_counts(spark, sf, docs):
 
 def test_token_files(spark, sf, docs):
     model = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    model.encode_special_tokens = True
     at, want = 0, []
     for (i, _), e in zip(docs, model.encode_batch([t for _, t in docs], add_special_tokens=False)):
         ids = np.array([*e.ids, 2], "<u4")
@@ -66,6 +65,15 @@ def test_sharding(spark, sf, docs):
     assert max(load.values()) - min(load.values()) <= max(largest, 0.02 * sum(load.values()) / 24)
 
 
+def test_equal_texts_share_a_shard(spark):
+    sf = "/root/testdata/sf0.01"
+    text = dict(duckdb.sql(f"SELECT doc_id, text FROM '{sf}/documents.parquet'").fetchall())
+    at = {}
+    for r in result(spark, sf, "op4_sharding"):
+        at.setdefault(text[r.doc_id], set()).add(r.shard)
+    assert len(at) < len(text) and all(len(shards) == 1 for shards in at.values())
+
+
 def test_repeats(spark, sf, docs):
     want = brute.repeats(docs, 200)
     assert [(r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in result(spark, sf, "op6_repeats")] == want

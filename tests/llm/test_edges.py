@@ -94,30 +94,44 @@ def test_repeats_both_modes(spark):
         assert got == brute.repeats(rows, 200, first)
 
 
-def test_hot_contents_are_exact(spark, monkeypatch):
-    monkeypatch.setattr(repeats, "HOT_CONTENTS", 2)
+def test_a_key_of_many_long_contents(spark):
+    """One passage in over 2,500 different contexts: its keys are dealt to several blocks, and strings meet twice."""
     rng = random.Random(7)
-    base = "".join(rng.choice("abcdef ") for _ in range(500))
-    rows = [(k, "".join(rng.choice("xyz ") for _ in range(90)) + base[k : 380 + 7 * k] + "".join(rng.choice("xyz ") for _ in range(90))) for k in range(14)]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
+    noise = lambda n: "".join(rng.choice("uvwxyz ") for _ in range(n))
+    passage, shared = noise(260), noise(150)
+    rows = [(k, noise(120) + passage + (shared if k % 5 == 0 else noise(150))) for k in range(2600)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(8)
     for first in (False, True):
         got = [(r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in repeats.remove_repeats(df, keep_first=first).orderBy("doc_id").collect()]
         assert got == brute.repeats(rows, 200, first)
 
 
-def test_a_large_key_behind_a_nearly_full_block(spark):
-    rng = np.random.default_rng(6)
-    rows = [(g, h, (h, h, 0), rng.bytes(n)) for g, many, n in ((1, 730, 711), (2, 2490, 711)) for h in range(many)]
-    rows.append((2, 2490, (2490, 2490, 0), rows[-1][3][300:] + rng.bytes(100)))
-    contents = spark.createDataFrame(rows, "g long, h long, first struct<doc_id:long,row:long,start:int>, bytes binary")
-    before = spark.conf.get("spark.sql.shuffle.partitions")
-    spark.conf.set("spark.sql.shuffle.partitions", "1")
-    try:
-        found = {(r.g, r.h): (r.earlier, r.any) for r in repeats._compare(contents).collect()}
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", before)
-    assert len(found) == len(rows) and {k for k, v in found.items() if v[1]} == {(2, 2489), (2, 2490)}
-    assert found[2, 2490] == ([0, 212], [0, 212]) and found[2, 2489] == ([], [300, 512])
+def test_contents_of_several_blocks(spark, monkeypatch):
+    monkeypatch.setattr(repeats, "BLOCK_BYTES", 2000)
+    rng = random.Random(7)
+    base = "".join(rng.choice("abcdef ") for _ in range(500))
+    rows = [(k if k else None, "".join(rng.choice("xyz ") for _ in range(90)) + base[k : 380 + 7 * k] + "".join(rng.choice("xyz ") for _ in range(90))) for k in range(24)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for first in (False, True):
+        got = sorted(((r.doc_id or 0, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in repeats.remove_repeats(df, keep_first=first).collect()))
+        assert got == [(i or 0, *rest) for i, *rest in brute.repeats(rows, 200, first)]
+
+
+def test_groups_that_go_on_in_the_next_run(monkeypatch):
+    monkeypatch.setattr(repeats, "BLOCK_BYTES", 5 * repeats.LENGTH)
+    rng = random.Random(1)
+    bodies = [rng.randbytes(repeats.LENGTH) for _ in range(40)]
+    rows = [(w, (w, k), bodies[w] if k % 3 else bodies[w + 20]) for w in range(20) for k in range(rng.randrange(1, 14))]
+    found = {name: (e, a) for run in repeats.compared_runs(rows) for name, e, a in run}
+    for w, name, body in rows:
+        same = [o for _, o, b in rows if b == body]
+        assert found[name] == (name != same[0], len(same) > 1)
+
+
+def test_runs_hold_whole_keys():
+    rows = [((g, 0), (h, False), False, None, bytes(711)) for g, many in ((1, 730), (2, 2490), (3, 1)) for h in range(many)]
+    made = list(repeats.blocks(rows))
+    assert [len(run) for run in made] == [730, 2490, 1] and sum(len(r[-1]) for r in made[1]) < repeats.MOST_BYTES
 
 
 def test_longest_previous_factors():
