@@ -29,12 +29,12 @@ class Slab:
     offs: np.ndarray
 
 
-def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes and row offsets of an Arrow string column; null rows count as empty."""
+def text_buffers(column: pa.Array, kind: pa.DataType = pa.large_string()) -> tuple[np.ndarray, np.ndarray]:
+    """Bytes and row offsets of an Arrow string (or binary) column; null rows count as empty."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    if not pa.types.is_large_string(column.type):
-        column = column.cast(pa.large_string())
+    if column.type != kind:
+        column = column.cast(kind)
     if column.null_count:
         column = column.fill_null("")
     _, offsets, data = column.buffers()

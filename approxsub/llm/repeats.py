@@ -272,16 +272,29 @@ def blocks(rows: Iterable[tuple], size_of=lambda row: len(row[-1])) -> Iterator[
         yield block
 
 
-def matches(contents: list[bytes]) -> tuple[list[np.ndarray], list[np.ndarray]]:
-    """For each content, whether each of its strings recurs earlier in the list (or in itself), and whether anywhere."""
+def matches(contents: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Where each content's strings begin in the list of all strings, and for each string whether it recurs earlier (or
+    earlier in its own content), and whether it recurs anywhere."""
     sizes = np.array([len(x) for x in contents])
     data = np.frombuffer(b"".join(contents), np.uint8)
     first = np.concatenate(([0], np.cumsum(sizes)))
     n = sizes - LENGTH + 1
-    starts = np.repeat(first[:-1] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+    at = np.concatenate(([0], np.cumsum(n)))
+    starts = np.repeat(first[:-1] - at[:-1], n) + np.arange(at[-1])
     back, ahead = longest_previous(data, starts, only_full=True)
-    cut = np.cumsum(n)[:-1]
-    return np.split(back >= LENGTH, cut), np.split((back >= LENGTH) | (ahead >= LENGTH), cut)
+    return at, back >= LENGTH, (back >= LENGTH) | (ahead >= LENGTH)
+
+
+def _range_lists(flags: np.ndarray, at: np.ndarray) -> pa.ListArray:
+    """For each content (strings ``at[k]..at[k + 1]``) the starts and ends of the runs of true values, alternating."""
+    edge = np.zeros(len(flags) + 1, bool)
+    edge[at] = True
+    begins = np.flatnonzero(flags & (edge[:-1] | ~np.append(False, flags[:-1])))
+    ends = np.flatnonzero(flags & (edge[1:] | ~np.append(flags[1:], False)))
+    owner = np.searchsorted(at, begins, side="right") - 1
+    flat = np.stack([begins - at[owner], ends + 1 - at[owner]], 1).astype(np.int32).ravel()
+    cut = 2 * np.searchsorted(begins, at)
+    return pa.ListArray.from_arrays(pa.array(cut.astype(np.int32)), pa.array(flat))
 
 
 def _order(place: dict) -> tuple:
@@ -291,45 +304,81 @@ def _order(place: dict) -> tuple:
 
 def _compare(contents: DataFrame) -> DataFrame:
     """``h, last, place, earlier, any, bytes``: ranges of string offsets in a content that recur in an earlier one of its
-    block (or earlier in itself), and that recur in any. Contents stand in the order of their places. Bytes stay with
-    those of hot keys only."""
+    block (or earlier in itself), and that recur in any. Contents stand in the order of their places. Place and bytes stay
+    with those of hot keys only."""
     ordered = contents.repartition("g", "block").sortWithinPartitions("g", "block", "place", "last")
     names = ["h", "last", "place", "earlier", "any", "bytes"]
-    list_of = pa.list_(pa.int32())
+
+    def rows_of(batches):
+        for batch in batches:
+            g, block, hot, last = (batch.column(k).to_numpy(zero_copy_only=False).tolist() for k in (0, 1, 2, 4))
+            place = batch.column(5)
+            for k, (h, data) in enumerate(zip(batch.column(3).to_pylist(), batch.column(6).to_pylist())):
+                yield (g[k], block[k]), (h, last[k]), hot[k], place[k].as_py() if hot[k] else None, data
 
     def run(batches):
         kind = pa.struct([("doc_id", pa.int64()), ("row", pa.binary()), ("start", pa.int32())])
-        rows = (((g, block), (h, last), hot, place, data) for batch in batches for g, block, hot, h, last, place, data in zip(*(batch.column(k).to_pylist() for k in range(7))))
-        for group in blocks(rows):
-            # two blocks of one key may share a run: then all its contents stand in the order of their places
-            group.sort(key=lambda row: (row[0][0], _order(row[3]), row[1][1]))
-            earlier, either = matches([row[4] for row in group])
+        for group in blocks(rows_of(batches)):
+            if any(row[2] for row in group):
+                # two blocks of one key may share a run: then all its contents stand in the order of their places
+                group.sort(key=lambda row: (row[0][0], _order(row[3]) if row[2] else (), row[1][1] if row[2] else False))
+            at, earlier, either = matches([row[4] for row in group])
             cols = [pa.array([row[1][0] for row in group], pa.binary()), pa.array([row[1][1] for row in group]), pa.array([row[3] for row in group], kind)]
-            cols += [pa.array([_ranges(flags).tolist() for flags in found], list_of) for found in (earlier, either)]
+            cols += [_range_lists(earlier, at), _range_lists(either, at)]
             yield pa.RecordBatch.from_arrays([*cols, pa.array([row[4] if row[2] else None for row in group], pa.binary())], names=names)
 
     return ordered.mapInArrow(run, f"h binary, last boolean, place {_PLACE}, earlier array<int>, any array<int>, bytes binary")
 
 
+#: Hashes of strings that one task sorts at once, on average.
+RANGE_STRINGS = 1 << 20
+
+
 def _meet(hot: DataFrame) -> DataFrame:
     """``h, last, earlier, any`` for contents of keys that were dealt to several blocks: strings without an earlier match
     in their block, so at most one of each in a block, against those of the other blocks. Strings whose hash no other one
-    has match none; the others come together by hash and are compared by ``matches``."""
+    has match none; the others come together by hash and are compared by ``matches``. Hashes travel packed, a row for
+    each range of hashes that a batch of contents has."""
+    hot = saved(hot.withColumn("cid", F.monotonically_increasing_id()), "hot")
+    strings = hot.agg(F.sum(F.length("bytes") - (LENGTH - 1))).first()[0]
+    ranges = max(int(hot.sparkSession.conf.get("spark.sql.shuffle.partitions")), strings // RANGE_STRINGS)
 
-    def strings(batches):
+    def pack(batches):
         for batch in batches:
-            for h, last, earlier, data in zip(*(batch.column(k).to_pylist() for k in range(4))):
-                free = np.ones(len(data) - LENGTH + 1, bool)
-                for a, b in zip(earlier[::2], earlier[1::2]):
-                    free[a:b] = False
-                k = np.flatnonzero(free)
-                w = sliding(np.frombuffer(data, np.uint8), LENGTH)[k]
-                many = pa.array(np.zeros(len(k), np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array([h], pa.binary()).take(many), pa.array([last]).take(many), pa.array(k.astype(np.int32)), pa.array(w.view(np.int64))], names=["h", "last", "k", "w"])
-
-    each = saved(hot.select("h", "last", "earlier", "bytes").mapInArrow(strings, "h binary, last boolean, k int, w long"), "strings")
-    twice = saved(each.groupBy("w").agg(F.count("*").alias("c")).where("c > 1"), "twice")
-    picked = spread_join(each, twice, "w", "c", each.count()).groupBy("h", "last").agg(F.collect_list(F.struct("k", "w")).alias("picks"))
+            raw, offs = text_buffers(batch.column(2), pa.large_binary())
+            data, offs = raw[offs[0] : offs[-1]], offs - offs[0]
+            if not len(data):
+                continue
+            w = sliding(data, LENGTH)
+            free = np.zeros(len(w) + LENGTH, np.int64)
+            np.add.at(free, offs[:-1], 1)
+            np.add.at(free, offs[1:] - LENGTH + 1, -1)
+            lists = batch.column(1)
+            pairs = lists.flatten().to_numpy(zero_copy_only=False).reshape(-1, 2) + np.repeat(offs[:-1], np.diff(lists.offsets.to_numpy()) // 2)[:, None]
+            np.add.at(free, pairs[:, 0], -1)
+            np.add.at(free, pairs[:, 1], 1)
+            k = np.flatnonzero(np.cumsum(free)[: len(w)] > 0)
+            owner = np.searchsorted(offs, k, side="right") - 1
+            part = (w[k] % np.uint64(ranges)).astype(np.int64)
+            order = np.argsort(part, kind="stable")
+            cut = np.flatnonzero(np.diff(part[order], prepend=-1))
+            cols = [w[k][order], batch.column(0).to_numpy()[owner[order]], (k - offs[owner]).astype(np.int32)[order]]
+            pieces = [[x.tobytes() for x in np.split(c, cut[1:])] if len(cut) else [] for c in cols]
+            yield pa.RecordBatch.from_arrays([pa.array(part[order][cut].astype(np.int32)), *(pa.array(p, pa.binary()) for p in pieces)], names=["range", "w", "cid", "k"])
+
+    def pick(batches):
+        rows = (row for batch in batches for row in zip(*(batch.column(c).to_pylist() for c in range(4))))
+        for _, own in groupby(rows, lambda row: row[0]):
+            w, cid, k = (np.frombuffer(b"".join(parts), kind) for parts, kind in zip(list(zip(*own))[1:], (np.uint64, np.int64, np.int32)))
+            _, number, many = np.unique(w, return_inverse=True, return_counts=True)
+            twice = np.flatnonzero(many[number] > 1)
+            twice = twice[np.lexsort((k[twice], cid[twice]))]
+            cut = np.flatnonzero(np.diff(cid[twice], prepend=-1))
+            picks = pa.StructArray.from_arrays([pa.array(k[twice]), pa.array(w[twice].view(np.int64))], names=["k", "w"])
+            yield pa.RecordBatch.from_arrays([pa.array(cid[twice][cut]), pa.ListArray.from_arrays(pa.array(np.append(cut, len(twice)).astype(np.int32)), picks)], names=["cid", "picks"])
+
+    packed = hot.select("cid", "earlier", "bytes").mapInArrow(pack, "range int, w binary, cid binary, k binary").repartition("range").sortWithinPartitions("range")
+    picked = packed.mapInArrow(pick, "cid long, picks array<struct<k:int,w:long>>").groupBy("cid").agg(F.flatten(F.collect_list("picks")).alias("picks"))
 
     def bodies(batches):
         for batch in batches:
@@ -346,7 +395,7 @@ def _meet(hot: DataFrame) -> DataFrame:
             cols[1] = [dict(zip(("known", "doc_id", "row", "start", "last", "k"), at)) for at in cols[1]]
             yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, kinds)], names=names)
 
-    single = hot.select("h", "last", "place", "bytes").join(picked, ["h", "last"])
+    single = hot.select("cid", "h", "last", "place", "bytes").join(picked, "cid").select("h", "last", "place", "bytes", "picks")
     at = "struct<known:boolean,doc_id:long,row:binary,start:int,last:boolean,k:int>"
     ordered = single.mapInArrow(cut, f"w long, at {at}, h binary, last boolean, k int, body binary").repartition("w").sortWithinPartitions("w", "at")
 
@@ -358,9 +407,9 @@ def _meet(hot: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols or [[]] * 5, kinds)], names=["h", "last", "k", "e", "a"])
 
     done = ordered.mapInArrow(compare, "h binary, last boolean, k int, e boolean, a boolean").where("a")
-    ranges = lambda c: F.flatten(F.transform(F.array_sort(c), lambda k: F.array(k, k + 1)))
+    single = lambda c: F.flatten(F.transform(F.array_sort(c), lambda k: F.array(k, k + 1)))
     lists = done.groupBy("h", "last").agg(F.collect_list(F.when(F.col("e"), F.col("k"))).alias("e"), F.collect_list("k").alias("a"))
-    return lists.select("h", "last", ranges("e").alias("earlier"), ranges("a").alias("any"))
+    return lists.select("h", "last", single("e").alias("earlier"), single("a").alias("any"))
 
 
 def compared_runs(rows: Iterable[tuple]) -> Iterator[list[tuple]]:
@@ -372,15 +421,16 @@ def compared_runs(rows: Iterable[tuple]) -> Iterator[list[tuple]]:
     while part := list(islice(rows, most)):
         own = [next(same) for _, same in groupby(part, lambda row: row[1])]
         group = carried + [(w, name, body, False) for w, name, body in own]
-        earlier, either = matches([row[2] for row in group])
+        # each is one string
+        _, earlier, either = matches([row[2] for row in group])
         goes_on = group[-1][0]
         out, after = [], []
         for (w, name, body, was), e, a in zip(group, earlier, either):
-            a = bool(a[0]) or was
-            if w == goes_on and not e[0]:
+            a = bool(a) or was
+            if w == goes_on and not e:
                 after.append((w, name, body, a))
             else:
-                out.append((name, bool(e[0]), a))
+                out.append((name, bool(e), a))
         carried = after
         yield out
     yield [(name, False, a) for _, name, _, a in carried]
