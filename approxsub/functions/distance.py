@@ -98,15 +98,54 @@ def dsub_capped(q: str, s: str, cap: int) -> tuple[int | None, int, list[tuple[i
     return (best if best <= cap else None), cells, intervals
 
 
+#: Beyond this distance or query length a row goes through the plain table by itself.
+MOST_CAP = 200
+
+
+def distances(queries: list[str], texts: list[str], cap: int) -> np.ndarray:
+    """Distances of row-wise pairs through the block kernel, ``cap + 1`` beyond the cap."""
+    from ..operators.trie import build
+    from .kernel import Strings, walk
+
+    listed = sorted({check_query(q) for q in queries})
+    place = {q: k for k, q in enumerate(listed)}
+    key = np.array([place[q] for q in queries], np.int64)
+    chains, block = build(listed, shared=False), Strings.of(texts)
+    out = np.full(len(queries), cap + 1, np.int64)
+    tally = walk(chains, block, cap, len(listed), pairs=True, start=(chains.lo[0] + key, np.arange(len(texts))))
+    for found in tally.pairs:
+        out[found[:, 1]] = found[:, 2]
+    for k in np.flatnonzero(block.n == 0):
+        out[k] = min(len(queries[k]), cap + 1)
+    return out
+
+
+def batch_distances(q: pd.Series, s: pd.Series, cap: pd.Series | None = None) -> list[int | None]:
+    """A distance for each row, null for nulls and, with a cap, beyond it. Rows of one cap share a run of the kernel."""
+    out: list[int | None] = [None] * len(q)
+    groups: dict[int, list[int]] = {}
+    for k, (a, b) in enumerate(zip(q, s)):
+        if a is not None and b is not None and (cap is None or cap.iloc[k] is not None):
+            # a distance is never above the query's length
+            groups.setdefault(len(check_query(a)) if cap is None else check_cap(int(cap.iloc[k])), []).append(k)
+    for c, rows in groups.items():
+        if c <= MOST_CAP:
+            made = distances([q.iloc[k] for k in rows], [s.iloc[k] for k in rows], c)
+        else:
+            made = np.array([dsub(q.iloc[k], s.iloc[k]) for k in rows])
+        for k, d in zip(rows, made.tolist()):
+            out[k] = d if d <= c else None
+    return out
+
+
 @pandas_udf(IntegerType())
 def dsub_udf(q: pd.Series, s: pd.Series) -> pd.Series:
-    return pd.Series([None if a is None or b is None else dsub(a, b) for a, b in zip(q, s)], dtype="Int32")
+    return pd.Series(batch_distances(q, s), dtype="Int32")
 
 
 @pandas_udf(IntegerType())
 def dsub_capped_udf(q: pd.Series, s: pd.Series, cap: pd.Series) -> pd.Series:
-    made = [None if a is None or b is None else dsub_capped(a, b, int(c))[0] for a, b, c in zip(q, s, cap)]
-    return pd.Series(made, dtype="Int32")
+    return pd.Series(batch_distances(q, s, cap), dtype="Int32")
 
 
 def pieces(q: str, cap: int) -> list[str]:
@@ -115,7 +154,7 @@ def pieces(q: str, cap: int) -> list[str]:
     n = cap + 1
     if len(q) < n:
         return []
-    cut = [round(k * len(q) / n) for k in range(n + 1)]
+    cut = [k * len(q) // n for k in range(n + 1)]
     return [q[a:b] for a, b in zip(cut, cut[1:])]
 
 

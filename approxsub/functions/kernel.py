@@ -57,13 +57,15 @@ class Block:
 @dataclass
 class Tally:
     """What a run has counted: hits[key, distance], cells by the interval definition, sentinels, matrix entries touched,
-    pairs visited, and the pairs themselves if asked for."""
+    pairs visited, pairs that a filter left and dropped, and the matching pairs themselves if asked for."""
 
     hits: np.ndarray
     cells: int = 0
     sentinels: int = 0
     physical: int = 0
     visited: int = 0
+    verified: int = 0
+    pruned: int = 0
     pairs: list[np.ndarray] = field(default_factory=list)
 
 
@@ -107,7 +109,6 @@ def step(block: Block, strings: Strings, of: np.ndarray, js: np.ndarray, width:
     """Rows of depth + 1 for the pairs ``of`` the block, each with its own next character and interval."""
     inf, i = cap + 1, block.depth + 1
     w = int(width.max())
-    k = np.arange(w)
     text = _windows(strings.flat, w, strings.at[block.sid[of]] + js - 1)
     shift = js - block.js[of]
     full = block.rows.shape[1]
@@ -121,18 +122,25 @@ def step(block: Block, strings: Strings, of: np.ndarray, js: np.ndarray, width:
         padded = np.full((len(block.rows), full + w + 2), inf, np.uint8)
         padded[:, 1 : full + 1] = block.rows
         prev = _windows(padded.ravel(), w + 1, of * (full + w + 2) + shift)
-    diagonal, up = prev[:, :-1], prev[:, 1:]
-    cell = np.where(text == char[:, None], diagonal, np.minimum(diagonal, up) + np.uint8(1))
+    # a cell is the least of its three neighbours' values, each with the cost of its edit; all passes are over bytes
+    cell = (text != char[:, None]).view(np.uint8)
+    cell += prev[:, :-1]
+    up = prev[:, 1:]
+    up += np.uint8(1)
+    np.minimum(cell, up, out=cell)
     begins = js == 1
     if begins.any():
         cell[begins, 0] = np.minimum(cell[begins, 0], min(i, inf) + 1)
     d = 1
     while d <= cap and d < w:
-        np.minimum(cell[:, d:], cell[:, :-d] + np.uint8(d), out=cell[:, d:])
+        left = cell[:, :-d] + np.uint8(d)
+        np.minimum(cell[:, d:], left, out=cell[:, d:])
         d *= 2
-    np.minimum(cell, np.uint8(inf), out=cell)
     if int(width.min()) < w:
-        cell[k >= width[:, None]] = inf
+        beyond = (np.arange(w, dtype=np.uint16) >= width.astype(np.uint16)[:, None] if w < 65536 else np.arange(w) >= width[:, None]).view(np.uint8)
+        np.negative(beyond, out=beyond)
+        cell |= beyond
+    np.minimum(cell, np.uint8(inf), out=cell)
     return cell
 
 

@@ -12,13 +12,14 @@ from pyspark.sql.functions import pandas_udf, udtf
 from pyspark.sql.types import ArrayType, BooleanType, DoubleType, LongType
 
 from ..models.wildcard import base_forms, minimal_forms
-from .distance import dsub_capped, dsub_capped_udf, dsub_udf
+from .distance import batch_distances, dsub_capped_udf, dsub_udf
 
 
 @pandas_udf(BooleanType())
 def _contains(s: pd.Series, q: pd.Series, delta: pd.Series) -> pd.Series:
-    made = [None if a is None or b is None else dsub_capped(b, a, int(d))[0] is not None for a, b, d in zip(s, q, delta)]
-    return pd.Series(made, dtype="boolean")
+    made = batch_distances(q, s, delta)
+    known = s.notna() & q.notna() & delta.notna()
+    return pd.Series([d is not None if k else None for d, k in zip(made, known)], dtype="boolean")
 
 
 class BaseForms:

@@ -1,8 +1,9 @@
 """Counting: for each key, how many strings hold a substring within each distance up to a cap.
 
 All methods are exact and return ``key, delta, c`` with zero counts present. Keys are the distinct queries (``base``) or all
-their distinct prefixes (``prefix``). The string side streams through executors; what is shuffled is one sum for each
-task, key and distance. The key side is small by contract: it is collected behind a check of its size and broadcast.
+their distinct prefixes (``prefix``). The string side streams through executors and is never shuffled; each task keeps its
+sums and sends them as one array for each 1,024 keys, which are added up by key range. The key side is small by contract:
+it is collected behind a check of its size and broadcast.
 
 Strings: column ``s`` (null rows are dropped, equal rows count each) and optionally ``weight``, which may be negative for
 deleted strings. Queries: column ``q`` (nulls dropped, repeats counted once, the empty string is refused).
@@ -17,15 +18,18 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.distance import check_cap, dsub_by_definition, pieces
-from ..functions.kernel import Strings, scan, walk
+from ..functions.distance import check_cap, dsub_by_definition
+from ..functions.filters import Filter
+from ..functions.kernel import Strings, Tally, scan, walk
 from .trie import Trie, build
 
 METHODS = ("nested", "gram", "piece", "trie", "sorted", "prune_only", "share_only")
 MAX_KEYS = 5_000_000
 MAX_KEY_CHARS = 100_000_000
-STATS = ("cells", "sentinels", "physical", "visited")
+STATS = ("cells", "sentinels", "physical", "visited", "verified", "pruned")
 BATCH = 4096
+#: Keys whose sums travel together, and scan tasks for each core at most.
+SPAN, TASKS_A_CORE = 1024, 4
 
 
 @dataclass
@@ -75,34 +79,95 @@ def long_string_windows(strings: DataFrame, width: int, longest_query: int, cap:
     return strings.withColumn("sid", F.monotonically_increasing_id()).select("sid", "weight", F.explode(F.transform(starts, lambda a: F.substring("s", a, F.lit(width)))).alias("s"))
 
 
-def _hits(rows: DataFrame, keys: Keys, cap: int, method: str, tries: list[Trie]) -> DataFrame:
-    """Partial sums of every task: ``k, d, hits``; rows with k = -1 hold the stats, numbered by d."""
+@dataclass
+class Plan:
+    """What a task needs to count a block of strings: tries, the sorted list, or a filter with chains of the keys."""
+
+    method: str
+    cap: int
+    keys: Keys
+    tries: list[Trie]
+    filter: Filter | None = None
+
+    @staticmethod
+    def of(keys: Keys, cap: int, method: str, shards: int = 1, gram: int = 2) -> Plan:
+        if method not in ("gram", "piece"):
+            return Plan(method, cap, keys, [] if method == "sorted" else make_tries(keys, method, shards))
+        chosen = Filter.of(keys.keys, cap, method, gram)
+        free = build([keys.keys[k] for k in chosen.free], shared=False)
+        free.key = np.where(free.key >= 0, chosen.free[free.key], -1) if len(chosen.free) else free.key
+        return Plan(method, cap, keys, [build(keys.keys, shared=False), free], chosen)
+
+    def run(self, block: Strings, number: dict[str, int] | None, pairs: bool = False) -> list[Tally]:
+        n = len(self.keys.keys)
+        if self.method == "sorted":
+            return [scan(self.keys.queries, block, self.cap, every_prefix=number, keys=n)]
+        if self.filter is None:
+            return [walk(t, block, self.cap, n, prune=self.method in ("trie", "prune_only"), pairs=pairs) for t in self.tries]
+        chains, free = self.tries
+        key, sid = self.filter.pairs(block)
+        # chains stand in the order of the keys, which are sorted
+        made = [walk(chains, block, self.cap, n, pairs=pairs, start=(chains.lo[0] + key, sid))]
+        if len(self.filter.free):
+            made.append(walk(free, block, self.cap, n, prune=False, pairs=pairs))
+        short = [k for k in range(n) if len(self.keys.keys[k]) <= self.cap and k not in set(self.filter.free.tolist())]
+        blank = np.flatnonzero(block.n == 0)
+        for k in short if len(blank) else []:
+            made[0].hits[k, len(self.keys.keys[k])] += int(block.weight[blank].sum())
+            if pairs:
+                made[0].pairs.append(np.stack([np.full(len(blank), k), blank, np.full(len(blank), len(self.keys.keys[k]))], 1))
+        made[0].verified, made[0].pruned = len(key), (n - len(self.filter.free)) * len(block.n) - len(key)
+        return made
+
+
+def _sums(rows: DataFrame, plan: Plan) -> DataFrame:
+    """``span, sums``: every task's hits for each run of ``SPAN`` keys as 64-bit integers; span -1 holds the stats. Input
+    splits are merged into tasks until each core has ``TASKS_A_CORE``, so that no more arrays than that are sent."""
     spark = rows.sparkSession
-    shipped = spark.sparkContext.broadcast((tries, keys if method == "sorted" else None, len(keys.keys)))
-    numbers = {"sorted": keys.mode == "prefix"}
+    shipped = spark.sparkContext.broadcast(plan)
 
     def run(batches):
-        tries, listed, n = shipped.value
-        total = np.zeros((n, cap + 1), np.int64)
+        plan = shipped.value
+        number = {p: k for k, p in enumerate(plan.keys.keys)} if plan.method == "sorted" and plan.keys.mode == "prefix" else None
+        total = np.zeros((len(plan.keys.keys), plan.cap + 1), np.int64)
         stats = np.zeros(len(STATS), np.int64)
-        number = {p: k for k, p in enumerate(listed.keys)} if listed and numbers["sorted"] else None
         for batch in batches:
             for lo in range(0, batch.num_rows, BATCH):
                 part = batch.slice(lo, BATCH)
                 block = Strings.of(part.column(0).to_pylist(), part.column(1).to_pylist())
-                if method == "sorted":
-                    made = [scan(listed.queries, block, cap, every_prefix=number, keys=n)]
-                else:
-                    made = [walk(t, block, cap, n, prune=method in ("trie", "prune_only")) for t in tries]
-                for tally in made:
+                for tally in plan.run(block, number):
                     total += tally.hits
-                    stats += [tally.cells, tally.sentinels, tally.physical, tally.visited]
-        k, d = np.nonzero(total)
-        k_all = np.concatenate([k, np.full(len(STATS), -1)]).astype(np.int64)
-        d_all = np.concatenate([d, np.arange(len(STATS))]).astype(np.int32)
-        yield pa.RecordBatch.from_arrays([pa.array(k_all), pa.array(d_all), pa.array(np.concatenate([total[k, d], stats]))], names=["k", "d", "hits"])
+                    stats += [getattr(tally, name) for name in STATS]
+        spans, sums = [-1], [stats.tobytes()]
+        for k in range(0, len(total), SPAN):
+            if total[k : k + SPAN].any():
+                spans.append(k // SPAN)
+                sums.append(total[k : k + SPAN].tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array(spans, pa.int32()), pa.array(sums, pa.binary())], names=["span", "sums"])
+
+    merged = rows.select("s", "weight").coalesce(TASKS_A_CORE * spark.sparkContext.defaultParallelism)
+    return merged.mapInArrow(run, "span int, sums binary")
+
+
+def _added(partial: DataFrame, keys: Keys, cap: int) -> DataFrame:
+    """Adds the arrays of each run of keys, then adds up distances: ``key, delta, c`` with zeros."""
+    spark = partial.sparkSession
+    shipped = spark.sparkContext.broadcast(keys.keys)
+    every = spark.range(-(-len(keys.keys) // SPAN)).select(F.col("id").cast("int").alias("span"), F.lit(None).cast("binary").alias("sums"))
+
+    def run(batches):
+        listed = shipped.value
+        held: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for span, sums in zip(batch.column(0).to_pylist(), batch.column(1)):
+                own = held.setdefault(span, np.zeros((len(listed[span * SPAN : (span + 1) * SPAN]), cap + 1), np.int64))
+                if sums.is_valid:
+                    own += np.frombuffer(sums.as_buffer(), np.int64).reshape(own.shape)
+        for span, own in held.items():
+            names = pa.array(listed[span * SPAN : (span + 1) * SPAN], pa.string()).take(pa.array(np.repeat(np.arange(len(own)), cap + 1)))
+            yield pa.RecordBatch.from_arrays([names, pa.array(np.tile(np.arange(cap + 1, dtype=np.int32), len(own))), pa.array(np.cumsum(own, 1).ravel())], names=["key", "delta", "c"])
 
-    return rows.select("s", "weight").mapInArrow(run, "k long, d int, hits long")
+    return partial.where("span >= 0").unionByName(every).repartition("span").mapInArrow(run, "key string, delta int, c long")
 
 
 def _finish(spark, partial: DataFrame, keys: Keys, cap: int) -> DataFrame:
@@ -138,29 +203,25 @@ def count(
         raise ValueError(f"method must be one of {METHODS}, not {method!r}")
     keys = collect_keys(queries, mode, q)
     rows = prepared(strings, s, weight, distinct=distinct, fold=fold)
-    spark = strings.sparkSession
-    if method in ("gram", "piece"):
-        pairs = verified(candidates(rows, keys, cap, method, gram), keys, cap)
-        partial = pairs.groupBy("k", "d").agg(F.sum("weight").alias("hits"))
-        free = free_keys(keys, cap, method, gram)
-        if free:
-            chains = build([keys.keys[k] for k in free], shared=False)
-            chains.key = np.where(chains.key >= 0, np.array(free)[chains.key], -1)
-            partial = partial.unionByName(_hits(rows, keys, cap, "nested", [chains]))
-    else:
-        tries = [] if method == "sorted" else make_tries(keys, method, shards)
-        partial = _hits(rows, keys, cap, method, tries)
-    return _finish(spark, partial, keys, cap)
+    return _added(_sums(rows, Plan.of(keys, cap, method, shards, gram)), keys, cap)
 
 
 def stats(strings: DataFrame, queries: DataFrame, method: str, *, cap: int = 3, mode: str = "base", s: str = "s", q: str = "q") -> DataFrame:
-    """One row of ``cells`` (by the interval definition), ``sentinels``, ``physical`` (matrix entries touched) and
-    ``visited`` ((node, string) pairs), as data, so that retried tasks count once."""
-    keys = collect_keys(queries, mode, q)
-    tries = [] if method == "sorted" else make_tries(keys, method)
-    partial = _hits(prepared(strings, s), keys, check_cap(cap), method, tries).where("k = -1")
-    one = lambda k: F.coalesce(F.sum(F.when(F.col("d") == k, F.col("hits"))), F.lit(0))
-    return partial.agg(*(one(k).alias(n) for k, n in enumerate(STATS)))
+    """One row of ``cells`` (by the interval definition), ``sentinels``, ``physical`` (matrix entries touched), ``visited``
+    ((node, string) pairs), ``verified`` and ``pruned`` ((key, string) pairs that a filter left and dropped), as data, so
+    that retried tasks count once."""
+    plan = Plan.of(collect_keys(queries, mode, q), check_cap(cap), method)
+
+    def run(batches):
+        total = np.zeros(len(STATS), np.int64)
+        for batch in batches:
+            for one in batch.column(0).to_pylist():
+                total += np.frombuffer(one, np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array([x]) for x in total], names=list(STATS))
+
+    partial = _sums(prepared(strings, s), plan).where("span = -1").select("sums")
+    each = partial.mapInArrow(run, ", ".join(f"{n} long" for n in STATS))
+    return each.agg(*(F.coalesce(F.sum(n), F.lit(0)).alias(n) for n in STATS))
 
 
 def closed_forms(strings: DataFrame, queries: DataFrame, s: str = "s", q: str = "q") -> DataFrame:
@@ -174,94 +235,31 @@ def closed_forms(strings: DataFrame, queries: DataFrame, s: str = "s", q: str =
     return joined.select((F.col("base") * F.col("chars")).alias("nested_base"), (F.col("prefix") * F.col("chars")).alias("nested_prefix"), (F.col("n") * F.col("chars")).alias("share_only"))
 
 
-def grams_of(s: Column, n: Column | int) -> Column:
-    """All substrings of ``n`` characters, in order."""
-    if isinstance(n, int):
-        return F.regexp_extract_all(s, F.lit(f"(?s)(?=(.{{{n}}}))."), F.lit(1))
-    letters = F.split(s, "")
-    return F.when(F.length(s) >= n, F.transform(F.sequence(F.lit(1), F.length(s) - n + 1), lambda k: F.array_join(F.slice(letters, k, n), ""))).otherwise(F.array().cast("array<string>"))
-
-
-def _key_table(spark, rows: list[tuple], schema: str) -> DataFrame:
-    return spark.createDataFrame(rows, schema)
-
-
-def candidates(rows: DataFrame, keys: Keys, cap: int, method: str, gram: int = 2) -> DataFrame:
-    """``s, weight, k``: pairs that a filter leaves. ``gram``: at least ``len - n + 1 - n * cap`` places of the key have
-    their n-gram in the string. ``piece``: one of ``cap + 1`` pieces of the key lies in the string. Keys that a filter
-    can't judge (``free_keys``: too short) are left out here; ``count`` runs them against all strings.
-    """
-    spark = rows.sparkSession
-    named = rows.withColumn("sid", F.monotonically_increasing_id())
-    if method == "gram":
-        bound = {k: len(x) - gram + 1 - gram * cap for k, x in enumerate(keys.keys)}
-        listed = [(k, p, x[p : p + gram], bound[k]) for k, x in enumerate(keys.keys) if bound[k] > 0 for p in range(len(x) - gram + 1)]
-        table = _key_table(spark, listed, "k long, p int, g string, need int")
-        each = named.select("sid", "s", "weight", F.explode(F.array_distinct(grams_of(F.col("s"), gram))).alias("g"))
-        met = each.join(table, "g").groupBy("sid", "k").agg(F.count("*").alias("have"), F.first("need").alias("need"), F.first("s").alias("s"), F.first("weight").alias("weight"))
-        found = met.where("have >= need").select("s", "weight", "k")
-    else:
-        listed = sorted({(k, p, len(p)) for k, x in enumerate(keys.keys) for p in pieces(x, cap)})
-        table = _key_table(spark, listed, "k long, g string, n int")
-        lengths = sorted({r[2] for r in listed})
-        parts = F.array_distinct(F.flatten(F.array(*(grams_of(F.col("s"), n) for n in lengths)))) if lengths else F.array().cast("array<string>")
-        each = named.select("sid", "s", "weight", F.explode(parts).alias("g"))
-        found = each.join(table.select("k", "g"), "g").dropDuplicates(["sid", "k"]).select("s", "weight", "k")
-    return found
-
-
-def free_keys(keys: Keys, cap: int, method: str, gram: int = 2) -> list[int]:
-    if method == "gram":
-        return [k for k, x in enumerate(keys.keys) if len(x) - gram + 1 - gram * cap <= 0]
-    return [k for k, x in enumerate(keys.keys) if not pieces(x, cap)]
-
-
-def verified(pairs: DataFrame, keys: Keys, cap: int) -> DataFrame:
-    """``s, weight, k, d``: candidate pairs whose distance is within the cap."""
-    shipped = pairs.sparkSession.sparkContext.broadcast((keys.keys, build(keys.keys, shared=False)))
-
-    def run(batches):
-        listed, chains = shipped.value
-        first = chains.lo[0]
-        # chains stand in the sorted order of their keys
-        order = np.argsort(np.array(listed, dtype=object), kind="stable") if listed else np.empty(0, np.int64)
-        node_of = np.empty(len(listed), np.int64)
-        node_of[order] = first + np.arange(len(listed))
-        for batch in batches:
-            for lo in range(0, batch.num_rows, BATCH):
-                part = batch.slice(lo, BATCH)
-                texts, weights = part.column(0).to_pylist(), part.column(1).to_pylist()
-                k = part.column(2).to_numpy()
-                sid = np.arange(len(texts))
-                block = Strings.of(texts, weights)
-                tally = walk(chains, block, cap, len(listed), pairs=True, start=(node_of[k], sid))
-                found = np.concatenate(tally.pairs) if tally.pairs else np.empty((0, 3), np.int64)
-                blank = np.flatnonzero((block.n == 0) & (np.array([len(listed[x]) for x in k]) <= cap))
-                extra = np.array([(k[b], b, len(listed[k[b]])) for b in blank], np.int64).reshape(-1, 3)
-                found = np.concatenate([found, extra])
-                yield pa.RecordBatch.from_arrays([pa.array([texts[x] for x in found[:, 1]], pa.string()), pa.array([weights[x] for x in found[:, 1]], pa.int64()), pa.array(found[:, 0]), pa.array(found[:, 2].astype(np.int32))], names=["s", "weight", "k", "d"])
-
-    return pairs.select("s", "weight", "k").mapInArrow(run, "s string, weight long, k long, d int")
-
-
-def approx_pairs(strings: DataFrame, queries: DataFrame, *, cap: int, s: str = "s", q: str = "q", sid: str = "sid") -> DataFrame:
-    """``sid, q, d``: the join itself, every (string, query) pair within the cap, by the trie."""
+def approx_pairs(strings: DataFrame, queries: DataFrame, *, cap: int, method: str = "trie", s: str = "s", q: str = "q", sid: str = "sid") -> DataFrame:
+    """``sid, q, d``: the join itself, every (string, query) pair within the cap. ``method`` is any but ``sorted``."""
     keys = collect_keys(queries, "base", q)
-    shipped = strings.sparkSession.sparkContext.broadcast((build(keys.keys), keys.keys))
+    shipped = strings.sparkSession.sparkContext.broadcast(Plan.of(keys, check_cap(cap), method))
     kind = strings.schema[sid].dataType.simpleString()
 
     def run(batches):
-        trie, listed = shipped.value
+        plan = shipped.value
+        listed = plan.keys.keys
         for batch in batches:
             for lo in range(0, batch.num_rows, BATCH):
                 part = batch.slice(lo, BATCH)
-                tally = walk(trie, Strings.of(part.column(1).to_pylist()), cap, len(listed), pairs=True)
-                found = np.concatenate(tally.pairs) if tally.pairs else np.empty((0, 3), np.int64)
+                made = [p for tally in plan.run(Strings.of(part.column(1).to_pylist()), None, pairs=True) for p in tally.pairs]
+                found = np.concatenate(made) if made else np.empty((0, 3), np.int64)
                 yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(found[:, 1])), pa.array([listed[k] for k in found[:, 0]], pa.string()), pa.array(found[:, 2].astype(np.int32))], names=[sid, "q", "d"])
 
     return strings.select(F.col(sid), F.col(s)).where(F.col(s).isNotNull()).mapInArrow(run, f"{sid} {kind}, q string, d int")
 
 
+def approx_match_counts(strings: DataFrame, queries: list[str], cap: int, *, method: str = "trie", s: str = "s") -> DataFrame:
+    """``key, delta, c`` for a list of queries, in the form that the SQL surface documents: a table, an array, a cap."""
+    asked = strings.sparkSession.createDataFrame([(x,) for x in queries], "q string")
+    return count(strings, asked, method, cap=cap, s=s)
+
+
 def count_by_definition(strings: DataFrame, queries: DataFrame, *, cap: int, s: str = "s", q: str = "q") -> DataFrame:
     """The definition in built-in expressions: every pair's substrings compared. For checks on small tables."""
     keys = queries.select(F.col(q).alias("q")).dropna().distinct()
