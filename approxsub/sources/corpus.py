@@ -22,6 +22,11 @@ def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None
     return table.select(*columns) if columns else table
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share; one is chosen only where the session names none, as in tests."""
+    return (spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints/approxsub").rstrip("/")
+
+
 def from_path(spark: SparkSession, path: str, kind: str, column: str = "s", schema: str | None = None) -> DataFrame:
     """A one-column string set from text (a string a line), csv, json, orc or parquet files."""
     if kind == "text":

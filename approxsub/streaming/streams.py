@@ -6,6 +6,7 @@ Each operator takes a batch or a stream and gives the same rows on either.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,8 +27,32 @@ def event_text(events: DataFrame) -> DataFrame:
     return events.withColumn("s", F.concat_ws(" ", "event_type", "props"))
 
 
-def source(spark: SparkSession, folder: str, files_per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", files_per_trigger).parquet(folder)
+def source(spark: SparkSession, folder: str, files_per_trigger: int = 1, pattern: str | None = None) -> DataFrame:
+    """The events of a folder's files (those that ``pattern`` names), a number of files for each micro-batch."""
+    reader = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", files_per_trigger)
+    return (reader.option("pathGlobFilter", pattern) if pattern else reader).parquet(folder)
+
+
+def result(stream: DataFrame, folder: str, mode: str) -> DataFrame:
+    """Runs a stream over all that its source holds and reads the result. Each batch is written under its number:
+    ``append`` reads all batches, ``complete`` the last one, which holds everything."""
+    path = f"{folder}/stream-{uuid.uuid4().hex}"
+
+    def each(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/batch={number}")
+
+    started = stream.writeStream.foreachBatch(each).outputMode(mode).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start()
+    started.awaitTermination()
+    if not started.lastProgress:
+        return stream.sparkSession.createDataFrame([], stream.schema)
+    rows = stream.sparkSession.read.option("basePath", f"{path}/rows").schema(f"{_ddl(stream)}, batch long").parquet(f"{path}/rows")
+    if mode == "complete":
+        rows = rows.where(F.col("batch") == rows.agg(F.max("batch")).first()[0])
+    return rows.drop("batch")
+
+
+def _ddl(df: DataFrame) -> str:
+    return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
 
 
 def matches(events: DataFrame, keys: list[str], cap: int) -> DataFrame:

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import distance, metrics
 from ..models import wildcard
+from ..models.estimators import Constant
 from ..operators import counting, training, trie
 from ..sources import corpus
 from . import sqltext
@@ -89,14 +92,25 @@ def c_cells_counted(spark, d):
     return one("nested", "base", "nested_base").join(one("nested", "prefix", "nested_prefix")).join(one("share_only", "prefix", "share_only"))
 
 
-@query("c_cells_pruned")
+@query("c_cells_pruned", sqltext.pruned_cells(sqltext.STRINGS["biblio"], sqltext.queries("biblio", BIBLIO), CAP))
 def c_cells_pruned(spark, d):
+    """Cells and visited pairs of the counters that prune."""
+    s, q = biblio(spark, d)
+    parts = [counting.stats(s, q, m, cap=CAP, mode=mode).select(F.lit(m).alias("method"), F.lit(mode).alias("mode"), "cells", "visited") for m in ("trie", "sorted", "prune_only") for mode in ("base", "prefix")]
+    return reduce(DataFrame.union, parts)
+
+
+@query("a_candidates", sqltext.filtered(sqltext.STRINGS["film"], sqltext.queries("film", FILM), CAP))
+def a_candidates(spark, d):
+    """Pairs that the gram and the piece filter leave for the distance table, and those that they drop."""
     s, q = film(spark, d)
-    parts = [counting.stats(s, q, m, cap=CAP, mode=mode).select(F.lit(m).alias("method"), F.lit(mode).alias("mode"), "cells", "sentinels", "visited") for m in ("trie", "sorted", "prune_only") for mode in ("base", "prefix")]
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.union(p)
-    return out
+    return reduce(DataFrame.union, [counting.stats(s, q, m, cap=CAP).select(F.lit(m).alias("method"), "verified", "pruned") for m in ("gram", "piece")])
+
+
+@query("sql_match_counts", sqltext.by_recurrence(sqltext.STRINGS["biblio"], "SELECT unnest(['there', 'tion', 'ande']) AS q", 2))
+def sql_match_counts(spark, d):
+    """Counts for a list of queries given as an array."""
+    return counting.approx_match_counts(corpus.strings(spark, d, "biblio"), ["there", "tion", "ande"], 2)
 
 
 # distances
@@ -234,7 +248,9 @@ query("e_exact", FILM_BASE)(_counts)
 
 @query("e_constant", f"WITH {COUNTS} SELECT delta, round(avg(ln(greatest(c, 1))), 6) AS mean_log FROM counts GROUP BY delta")
 def e_constant(spark, d):
-    return _counts(spark, d).groupBy("delta").agg(F.round(F.avg(F.log(F.greatest("c", F.lit(1)))), 6).alias("mean_log"))
+    """The fitted baseline's parameters."""
+    rows = [(r["key"], r["delta"], r["c"]) for r in _counts(spark, d).collect()]
+    return spark.createDataFrame([(k, round(float(v), 6)) for k, v in enumerate(Constant(CAP).fit(rows).params["mean"])], "delta int, mean_log double")
 
 
 SAMPLED = sqltext.by_definition(f"SELECT s FROM ({sqltext.STRINGS['film']}) WHERE {sqltext.number('s', 1)} < 32768", sqltext.queries("film", FILM), 1)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -35,7 +35,7 @@ def t(spark: SparkSession, d: str, name: str) -> DataFrame:
 
 
 SENTENCE = "SELECT doc_id, lang, source, trim(unnest(regexp_split_to_array(text, '[.\\n]+'))) AS s FROM documents"
-SENTENCES = f"SELECT * FROM ({SENTENCE}) WHERE length(s) BETWEEN 1 AND 300"
+SENTENCES = f"SELECT * FROM ({SENTENCE}) WHERE length(s) >= 1"
 
 
 def sent(spark: SparkSession, d: str) -> DataFrame:
@@ -72,15 +72,7 @@ query("op_join_approx", f"SELECT q, count(*) AS n, CAST(min(d) AS INTEGER) AS le
 def _filter_join(method):
     def run(sp, d):
         s, q = methods.biblio(sp, d)
-        keys = counting.collect_keys(q, "base")
-        pairs = counting.verified(counting.candidates(counting.prepared(s), keys, methods.CAP, method), keys, methods.CAP)
-        named = sp.createDataFrame(list(enumerate(keys.keys)), "k long, q string")
-        free = [keys.keys[k] for k in counting.free_keys(keys, methods.CAP, method)]
-        out = pairs.join(F.broadcast(named), "k").select("s", "q", "d")
-        if free:
-            rest = counting.approx_pairs(s.withColumn("sid", F.col("s")), sp.createDataFrame([(x,) for x in free], "q string"), cap=methods.CAP)
-            out = out.unionByName(rest.select(F.col("sid").alias("s"), "q", "d"))
-        return out
+        return counting.approx_pairs(s.withColumn("sid", F.col("s")), q, cap=methods.CAP, method=method).select(F.col("sid").alias("s"), "q", "d")
 
     return run
 
@@ -120,13 +112,16 @@ def op_join_asof(sp, d):
     return t(sp, d, "events").select("event_id", F.max(F.when(F.col("value") > 50, F.struct("ts", "event_id"))).over(w)["event_id"].alias("before_id"))
 
 
-STAR = "SELECT c_mktsegment, count(*) AS n, sum(l_quantity) AS quantity FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey JOIN part ON l_partkey = p_partkey WHERE contains(p_name, substr((SELECT min(p_name) FROM part), 1, 3)) GROUP BY c_mktsegment"
+# within one edit of its first five characters: one of their substrings of 4 to 6 is that near
+STAR = """WITH h AS (SELECT substr(min(p_name), 1, 5) AS q FROM part), near AS (
+        SELECT p_partkey FROM part, h WHERE list_min(list_transform(range(1, length(p_name) + 1), lambda a: least(levenshtein(q, substr(p_name, a, 4)), levenshtein(q, substr(p_name, a, 5)), levenshtein(q, substr(p_name, a, 6))))) <= 1)
+    SELECT c_mktsegment, count(*) AS n, sum(l_quantity) AS quantity FROM customer JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey JOIN near ON l_partkey = p_partkey GROUP BY c_mktsegment"""
 
 
 @query("op_join_star", STAR)
 def op_join_star(sp, d):
-    head = t(sp, d, "part").agg(F.min("p_name")).first()[0][:3]
-    parts = t(sp, d, "part").where(approx_contains(F.col("p_name"), head, 0)).select("p_partkey")
+    head = t(sp, d, "part").agg(F.min("p_name")).first()[0][:5]
+    parts = t(sp, d, "part").where(approx_contains(F.col("p_name"), head, 1)).select("p_partkey")
     c = t(sp, d, "customer").select("c_custkey", "c_mktsegment")
     o, li = t(sp, d, "orders").select("o_orderkey", "o_custkey"), t(sp, d, "lineitem").select("l_orderkey", "l_partkey", "l_quantity")
     j = li.join(parts, F.col("l_partkey") == F.col("p_partkey")).join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey"))
@@ -245,21 +240,32 @@ def sql_prefixes(sp, d):
 @query("src_labels", f"SELECT key AS q, delta, c FROM ({methods.FILM_BASE}) WHERE delta = 1")
 def src_labels(sp, d):
     """Labels written to a shared folder and read through the Python data source."""
-    import uuid
-
-    root = sp.conf.get("spark.checkpoint.dir", None) or tempfile.gettempdir() + "/approxsub"
-    path = f"{root.rstrip('/')}/labels-{uuid.uuid4().hex}"
+    path = f"{corpus.shared_folder(sp)}/labels-{uuid.uuid4().hex}"
     labels.save_labels(training.base(methods._counts(sp, d)), path)
     labels.register(sp)
     return sp.read.format("approx_labels").option("path", path.removeprefix("file://")).option("delta", "1").load()
 
 
 # search and planning
-@query("wk_search", f"SELECT lang, source, count(*) AS n FROM ({SENTENCES}) JOIN labels USING (doc_id) WHERE quality = 1 AND contains(s, 'there') GROUP BY lang, source")
+#: Percent of the benchmark's words and word pairs that are searched for.
+SEARCHED = 1.0
+# distances over code points: bytes beyond ASCII are written as one sign that no phrase holds
+PLAIN_S, PLAIN_Q = "regexp_replace(s, '[^\\x00-\\x7F]', '~', 'g')", "regexp_replace(q, '[^\\x00-\\x7F]', '^', 'g')"
+SEARCH = f"""WITH str AS (SELECT lang, source, {PLAIN_S} AS s FROM ({SENTENCES}) JOIN labels USING (doc_id) WHERE quality = 1),
+    qry AS (SELECT q, length(q) AS m FROM ({sqltext.mention_queries(SEARCHED)}) WHERE length(q) >= 6 AND NOT regexp_matches(q, '[^\\x00-\\x7F]')),
+    hit AS (SELECT lang, source, q, list_min(list_transform(range(1, length(s) + 1), lambda a: least(levenshtein(q, substr(s, a, m - 1)), levenshtein(q, substr(s, a, m)), levenshtein(q, substr(s, a, m + 1))))) AS d
+            FROM str JOIN qry ON contains(s, substr(q, 1, m // 2)) OR contains(s, substr(q, m // 2 + 1)))
+    SELECT q, lang, source, count(*) FILTER (WHERE d = 0) AS exact, count(*) AS near FROM hit WHERE d <= 1 GROUP BY q, lang, source"""
+
+
+@query("wk_search", SEARCH)
 def wk_search(sp, d):
-    """Sentences of good documents that hold a word, with native filters and a join before it."""
+    """Benchmark phrases of 6 or more ASCII characters in the sentences of good documents, exactly and within one edit."""
     good = t(sp, d, "labels").where("quality = 1").select("doc_id")
-    return planner.ApproxQuery(approx=[planner.Approx("s", "there", 0)]).apply(sent(sp, d).join(good, "doc_id")).groupBy("lang", "source").agg(F.count("*").alias("n"))
+    asked = corpus.queries(sp, d, "ency", SEARCHED).where((F.length("q") >= 6) & ~F.col("q").rlike("[^\\x00-\\x7F]"))
+    rows = sent(sp, d).join(good, "doc_id").withColumn("sid", F.struct("lang", "source"))
+    found = counting.approx_pairs(rows, asked, cap=1, method="piece")
+    return found.groupBy("q", F.col("sid.lang").alias("lang"), F.col("sid.source").alias("source")).agg(F.count_if(F.col("d") == 0).alias("exact"), F.count("*").alias("near"))
 
 
 @query("wk_optimizer", f"SELECT s FROM ({BIB}) JOIN ({near(BIB, 'there', 1)}) USING (s) WHERE d <= 1 AND contains(s, 'an') AND length(s) > 20 AND w > 0")
@@ -290,3 +296,29 @@ query("st_retract", f"SELECT key, delta, c FROM ({sqltext.by_recurrence(EV + ' W
     lambda sp, d: streams.running_counts(t(sp, d, "events").withColumn("weight", F.lit(1).cast("long")).unionByName(t(sp, d, "events").where("event_id % 2 <> 0").withColumn("weight", F.lit(-1).cast("long"))), KEYS, 1).where("c > 0")
 )
 query("st_drift", f"WITH {methods.PRED} SELECT key, count(*) AS n, round(avg(qerr), 6) AS avg_qerr, avg(qerr) > 3 AS drifted FROM pred GROUP BY key")(lambda sp, d: streams.drift_batch(methods._pred(sp, d)).withColumn("avg_qerr", F.round("avg_qerr", 6)))
+
+# queries that run as streams: the events file is read by micro-batches until it is used up
+CLOSED = "end_ <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE"
+NEAR_HIT = f"""near AS (SELECT p AS key, s FROM walk WHERE length(p) > 0 AND list_min(cells[2:]) <= 1 AND p IN (SELECT q FROM qry)),
+    hit AS (SELECT ts, key FROM (SELECT ts, concat_ws(' ', event_type, props) AS s FROM events) JOIN near USING (s))"""
+WINDOWED = f"""WITH RECURSIVE {sqltext.walk(EV, KSQL, 1)}, {NEAR_HIT}
+    SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR AS "end", key, count(*) AS n FROM hit GROUP BY 1, 2, 3"""
+
+
+def _stream(sp: SparkSession, d: str) -> DataFrame:
+    return streams.source(sp, d, pattern="events.parquet")
+
+
+query("wk_stream", WINDOWED)(lambda sp, d: streams.result(streams.windowed_counts(_stream(sp, d), KEYS, 1), corpus.shared_folder(sp), "complete"))
+query("st_watermark", f"SELECT start, end_ AS \"end\", key, n FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR AS end_, key, count(*) AS n FROM ({HIT}) GROUP BY 1, 2, 3) WHERE {CLOSED}")(
+    lambda sp, d: streams.result(streams.windowed_counts(_stream(sp, d), KEYS, 0), corpus.shared_folder(sp), "append")
+)
+
+
+@query("st_foreach", ST)
+def st_foreach(sp, d):
+    """A label table grown by the stream's batches."""
+    folder = f"{corpus.shared_folder(sp)}/labels-{uuid.uuid4().hex}"
+    table = streams.LabelTable(f"{folder}/table")
+    streams.keep_labels(_stream(sp, d), KEYS, 1, table, f"{folder}/checkpoint").awaitTermination()
+    return table.read(sp).where("c > 0")

@@ -5,9 +5,9 @@ from __future__ import annotations
 STRINGS = {
     "film": "SELECT concat_ws(' ', p_name, p_type, p_brand) AS s FROM part",
     "biblio": "SELECT s FROM (SELECT regexp_extract(html, '<title>([^<]*)</title>', 1) AS s FROM pages) WHERE length(s) > 0",
-    "ency": "SELECT s FROM (SELECT trim(unnest(regexp_split_to_array(text, '[.\\n]+'))) AS s FROM documents) WHERE length(s) BETWEEN 1 AND 300",
-    "dna": "SELECT array_to_string(list_transform(range(1, 226), lambda k: substr('ACGT', 1 + unicode(substr(part, k, 1)) % 4, 1)), '') AS s"
-    " FROM (SELECT substr(text, 225 * c + 1, 225) AS part FROM (SELECT text, unnest(range(0, least(5, length(text) // 225))) AS c FROM documents))",
+    "ency": "SELECT s FROM (SELECT trim(unnest(regexp_split_to_array(text, '[.\\n]+'))) AS s FROM documents) WHERE length(s) >= 1",
+    "dna": "SELECT array_to_string(list_transform(range(1, length(part) + 1), lambda k: substr('ACGT', 1 + unicode(substr(part, k, 1)) % 4, 1)), '') AS s"
+    " FROM (SELECT substr(text, 225 * c + 1, 225) AS part FROM (SELECT text, unnest(range(0, (length(text) + 224) // 225)) AS c FROM documents))",
 }
 
 
@@ -85,3 +85,35 @@ def by_recurrence(strings: str, asked: str, cap: int, mode: str = "base") -> str
     SELECT key, CAST(delta AS INTEGER) AS delta, CAST(coalesce(sum(w) FILTER (WHERE d <= delta), 0) AS BIGINT) AS c
     FROM (SELECT key, unnest(range(0, {cap + 1})) AS delta FROM ({keys})) LEFT JOIN near USING (key) GROUP BY key, delta
     """
+
+
+def pruned_cells(strings: str, asked: str, cap: int) -> str:
+    """Cells filled and pairs visited by interval: a row beyond ``cap + 1`` spans the columns one right of the first and of
+    the last value within the cap in the row before. ``trie`` and ``sorted`` fill a row for each prefix, ``prune_only``
+    one for each prefix of each key."""
+    return f"""
+    WITH RECURSIVE {walk(strings, asked, cap)},
+    low AS (SELECT pre.p AS p, pre.depth AS depth, w, n, list_filter(range(1, n + 1), lambda j: cells[j + 1] <= {cap}) AS low_at
+            FROM pre JOIN walk ON pre.parent = walk.p AND walk.depth = pre.depth - 1),
+    wide AS (SELECT p, w, CASE WHEN depth <= {cap + 1} THEN n WHEN len(low_at) = 0 THEN 0 ELSE greatest(least(low_at[-1] + 1, n) - low_at[1], 0) END AS width FROM low),
+    a_prefix AS (SELECT p, CAST(sum(w * width) AS BIGINT) AS cells, CAST(sum(w) FILTER (WHERE width > 0) AS BIGINT) AS visited FROM wide GROUP BY p),
+    keys AS (SELECT 'base' AS mode, q AS key FROM qry UNION ALL SELECT 'prefix', p FROM pre)
+    SELECT m AS method, mode, CAST(sum(cells) AS BIGINT) AS cells, CAST(sum(visited) AS BIGINT) AS visited
+    FROM a_prefix, (VALUES ('trie'), ('sorted')) t(m), (VALUES ('base'), ('prefix')) u(mode) GROUP BY m, mode
+    UNION ALL
+    SELECT 'prune_only', mode, CAST(sum(cells) AS BIGINT), CAST(sum(visited) AS BIGINT) FROM keys JOIN a_prefix ON starts_with(key, p) GROUP BY mode
+    """
+
+
+def filtered(strings: str, asked: str, cap: int, gram: int = 2) -> str:
+    """(key, string) pairs that the gram and the piece filter leave and drop. Keys that a filter can't judge are apart."""
+    n = cap + 1
+    piece = " OR ".join(f"contains(s, substr(q, {k} * length(q) // {n} + 1, {k + 1} * length(q) // {n} - {k} * length(q) // {n}))" for k in range(n))
+    return f"""
+    WITH str AS ({strings}), qry AS ({asked}), paired AS (
+        SELECT length(q) - {gram - 1} - {gram * cap} AS need, length(q) AS m, {piece} AS kept,
+               len(list_filter(range(1, length(q) - {gram - 2}), lambda a: contains(s, substr(q, a, {gram})))) AS have FROM str, qry
+    )
+    SELECT 'gram' AS method, count(*) FILTER (WHERE need > 0 AND have >= need) AS verified, count(*) FILTER (WHERE need > 0 AND have < need) AS pruned FROM paired
+    UNION ALL SELECT 'piece', count(*) FILTER (WHERE m >= {n} AND kept), count(*) FILTER (WHERE m >= {n} AND NOT kept) FROM paired
+    """
