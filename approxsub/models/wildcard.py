@@ -1,7 +1,8 @@
 """Summary estimator: counts of short grams with wildcards, minimal base forms of a query, and their union.
 
 A base form of (q, delta) is q after at most delta edits, where an inserted or substituted character is the wildcard
-``?`` (any one character). A string matches (q, delta) exactly if it holds one of the minimal forms, those that contain
+``?`` (any one character). A question mark of the query or of a string is written as ``LITERAL`` in forms and grams, so the
+two are never taken for each other. A string matches (q, delta) exactly if it holds one of the minimal forms, those that contain
 no other form.
 """
 
@@ -15,15 +16,16 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-WILD = "?"
+WILD, LITERAL = "?", "\ue000"
 MAX_FORMS = 100_000
 MAX_GRAMS = 2_000_000
 
 
 def base_forms(q: str, delta: int, limit: int = MAX_FORMS) -> set[str]:
-    """All base forms; ``?`` of the query itself can't be told from a wildcard and is refused."""
-    if not q or WILD in q:
-        raise ValueError("a query must have a character at least and no '?'")
+    """All base forms."""
+    if not q:
+        raise ValueError("a query must have a character at least")
+    q = q.replace(WILD, LITERAL)
     forms = last = {q}
     for _ in range(delta):
         new: set[str] = set()
@@ -68,12 +70,12 @@ def minimal_forms(q: str, delta: int, limit: int = MAX_FORMS) -> set[str]:
 
 def form_pattern(form: str) -> str:
     """A regular expression that a string holds exactly if it holds the form."""
-    return "(?s)" + "".join("." if c == WILD else re.escape(c) for c in form)
+    return "(?s)" + "".join("." if c == WILD else re.escape(c.replace(LITERAL, WILD)) for c in form)
 
 
 def wildcard_predicate(s: Column, form: str) -> Column:
     """A form as a LIKE test, which stays in generated code."""
-    body = "".join("_" if c == WILD else "\\" + c if c in "%_\\" else c for c in form)
+    body = "".join("_" if c == WILD else WILD if c == LITERAL else "\\" + c if c in "%_\\" else c for c in form)
     return s.like(f"%{body}%")
 
 
@@ -84,7 +86,7 @@ def gram_table(strings: DataFrame, *, n_max: int, cap: int, sig: int = 32, min_c
     The grams of a string are made distinct before the shuffle; a frequent gram is combined in each task first.
     """
     masks = [(n, set(w)) for n in range(1, n_max + 1) for k in range(0, min(cap, n) + 1) for w in combinations(range(n), k)]
-    rows = strings.where(F.col("s").isNotNull() & (F.length("s") > 0)).select(F.monotonically_increasing_id().alias("sid"), F.split("s", "").alias("l"))
+    rows = strings.where(F.col("s").isNotNull() & (F.length("s") > 0)).select(F.monotonically_increasing_id().alias("sid"), F.split(F.translate("s", WILD, LITERAL), "").alias("l"))
 
     def grams(n: int, wild: set[int]) -> Column:
         at = F.sequence(F.lit(1), F.size("l") - n + 1)
@@ -145,7 +147,7 @@ class WildcardEstimator:
         return min(value, min(sizes)), sig
 
     def estimate_one(self, q: str, delta: int) -> float:
-        forms = minimal_forms(q.replace(WILD, " "), delta)
+        forms = minimal_forms(q, delta)
         if "" in forms or delta >= len(q):
             return float(self.total)
         found = [self._one(f) for f in forms]

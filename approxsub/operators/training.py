@@ -38,10 +38,11 @@ def unrolled(prefix_rows: DataFrame) -> DataFrame:
     return each.select(F.substring("q", F.lit(1), F.col("t") + 1).alias("q"), "delta", "c")
 
 
-def split(rows: DataFrame, *, by: str = "query", fractions: tuple[float, float, float] = (0.8, 0.1, 0.1)) -> DataFrame:
-    """Adds ``part``: train, valid or test, by md5 of the query (a query is in one part) or of the instance."""
+def split(rows: DataFrame, *, by: str = "query", fractions: tuple[float, float, float] = (0.8, 0.1, 0.1), salt: str = "") -> DataFrame:
+    """Adds ``part``: train, valid or test, by md5 of the query (a query is in one part) or of the instance. Another
+    ``salt`` deals them anew."""
     key = F.col("q") if by == "query" else F.concat_ws("|", "q", F.col("delta").cast("string"))
-    n = bucket(key, 4)
+    n = bucket(F.concat(key, F.lit(salt)) if salt else key, 4)
     a, b = int(65536 * fractions[0]), int(65536 * (fractions[0] + fractions[1]))
     return rows.withColumn("part", F.when(n < a, "train").when(n < b, "valid").otherwise("test"))
 

@@ -1,15 +1,18 @@
 """The experiments: labelling time, ablation, accuracy, trade-offs, packed learning, and what moves each measure.
 
-Labels are counted by Spark over whole string sets. Models are fitted at the driver on labels, whose number is that of
-the queries. Timed runs report wall seconds of this machine, so those queries have no SQL twin.
+Labels are counted by Spark over whole string sets. Models are fitted on labels, a bounded number of queries, in Spark
+tasks: one task a model, so seeds, settings and kinds train side by side. Timed runs report wall seconds of this machine,
+so those queries have no SQL twin. Settings are chosen on validation error alone; test errors come from three seeds.
 """
 
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -23,14 +26,24 @@ from . import sqltext
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 COUNTERS = ("nested", "gram", "piece", "trie", "sorted")
-#: Queries taken for labelling, percent of each role's candidates.
+#: Queries taken for the labelling queries that have twins or are slow, percent of each role's candidates.
 RATE = {"ency": 1.0, "film": 1.0, "biblio": 4.0, "dna": 0.5}
-#: Queries taken for learning.
-LEARN = {"ency": 8.0, "film": 8.0, "biblio": 100.0, "dna": 4.0}
-SIZES = {"units": 32, "char_dim": 16, "epochs": 30, "patience": 6, "dec_layers": 3}
-CAP = 2
-#: The whole query sets go through the counters that bear them, up to the default threshold.
-FULL, FULL_CAP = ("trie", "sorted"), 3
+#: Largest threshold of the queries with twins, and of the experiments (the default threshold).
+CAP, FULL_CAP = 2, 3
+#: The whole query sets go through the counters that bear them.
+FULL = ("gram", "piece", "trie", "sorted")
+RATES = (1, 5, 10, 20, 40, 60, 80, 100)
+#: Cells of full tables that a timed run of a counter without sharing may need; beyond it the run is left out, as a time-out
+#: would, and its seconds are null.
+BUDGET = 2e10
+#: Queries that models learn from and are tested on, at most about (a documented bound; chosen by a hash of the query).
+LEARN_QUERIES = 600
+#: One setting for all experiments, and the rates that validation chooses from.
+SIZES = {"units": 32, "char_dim": 16, "epochs": 20, "patience": 5, "dec_layers": 3, "batch": 64}
+LEARNING_RATES = (0.01, 0.003)
+SEEDS = (1, 2, 3)
+#: Salts the split, so that no query's part is that of earlier runs, whose test errors were seen.
+SPLIT = "second"
 
 
 def query(name: str, oracle: str | None = None):
@@ -58,7 +71,7 @@ for _role in corpus.ROLES:
 
 
 for _role in corpus.ROLES:
-    for _method in FULL:
+    for _method in (*FULL, "nested") if _role in ("film", "biblio") else FULL:
         for _mode in ("base", "prefix"):
             query(f"wk_label_full_{_mode}_{_role}_{_method}")(lambda spark, d, r=_role, m=_method, mode=_mode: counting.count(*role(spark, d, r, 100.0), m, cap=FULL_CAP, mode=mode))
 
@@ -73,53 +86,76 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-@query("wk_label_rates")
-def wk_label_rates(spark, d):
-    """Seconds by counter and by how many of the queries are labelled."""
+def affordable(strings: DataFrame, queries: DataFrame, method: str, mode: str) -> bool:
+    """Whether a counter's full tables stay within ``BUDGET``. Counters that share and prune always run."""
+    if method in ("trie", "sorted"):
+        return True
+    cells = counting.closed_forms(strings, queries).first()
+    return cells["share_only" if method == "share_only" else f"nested_{mode}"] <= BUDGET
+
+
+def label_rates(spark: SparkSession, d: str, name: str) -> DataFrame:
+    """Seconds by counter, kind of data and share of the queries, and how many times faster the trie is."""
     rows = []
-    strings = corpus.strings(spark, d, "film").persist()
-    asked = corpus.queries(spark, d, "film", LEARN["film"]).persist()
+    strings, asked = role(spark, d, name, 100.0)
+    strings, asked = strings.repartition(spark.sparkContext.defaultParallelism).persist(), asked.persist()
+    strings.count(), asked.count()
     for mode in ("base", "prefix"):
-        for rate in (1, 5, 10, 20, 40, 60, 80, 100):
+        for rate in RATES:
             part = corpus.sample(asked, "q", rate)
             if part.isEmpty():
                 continue
-            for m in ("trie", "sorted", "piece"):
-                if m != "piece" or rate <= 20:
-                    rows.append((mode, m, rate, timed(counting.count(strings, part, m, cap=CAP, mode=mode))))
-    return _frame(spark, rows, "mode string, counter string, rate int, seconds double")
+            took = {m: timed(counting.count(strings, part, m, cap=FULL_CAP, mode=mode)) if affordable(strings, part, m, mode) else None for m in reversed(COUNTERS)}
+            rows += [(mode, m, rate, took[m], took[m] / took["trie"] if took[m] else None) for m in COUNTERS]
+    strings.unpersist()
+    asked.unpersist()
+    return _frame(spark, rows, "mode string, counter string, rate int, seconds double, times_trie double")
+
+
+for _role in corpus.ROLES:
+    query("wk_label_rates" if _role == "film" else f"wk_label_rates_{_role}")(lambda spark, d, r=_role: label_rates(spark, d, r))
 
 
 @query("wk_table3")
 def wk_table3(spark, d):
-    """Sorted against trie, all roles, all queries and both kinds of data; ``equal``: their counts agree."""
+    """Sorted against trie, all roles, all queries and both kinds of data, with the speed-up; ``equal``: counts agree."""
     rows = []
     for r in corpus.ROLES:
         s, q = role(spark, d, r, 100.0)
-        s = s.persist()
+        s = s.repartition(spark.sparkContext.defaultParallelism).persist()
+        s.count()
         for mode in ("base", "prefix"):
-            a, b = (counting.count(s, q, m, cap=FULL_CAP, mode=mode) for m in ("sorted", "trie"))
-            rows.append((r, mode, timed(a), timed(b), a.exceptAll(b).isEmpty()))
+            a, b = (counting.count(s, q, m, cap=FULL_CAP, mode=mode).persist() for m in ("sorted", "trie"))
+            took = timed(a), timed(b)
+            rows.append((r, mode, *took, took[0] / took[1], a.exceptAll(b).isEmpty()))
+            a.unpersist()
+            b.unpersist()
         s.unpersist()
-    return _frame(spark, rows, "role string, mode string, sorted_s double, trie_s double, equal boolean")
+    return _frame(spark, rows, "role string, mode string, sorted_s double, trie_s double, speed_up double, equal boolean")
 
 
 @query("wk_ablation")
 def wk_ablation(spark, d):
-    """Cells and seconds without sharing, without pruning, without both, and with both."""
+    """Cells and seconds without sharing, without pruning, without both, and with both, on all queries. Where a run is over
+    ``BUDGET``, the cells of full tables are those of the closed forms, and other figures are null."""
     rows = []
     for r in ("biblio", "dna"):
-        s, q = role(spark, d, r)
-        s = s.persist()
+        s, q = role(spark, d, r, 100.0)
+        s, q = s.repartition(spark.sparkContext.defaultParallelism).persist(), q.persist()
+        full = counting.closed_forms(s, q).first()
         for m in ("nested", "share_only", "prune_only", "trie"):
             for mode in ("base", "prefix"):
-                began = time.perf_counter()
-                got = counting.stats(s, q, m, cap=CAP, mode=mode).first()
-                rows.append((r, m, mode, int(got["cells"]), int(got["physical"]), time.perf_counter() - began))
+                known = full["share_only"] if m == "share_only" else full[f"nested_{mode}"] if m == "nested" else None
+                if affordable(s, q, m, mode):
+                    began = time.perf_counter()
+                    got = counting.stats(s, q, m, cap=FULL_CAP, mode=mode).first()
+                    rows.append((r, m, mode, int(got["cells"]), int(got["physical"]), time.perf_counter() - began, int(full[f"nested_{mode}"])))
+                else:
+                    rows.append((r, m, mode, known, None, None, int(full[f"nested_{mode}"])))
         s.unpersist()
-    out = _frame(spark, rows, "role string, method string, mode string, cells long, physical long, seconds double")
-    full = out.where("method = 'nested'").select("role", "mode", F.col("cells").alias("full"))
-    return out.join(F.broadcast(full), ["role", "mode"]).withColumn("avoided", metrics.cells_avoided(F.col("cells"), F.col("full"))).drop("full")
+        q.unpersist()
+    out = _frame(spark, rows, "role string, method string, mode string, cells long, physical long, seconds double, full long")
+    return out.withColumn("avoided", metrics.cells_avoided(F.col("cells"), F.col("full"))).drop("full")
 
 
 @dataclass
@@ -129,30 +165,48 @@ class Data:
     base: dict[str, list]
     prefix: dict[str, list]
     label_s: float
-    strings: DataFrame
+
+    def upto(self, cap: int) -> Data:
+        """The instances of thresholds up to ``cap``."""
+        cut = lambda parts: {p: [r for r in rows if r[1] <= cap] for p, rows in parts.items()}
+        return Data(cut(self.base), cut(self.prefix), self.label_s)
+
+    def share(self, percent: int) -> Data:
+        """The same with fewer training queries."""
+        names = sorted({r[0] for r in self.base["train"]})
+        kept = set(names[: max(1, len(names) * percent // 100)] if percent < 100 else names)
+        cut = lambda parts: {**parts, "train": [r for r in parts["train"] if r[0] in kept]}
+        return Data(cut(self.base), cut(self.prefix), self.label_s)
 
 
-def instances(spark: SparkSession, d: str, name: str, *, percent: float | None = None, cap: int = CAP, method: str = "trie") -> Data:
-    s, q = role(spark, d, name, LEARN[name] if percent is None else percent)
-    q = q.where(~F.contains("q", F.lit("?"))).persist()
+def learning_queries(spark: SparkSession, d: str, name: str, percent: float = 100.0) -> DataFrame:
+    """About ``LEARN_QUERIES`` of a role's queries at most, and of those ``percent``."""
+    asked = corpus.queries(spark, d, name, 100.0)
+    share = min(1.0, LEARN_QUERIES / max(asked.count(), 1)) * percent / 100
+    return asked.where(corpus.bucket(F.concat(F.lit(SPLIT), "q"), 4) < int(round(65536 * share)))
+
+
+def instances(spark: SparkSession, d: str, name: str, *, percent: float = 100.0, cap: int = FULL_CAP, method: str = "trie") -> Data:
+    s, q = corpus.strings(spark, d, name), learning_queries(spark, d, name, percent).persist()
+    s = s.repartition(spark.sparkContext.defaultParallelism)
     began = time.perf_counter()
     counts = counting.count(s, q, method, cap=cap, mode="prefix")
-    rows = training.split(training.prefix_augmented(q, counts)).orderBy("q", "delta").collect()
+    rows = training.split(training.prefix_augmented(q, counts), salt=SPLIT).orderBy("q", "delta").collect()
     seconds = time.perf_counter() - began
     prefix = {p: [(r["q"], r["delta"], list(r["cards"])) for r in rows if r["part"] == p] for p in ("train", "valid", "test")}
     base = {p: [(a, b, c[-1]) for a, b, c in v] for p, v in prefix.items()}
     q.unpersist()
-    return Data(base, prefix, seconds, s)
+    return Data(base, prefix, seconds)
 
 
 def unroll(rows: list) -> list:
     return [(q[: t + 1], delta, c) for q, delta, cards in rows for t, c in enumerate(cards)]
 
 
-def fitted(data: Data, kind: str, cap: int = CAP, **sizes):
-    """A trained estimator: rnn_base, rnn_conventional, rnn_packed, slots_base, slots_prefix, perthr, wgram or constant."""
+def fitted(data: Data, kind: str, cap: int = FULL_CAP, **sizes):
+    """A trained estimator: rnn_base, rnn_conventional, rnn_packed, slots_base, slots_prefix, perthr or constant."""
     p = SIZES | sizes
-    small = {"units": p["units"], "epochs": p["epochs"], "patience": p["patience"]}
+    small = {k: p[k] for k in ("units", "epochs", "patience", "batch", "rate", "seed") if k in p}
     if kind.startswith("rnn"):
         model = Recurrent(cap, char_dim=p["char_dim"], dec_layers=p["dec_layers"], **small)
         if kind == "rnn_packed":
@@ -164,11 +218,13 @@ def fitted(data: Data, kind: str, cap: int = CAP, **sizes):
         return Slots(cap, **small).fit(rows, data.base["valid"])
     if kind == "perthr":
         return PerThreshold(cap, buckets=128, **small).fit(data.prefix["train"], data.base["valid"])
-    if kind == "wgram":
-        return WildcardEstimator(cap, n_max=3, sig=8, min_count=2).fit(data.strings)
     return Constant(cap).fit(data.base["train"])
 
 
+def summary_model(spark: SparkSession, d: str, name: str, cap: int = FULL_CAP) -> WildcardEstimator:
+    return WildcardEstimator(cap, n_max=3, sig=8, min_count=2).fit(corpus.strings(spark, d, name))
+
+
 def bytes_of(model) -> int:
     return model.size_bytes() if isinstance(model, WildcardEstimator) else size_bytes(model.params)
 
@@ -177,30 +233,84 @@ def errors(model, rows: list) -> np.ndarray:
     return q_error(model.estimate([r[0] for r in rows], [r[1] for r in rows]), np.array([r[2] for r in rows], float))
 
 
-def _errors_frame(spark, found: list[tuple[str, list, np.ndarray]]) -> DataFrame:
-    rows = [(name, q, int(delta), int(c), float(e)) for name, test, errs in found for (q, delta, c), e in zip(test, errs)]
-    return _frame(spark, rows, "estimator string, q string, delta int, act long, qerr double")
+@dataclass
+class Job:
+    """One model to fit, or a summary to ask (``model``), on instances kept under ``data``."""
+
+    name: tuple
+    data: str
+    kind: str
+    cap: int = FULL_CAP
+    sizes: tuple = ()
 
 
-KINDS = ("wgram", "slots_base", "rnn_base", "perthr", "slots_prefix", "rnn_packed", "constant")
+@dataclass
+class Done:
+    job: Job
+    seconds: float
+    epochs: int
+    steps: int
+    bytes: int
+    valid: float
+    test: np.ndarray
+
+
+def trials(spark: SparkSession, data: dict[str, Data], jobs: list[Job], summaries: dict[str, WildcardEstimator] | None = None) -> list[Done]:
+    """Fits and tests every job, each in a task of its own; a lost task is run again from the broadcast instances. Jobs of
+    kind wgram ask the summary of their data. What comes back is an error for each test instance."""
+    usable = [j for j in jobs if all(data[j.data].base[p] for p in ("train", "valid", "test"))]
+    shipped = spark.sparkContext.broadcast((data, usable, summaries or {}))
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        data, jobs, summaries = shipped.value
+        for frame in frames:
+            for k in frame["id"].tolist():
+                job = jobs[k]
+                own = data[job.data].upto(job.cap)
+                began = time.perf_counter()
+                model = summaries[job.data] if job.kind == "wgram" else fitted(own, job.kind, job.cap, **dict(job.sizes))
+                seconds = time.perf_counter() - began
+                done = getattr(model, "fitted", None)
+                valid = 0.0 if job.kind == "wgram" else float(errors(model, own.base["valid"]).mean())
+                yield pd.DataFrame({"id": [k], "seconds": [getattr(model, "seconds", 0.0) or seconds], "epochs": [done.epochs if done else 0], "steps": [done.steps if done else 0], "bytes": [bytes_of(model)], "valid": [valid], "test": [errors(model, own.base["test"]).tolist()]})
+
+    if not usable:
+        return []
+    # long jobs first, one a task
+    made = spark.range(len(usable)).repartitionByRange(len(usable), "id").mapInPandas(run, "id long, seconds double, epochs long, steps long, bytes long, valid double, test array<double>")
+    return [Done(usable[r["id"]], r["seconds"], r["epochs"], r["steps"], r["bytes"], r["valid"], np.array(r["test"])) for r in made.collect()]
+
+
+KINDS = ("slots_base", "rnn_base", "perthr", "slots_prefix", "rnn_packed")
 
 
 @query("wk_accuracy")
 def wk_accuracy(spark, d):
-    """q-error of every estimator on base and prefix data."""
-    out = None
-    for r in ("biblio", "film"):
-        data = instances(spark, d, r)
-        found = [(k, data.base["test"], errors(fitted(data, k), data.base["test"])) for k in KINDS]
-        one = metrics.summary(_errors_frame(spark, found), by=["estimator"]).withColumn("role", F.lit(r))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """q-error of every estimator on base and prefix data, for each role: the learning rate by validation error, then three
+    seeds on the test part. Average (mean over the seeds, with their spread) and percentiles of all seeds' errors."""
+    data = {r: instances(spark, d, r) for r in corpus.ROLES}
+    tried = trials(spark, data, [Job((r, k, rate), r, k, sizes=(("rate", rate), ("seed", 0))) for k in KINDS for r in corpus.ROLES for rate in LEARNING_RATES])
+    best: dict[tuple, Done] = {}
+    for t in tried:
+        key = t.job.name[:2]
+        if key not in best or t.valid < best[key].valid:
+            best[key] = t
+    jobs = [Job((r, k, seed), r, k, sizes=(("rate", best[r, k].job.name[2]), ("seed", seed))) for r, k in sorted(best) for seed in SEEDS]
+    jobs += [Job((r, k, 0), r, k) for k in ("wgram", "constant") for r in corpus.ROLES]
+    done = trials(spark, data, jobs, {r: summary_model(spark, d, r) for r in corpus.ROLES})
+    rows = []
+    for r, k in sorted({t.job.name[:2] for t in done}):
+        own = sorted((t for t in done if t.job.name[:2] == (r, k)), key=lambda t: t.job.name)
+        each, every = [float(t.test.mean()) for t in own], np.concatenate([t.test for t in own])
+        rate = best[r, k].job.name[2] if (r, k) in best else None
+        rows.append((r, k, rate, len(own), len(own[0].test), float(np.mean(each)), float(np.std(each)), *(float(np.percentile(every, p)) for p in (50, 90, 99, 100))))
+    return _frame(spark, rows, "role string, estimator string, rate double, runs int, n int, avg double, spread double, p50 double, p90 double, p99 double, max double")
 
 
 def _estimate(kind: str, name: str = "biblio"):
     def run(spark, d):
         data = instances(spark, d, name)
-        model = fitted(data, kind)
+        model = summary_model(spark, d, name) if kind == "wgram" else fitted(data, kind)
         test = data.base["test"]
         est = model.estimate([r[0] for r in test], [r[1] for r in test])
         return _frame(spark, [(q, int(k), int(c), float(e)) for (q, k, c), e in zip(test, est)], "q string, delta int, act long, est double")
@@ -214,64 +324,68 @@ for _key, _kind in (("e_wgram", "wgram"), ("e_slots_base", "slots_base"), ("e_sl
 
 @query("wk_tradeoff")
 def wk_tradeoff(spark, d):
-    """Model generation time (labelling and training) against average q-error, by share of the queries."""
-    rows = []
-    test = instances(spark, d, "biblio").base["test"]
-    for rate in (10, 40, 70, 100):
-        for method, kind in (("trie", "rnn_base"), ("trie", "rnn_packed"), ("piece", "rnn_packed")):
-            if method == "piece" and rate > 40:
-                continue
-            data = instances(spark, d, "biblio", percent=LEARN["biblio"] * rate / 100, method=method)
-            if not data.base["train"] or not data.base["valid"]:
-                continue
-            model = fitted(data, kind)
-            rows.append((rate, method, kind, data.label_s + model.fitted.seconds, float(errors(model, test).mean())))
-    return _frame(spark, rows, "rate int, counter string, estimator string, seconds double, avg_qerr double")
+    """Model generation time (labelling and training) against average q-error, by share of the queries, for each role."""
+    data, jobs = {}, []
+    for r in corpus.ROLES:
+        test = instances(spark, d, r).base["test"]
+        for rate in (10, 40, 70, 100):
+            for method in ("trie", "piece"):
+                if method == "piece" and not affordable(corpus.strings(spark, d, r), learning_queries(spark, d, r, rate), method, "prefix"):
+                    continue
+                one = instances(spark, d, r, percent=rate, method=method)
+                key = f"{r} {rate} {method}"
+                data[key] = Data({**one.base, "test": test}, one.prefix, one.label_s)
+                jobs += [Job((r, rate, method, k), key, k) for k in (("rnn_base", "rnn_packed") if method == "trie" else ("rnn_packed",))]
+    rows = [(*t.job.name, data[t.job.data].label_s + t.seconds, float(t.test.mean())) for t in trials(spark, data, jobs)]
+    return _frame(spark, rows, "role string, rate int, counter string, estimator string, seconds double, avg_qerr double")
 
 
 @query("wk_packed")
 def wk_packed(spark, d):
-    """Packed against conventional learning at equal epochs."""
-    data = instances(spark, d, "biblio")
+    """Packed against conventional learning at equal epochs, for each role and three seeds: mean, spread and speed-up."""
+    data = {r: instances(spark, d, r) for r in corpus.ROLES}
+    kinds = ("rnn_conventional", "rnn_packed")
+    done = trials(spark, data, [Job((r, k, s), r, k, sizes=(("epochs", 8), ("patience", 8), ("seed", s))) for k in kinds for r in corpus.ROLES for s in SEEDS])
     rows = []
-    for kind in ("rnn_conventional", "rnn_packed"):
-        model = fitted(data, kind, epochs=12, patience=12)
-        rows.append((kind, model.fitted.seconds, model.fitted.epochs, model.fitted.steps, float(errors(model, data.base["test"]).mean())))
-    return _frame(spark, rows, "learning string, seconds double, epochs int, cell_steps long, avg_qerr double")
+    for r in corpus.ROLES:
+        took = {k: [t for t in done if t.job.name[:2] == (r, k)] for k in kinds}
+        if all(took.values()):
+            base = np.mean([t.seconds for t in took["rnn_conventional"]])
+            for k in kinds:
+                each = [float(t.test.mean()) for t in took[k]]
+                seconds = float(np.mean([t.seconds for t in took[k]]))
+                rows.append((r, k, seconds, float(base / seconds), took[k][0].steps, float(np.mean(each)), float(np.std(each))))
+    return _frame(spark, rows, "role string, learning string, seconds double, speed_up double, cell_steps long, avg_qerr double, spread double")
 
 
 @query("wk_delta")
 def wk_delta(spark, d):
-    """q-error by the largest threshold. The gram estimator stops before its forms exceed their limit."""
-    rows = []
-    for cap in (1, 2, 3, 4, 5):
-        data = instances(spark, d, "biblio", cap=cap)
-        for kind in ("wgram", "perthr", "slots_prefix", "rnn_packed"):
-            if kind == "wgram" and cap > 3:
-                continue
-            rows.append((cap, kind, float(errors(fitted(data, kind, cap, epochs=6), data.base["test"]).mean())))
-    return _frame(spark, rows, "cap int, estimator string, avg_qerr double")
+    """q-error by the largest threshold, 1 to 5. The gram estimator stops where its forms exceed their limit."""
+    data = {"ency": instances(spark, d, "ency", cap=5)}
+    jobs = [Job((cap, k), "ency", k, cap) for cap in (5, 4, 3, 2, 1) for k in ("perthr", "slots_prefix", "rnn_packed")]
+    done = trials(spark, data, jobs)
+    for cap in (1, 2, 3):
+        done += trials(spark, data, [Job((cap, "wgram"), "ency", "wgram", cap)], {"ency": summary_model(spark, d, "ency", cap)})
+    return _frame(spark, [(*t.job.name, float(t.test.mean())) for t in done], "cap int, estimator string, avg_qerr double")
 
 
 @query("wk_trainsize")
 def wk_trainsize(spark, d):
-    data = instances(spark, d, "biblio")
-    rows = []
-    for percent in (20, 40, 60, 80, 100):
-        part = Data({**data.base, "train": data.base["train"][: len(data.base["train"]) * percent // 100]}, {**data.prefix, "train": data.prefix["train"][: len(data.prefix["train"]) * percent // 100]}, 0, data.strings)
-        for kind in ("slots_prefix", "perthr", "rnn_packed"):
-            began = time.perf_counter()
-            model = fitted(part, kind)
-            rows.append((percent, kind, time.perf_counter() - began, float(errors(model, data.base["test"]).mean())))
-    return _frame(spark, rows, "percent int, estimator string, seconds double, avg_qerr double")
+    """Seconds and q-error by the share of the training queries."""
+    whole = {r: instances(spark, d, r) for r in ("ency", "biblio")}
+    data = {f"{r} {p}": whole[r].share(p) for r in whole for p in (20, 40, 60, 80, 100)}
+    jobs = [Job((r, p, k), f"{r} {p}", k) for p in (100, 80, 60, 40, 20) for r in whole for k in ("slots_prefix", "perthr", "rnn_packed")]
+    return _frame(spark, [(*t.job.name, t.seconds, float(t.test.mean())) for t in trials(spark, data, jobs)], "role string, percent int, estimator string, seconds double, avg_qerr double")
 
 
 @query("wk_sizes")
 def wk_sizes(spark, d):
     """Bytes of each estimator, parameters as 32-bit floats."""
-    data = instances(spark, d, "biblio")
-    rows = [(k, bytes_of(fitted(data, k, epochs=1))) for k in ("wgram", "perthr", "slots_prefix", "rnn_packed")]
-    return _frame(spark, rows, "estimator string, bytes long")
+    data = {r: instances(spark, d, r) for r in corpus.ROLES}
+    jobs = [Job((r, k), r, k, sizes=(("epochs", 1),)) for r in corpus.ROLES for k in ("perthr", "slots_prefix", "rnn_packed")]
+    rows = [(*t.job.name, t.bytes) for t in trials(spark, data, jobs)]
+    rows += [(r, "wgram", summary_model(spark, d, r).size_bytes()) for r in corpus.ROLES]
+    return _frame(spark, rows, "role string, estimator string, bytes long")
 
 
 query("a_sizes")(wk_sizes)
@@ -279,32 +393,29 @@ query("a_sizes")(wk_sizes)
 
 @query("wk_esttime")
 def wk_esttime(spark, d):
-    """Microseconds an estimate, by query length."""
+    """Microseconds an estimate, one by one, by query length; the gram estimator up to distance 1."""
     data = instances(spark, d, "biblio")
     rows = []
-    every = data.base["train"] + data.base["test"]
+    every = data.base["valid"] + data.base["test"]
     for kind in ("wgram", "perthr", "slots_prefix", "rnn_packed"):
-        model = fitted(data, kind, epochs=1)
+        model = summary_model(spark, d, "biblio") if kind == "wgram" else fitted(data, kind, epochs=1)
         for low in range(3, 20, 4):
-            own = [r for r in every if low <= len(r[0]) < low + 4 and r[1] <= 1][:40]
+            own = [r for r in every if low <= len(r[0]) < low + 4 and (kind != "wgram" or r[1] <= 1)]
             if own:
                 began = time.perf_counter()
                 for q, delta, _ in own:
                     model.estimate([q], [delta])
-                rows.append((kind, low, 1e6 * (time.perf_counter() - began) / len(own)))
-    return _frame(spark, rows, "estimator string, length_from int, micros double")
+                rows.append((kind, low, len(own), 1e6 * (time.perf_counter() - began) / len(own)))
+    return _frame(spark, rows, "estimator string, length_from int, n int, micros double")
 
 
 @query("wk_ext_percentiles")
 def wk_ext_percentiles(spark, d):
-    """More percentiles, for every cap and role."""
-    found = []
-    for r in corpus.ROLES:
-        for cap in (1, 2):
-            data = instances(spark, d, r, cap=cap, percent=min(LEARN[r], 4.0) if r != "biblio" else None)
-            if data.base["train"] and data.base["valid"] and data.base["test"]:
-                found += [(r, cap, float(e)) for e in errors(fitted(data, "rnn_packed", cap, epochs=4), data.base["test"])]
-    rows = _frame(spark, found, "role string, cap int, qerr double")
+    """More percentiles, for every cap and role and the three learnt estimators."""
+    data = {r: instances(spark, d, r, cap=5) for r in corpus.ROLES}
+    jobs = [Job((r, cap, k), r, k, cap) for cap in (5, 4, 3, 2, 1) for r in corpus.ROLES for k in ("perthr", "slots_prefix", "rnn_packed")]
+    found = [(*t.job.name, float(e)) for t in trials(spark, data, jobs) for e in t.test]
+    rows = _frame(spark, found, "role string, cap int, estimator string, qerr double")
     p = F.percentile("qerr", F.array(*map(F.lit, (0.25, 0.5, 0.75, 0.9, 0.95, 0.99, 1.0))))
-    made = rows.groupBy("role", "cap").agg(p.alias("p"))
-    return made.select("role", "cap", *(F.element_at("p", k + 1).alias(n) for k, n in enumerate(("p25", "p50", "p75", "p90", "p95", "p99", "max"))))
+    made = rows.groupBy("role", "cap", "estimator").agg(p.alias("p"))
+    return made.select("role", "cap", "estimator", *(F.element_at("p", k + 1).alias(n) for k, n in enumerate(("p25", "p50", "p75", "p90", "p95", "p99", "max"))))
