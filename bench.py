@@ -1,4 +1,8 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line."""
+"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
+
+Every kind of run is warmed up on a few queries first, so no timing holds the start of the JVM or of Python workers. For the
+trie's runs the cells filled by interval are counted apart, untimed, and given per second.
+"""
 
 import json
 import os
@@ -16,27 +20,44 @@ from approxsub.operators import counting  # noqa: E402
 from approxsub.sources import corpus  # noqa: E402
 from approxsub.workloads import experiments, methods, relational  # noqa: E402
 
+#: Percent of the role's queries, where it is not that of the labelling queries with twins.
+ABLATION_DNA = 0.05
+
 
 def headline(spark, d):
+    """``(name, run, cells)``: ``cells`` counts a run's filled cells, or is None."""
     # a table here is one file of one row group, so a scan alone would keep one core busy
     spread = lambda df: df.repartition(spark.sparkContext.defaultParallelism)
-    ency = lambda: (spread(corpus.strings(spark, d, "ency")), corpus.queries(spark, d, "ency", 0.3))
+    held = {}
+
+    def of_role(name, percent=None):
+        if name not in held:
+            held[name] = spread(corpus.strings(spark, d, name)).persist()
+            held[name].count()
+        return held[name], corpus.queries(spark, d, name, experiments.RATE[name] if percent is None else percent)
 
-    def of_role(name):
-        strings, queries = experiments.role(spark, d, name)
-        return spread(strings), queries
+    def label(name, method, mode):
+        cells = (lambda: counting.stats(*of_role(name), method, cap=3, mode=mode).first()["cells"]) if method == "trie" else None
+        return f"label_{mode}_{name}_{method}", lambda: counting.count(*of_role(name), method, cap=3, mode=mode), cells
 
-    yield "label_base_ency_trie", lambda: counting.count(*ency(), "trie", cap=3)
-    yield "label_prefix_ency_trie", lambda: counting.count(*ency(), "trie", cap=3, mode="prefix")
-    for role in ("film", "biblio", "dna"):
+    for name in corpus.ROLES:
+        of_role(name)
+    for method in counting.METHODS:
+        few = corpus.queries(spark, d, "biblio", 1.0)
+        counting.count(held["biblio"], few, method, cap=3).count()
+    yield label("ency", "trie", "base")
+    yield label("ency", "trie", "prefix")
+    for name in ("film", "biblio", "dna"):
         for method in ("trie", "sorted"):
-            yield f"label_prefix_{role}_{method}", lambda r=role, m=method: counting.count(*of_role(r), m, cap=3, mode="prefix")
-    yield "label_base_biblio_piece", lambda: counting.count(*of_role("biblio"), "piece", cap=3)
-    yield "label_base_biblio_gram", lambda: counting.count(*of_role("biblio"), "gram", cap=3)
-    for method in ("nested", "share_only", "prune_only", "trie"):
-        yield f"ablation_biblio_{method}", lambda m=method: counting.stats(*of_role("biblio"), m, cap=3, mode="prefix")
-    yield "dataset_stats", lambda: methods.QUERIES["wk_dataset_stats"](spark, d)
-    yield "search", lambda: relational.QUERIES["wk_search"](spark, d)
+            yield label(name, method, "prefix")
+    for method in ("piece", "gram"):
+        yield label("biblio", method, "base")
+    for name, percent in (("biblio", None), ("dna", ABLATION_DNA)):
+        for method in ("nested", "share_only", "prune_only", "trie"):
+            yield f"ablation_{name}_{method}", lambda r=name, p=percent, m=method: counting.stats(*of_role(r, p), m, cap=3, mode="prefix"), None
+    yield "dataset_stats", lambda: methods.QUERIES["wk_dataset_stats"](spark, d), None
+    yield "search", lambda: relational.QUERIES["wk_search"](spark, d), None
+    yield "packed_biblio", lambda: experiments.trials(spark, {"biblio": experiments.instances(spark, d, "biblio")}, [experiments.Job((), "biblio", "rnn_packed")]), None
 
 
 def main():
@@ -52,18 +73,22 @@ def main():
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    took = {}
-    for name, make in headline(spark, d):
+    took, rate = {}, {}
+    for name, make, cells in headline(spark, d):
         began = time.perf_counter()
         try:
-            make().write.format("noop").mode("overwrite").save()
+            made = make()
+            if hasattr(made, "write"):
+                made.write.format("noop").mode("overwrite").save()
             took[name] = round(time.perf_counter() - began, 3)
-            print(f"{name} {took[name]}", file=sys.stderr, flush=True)
+            if cells:
+                rate[name] = round(cells() / took[name])
+            print(f"{name} {took[name]} {rate.get(name, '')}", file=sys.stderr, flush=True)
         except Exception as e:  # a failed query is reported, the others still run
             took[name] = None
             print(f"{name}: {str(e)[:300]}", file=sys.stderr)
     total = round(sum(v for v in took.values() if v is not None), 3)
-    print(json.dumps({"metric": "headline queries, wall seconds", "value": total, "unit": "sec", "queries": took, "sf": Path(d).name}))
+    print(json.dumps({"metric": "headline queries, wall seconds", "value": total, "unit": "sec", "queries": took, "cells_per_second": rate, "sf": Path(d).name}))
 
 
 if __name__ == "__main__":

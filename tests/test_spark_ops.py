@@ -1,10 +1,17 @@
 """Counting options, training data, planning, streams and stores on Spark."""
 
+import random
+
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
-from approxsub.functions.distance import dsub
-from approxsub.models import store
+from approxsub.functions import filters, sqlreg
+from approxsub.functions.distance import batch_distances, dsub
+from approxsub.functions.filters import Filter
+from approxsub.functions.kernel import Strings
+from approxsub.models import store, wildcard
 from approxsub.models.estimators import Constant, Recurrent
 from approxsub.operators import counting, training
 from approxsub.plans.planner import Approx, ApproxQuery
@@ -200,8 +207,80 @@ def test_full_labels_take_every_mention_up_to_three(spark, tmp_path, method):
 
 
 def test_gram_estimator_is_in_the_runs_up_to_three(spark, monkeypatch):
-    data = experiments.Data({"test": []}, {}, 0, None)
-    monkeypatch.setattr(experiments, "instances", lambda *a, **k: data)
-    monkeypatch.setattr(experiments, "fitted", lambda *a, **k: None)
-    monkeypatch.setattr(experiments, "errors", lambda *a: experiments.np.ones(1))
-    assert {r.cap for r in experiments.wk_delta(spark, "").collect() if r.estimator == "wgram"} == {1, 2, 3}
+    monkeypatch.setattr(experiments, "instances", lambda *a, **k: None)
+    monkeypatch.setattr(experiments, "summary_model", lambda *a, **k: None)
+    monkeypatch.setattr(experiments, "trials", lambda spark, data, jobs, summaries=None: [experiments.Done(j, 0.0, 0, 0, 0, 0.0, np.ones(1)) for j in jobs])
+    rows = experiments.wk_delta(spark, "").collect()
+    assert {r.cap for r in rows if r.estimator == "wgram"} == {1, 2, 3} and {r.cap for r in rows if r.estimator == "rnn_packed"} == {1, 2, 3, 4, 5}
+
+
+@pytest.mark.parametrize("method", ("gram", "piece"))
+def test_filters_move_no_strings(spark, tables, method):
+    """One shuffle, of sums; and every pair is either verified or dropped."""
+    s, q = tables
+    plan = counting.count(s, q, method, cap=1)._jdf.queryExecution().executedPlan().toString()
+    moved = [line for line in plan.splitlines() if "Exchange" in line and "Broadcast" not in line]
+    assert len(moved) == 1 and "span" in moved[0] and "Join" not in plan
+    got_ = counting.stats(s, q, method, cap=1).first()
+    free = len(Filter.of(["jo", "joe", "john"], 1, method).free)
+    assert got_["verified"] + got_["pruned"] == (3 - free) * 6
+    assert got(counting.approx_pairs(s, q, cap=1, method=method)) == got(counting.approx_pairs(s, q, cap=1))
+
+
+def test_filters_survive_colliding_grams(monkeypatch):
+    """Where all grams have one number, a filter drops little and counts stay right."""
+    rng = random.Random(3)
+    texts = ["".join(rng.choice("abcd") for _ in range(rng.randrange(30))) for _ in range(80)]
+    keys = sorted({"".join(rng.choice("abcde") for _ in range(rng.randrange(1, 12))) for _ in range(30)})
+    plain = [counting.Plan.of(counting.Keys(keys, keys, "base"), 2, m).run(Strings.of(texts), None) for m in ("trie", "piece")]
+    monkeypatch.setattr(filters, "gram_hashes", lambda flat, n: np.full(max(len(flat) - n + 1, 0), 5, np.uint64))
+    plain.append(counting.Plan.of(counting.Keys(keys, keys, "base"), 2, "piece").run(Strings.of(texts), None))
+    totals = [sum(t.hits for t in made) for made in plain]
+    assert (totals[0] == totals[1]).all() and (totals[0] == totals[2]).all()
+
+
+def test_batched_distances_equal_the_tables(spark):
+    rng = random.Random(4)
+    rows = [("".join(rng.choice("abcé") for _ in range(rng.randrange(1, 9))), "".join(rng.choice("abcé") for _ in range(rng.randrange(12))), rng.randrange(4)) for _ in range(200)]
+    rows += [("ab", None, 1), ("x" * 300, "y" * 20, 250), ("x" * 300, "x" * 290, 250)]
+    found = batch_distances(*(pd.Series([r[k] for r in rows]) for k in range(2))), batch_distances(*(pd.Series([r[k] for r in rows]) for k in range(3)))
+    for (q, s, cap), plain, capped in zip(rows, *found):
+        d = None if s is None else dsub(q, s)
+        assert plain == d and capped == (d if d is not None and d <= cap else None)
+    sqlreg.register(spark)
+    got_ = spark.createDataFrame(rows[:201], "q string, s string, d int").selectExpr("q", "s", "d", "approx_contains(s, q, d) AS held", "dsub(q, s) AS n").collect()
+    assert all(r.held is None and r.n is None if r.s is None else (r.held == (dsub(r.q, r.s) <= r.d) and r.n == dsub(r.q, r.s)) for r in got_)
+
+
+def test_streams_give_what_their_batch_forms_give(spark, sf, tmp_path):
+    events = streams.source(spark, sf, pattern="events.parquet")
+    batch = spark.read.parquet(f"{sf}/events.parquet")
+    one = streams.result(streams.windowed_counts(events, ["click", "view"], 1), str(tmp_path), "complete")
+    assert got(one) == got(streams.windowed_counts(batch, ["click", "view"], 1))
+
+
+def test_counts_for_an_array_of_queries(tables):
+    s, _ = tables
+    assert got(counting.approx_match_counts(s, ["jo", "john", "jo"], 1)) == want(["jo", "john"], 1)
+
+
+def test_question_marks_are_characters(spark):
+    rows = spark.createDataFrame([("why?",), ("why!",), ("wh?",), ("what",)], "s string")
+    for q in ("y?", "why?", "h?"):
+        for k in (0, 1):
+            assert wildcard.exact_union(rows, q, k).first()["c"] == sum(dsub(q, r.s) <= k for r in rows.collect())
+    grams = {r.g: r.c for r in wildcard.gram_table(rows, n_max=2, cap=1, sig=0).collect()}
+    assert grams["y" + wildcard.LITERAL] == 1 and grams["y?"] == 2
+    model = wildcard.WildcardEstimator(1, n_max=3, sig=0, min_count=1).fit(rows)
+    assert model.estimate(["y?", "y!"], [0, 0]).tolist() == [1.0, 1.0]
+
+
+def test_trials_fit_each_job_and_keep_parts_apart(spark, sf):
+    data = {"film": experiments.instances(spark, sf, "film", cap=1)}
+    parts = [{r[0] for r in data["film"].base[p]} for p in ("train", "valid", "test")]
+    assert not parts[0] & parts[1] and not parts[0] & parts[2] and not parts[1] & parts[2]
+    jobs = [experiments.Job((k, seed), "film", k, 1, (("epochs", 2), ("seed", seed))) for k in ("rnn_packed", "slots_base") for seed in (1, 2)]
+    done = experiments.trials(spark, data, jobs)
+    assert sorted(t.job.name for t in done) == sorted(j.name for j in jobs)
+    assert all(len(t.test) == len(data["film"].base["test"]) and t.test.min() >= 1 and t.valid >= 1 for t in done)
+    assert {len(data["film"].share(p).base["train"]) for p in (20, 100)} != {len(data["film"].base["train"])}
