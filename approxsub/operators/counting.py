@@ -18,12 +18,13 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.bitwalk import bitwalk
 from ..functions.distance import check_cap, dsub_by_definition
 from ..functions.filters import Filter
 from ..functions.kernel import Strings, Tally, scan, walk
 from .trie import Trie, build
 
-METHODS = ("nested", "gram", "piece", "trie", "sorted", "prune_only", "share_only")
+METHODS = ("nested", "gram", "piece", "trie", "sorted", "prune_only", "share_only", "bits")
 MAX_KEYS = 5_000_000
 MAX_KEY_CHARS = 100_000_000
 STATS = ("cells", "sentinels", "physical", "visited", "verified", "pruned")
@@ -102,6 +103,8 @@ class Plan:
         n = len(self.keys.keys)
         if self.method == "sorted":
             return [scan(self.keys.queries, block, self.cap, every_prefix=number, keys=n)]
+        if self.method == "bits":
+            return [bitwalk(t, block, self.cap, n, pairs=pairs) for t in self.tries]
         if self.filter is None:
             return [walk(t, block, self.cap, n, prune=self.method in ("trie", "prune_only"), pairs=pairs) for t in self.tries]
         chains, free = self.tries
@@ -183,7 +186,7 @@ def _finish(spark, partial: DataFrame, keys: Keys, cap: int) -> DataFrame:
 def make_tries(keys: Keys, method: str, shards: int = 1) -> list[Trie]:
     """Tries over the keys (numbers are places in ``keys.keys``). Shards are cut by order, so a shard's shallow rows are
     all that is computed twice."""
-    shared = method in ("trie", "share_only")
+    shared = method in ("trie", "share_only", "bits")
     out = []
     bounds = np.linspace(0, len(keys.keys), max(1, shards) + 1).astype(int)
     for lo, hi in zip(bounds, bounds[1:]):
