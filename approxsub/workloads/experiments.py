@@ -25,17 +25,19 @@ from . import sqltext
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
-COUNTERS = ("nested", "gram", "piece", "trie", "sorted")
+COUNTERS = ("nested", "gram", "piece", "trie", "sorted", "bits")
 #: Queries taken for the labelling queries that have twins or are slow, percent of each role's candidates.
 RATE = {"ency": 1.0, "film": 1.0, "biblio": 4.0, "dna": 0.5}
 #: Largest threshold of the queries with twins, and of the experiments (the default threshold).
 CAP, FULL_CAP = 2, 3
-#: The whole query sets go through the counters that bear them.
-FULL = ("gram", "piece", "trie", "sorted")
+#: The whole query sets go through the counters that bear them: all but nested on ``ency``; on ``dna``, whose four letters
+#: leave little to filter or prune, only the bit planes.
+FULL = ("gram", "piece", "trie", "sorted", "bits")
+FULL_OF = {"film": (*FULL, "nested"), "biblio": (*FULL, "nested"), "ency": FULL, "dna": ("bits",)}
 RATES = (1, 5, 10, 20, 40, 60, 80, 100)
-#: Cells of full tables that a timed run of a counter without sharing may need; beyond it the run is left out, as a time-out
-#: would, and its seconds are null.
-BUDGET = 2e10
+#: Cells of full tables that a timed run of a counter without sharing, and of one with it, may need; beyond them the run is
+#: left out, as a time-out would, and its seconds are null.
+BUDGET, SHARED_BUDGET = 2e10, 4e10
 #: Queries that models learn from and are tested on, at most about (a documented bound; chosen by a hash of the query).
 LEARN_QUERIES = 600
 #: One setting for all experiments, and the rates that validation chooses from.
@@ -71,7 +73,7 @@ for _role in corpus.ROLES:
 
 
 for _role in corpus.ROLES:
-    for _method in (*FULL, "nested") if _role in ("film", "biblio") else FULL:
+    for _method in FULL_OF[_role]:
         for _mode in ("base", "prefix"):
             query(f"wk_label_full_{_mode}_{_role}_{_method}")(lambda spark, d, r=_role, m=_method, mode=_mode: counting.count(*role(spark, d, r, 100.0), m, cap=FULL_CAP, mode=mode))
 
@@ -87,15 +89,15 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
 
 
 def affordable(strings: DataFrame, queries: DataFrame, method: str, mode: str) -> bool:
-    """Whether a counter's full tables stay within ``BUDGET``. Counters that share and prune always run."""
-    if method in ("trie", "sorted"):
+    """Whether a counter's full tables stay within its budget. The bit planes always run."""
+    if method == "bits":
         return True
     cells = counting.closed_forms(strings, queries).first()
-    return cells["share_only" if method == "share_only" else f"nested_{mode}"] <= BUDGET
+    return cells["share_only"] <= SHARED_BUDGET if method in ("trie", "sorted", "share_only") else cells[f"nested_{mode}"] <= BUDGET
 
 
 def label_rates(spark: SparkSession, d: str, name: str) -> DataFrame:
-    """Seconds by counter, kind of data and share of the queries, and how many times faster the trie is."""
+    """Seconds by counter, kind of data and share of the queries, and how many times faster the bit planes are."""
     rows = []
     strings, asked = role(spark, d, name, 100.0)
     strings, asked = strings.repartition(spark.sparkContext.defaultParallelism).persist(), asked.persist()
@@ -106,10 +108,10 @@ def label_rates(spark: SparkSession, d: str, name: str) -> DataFrame:
             if part.isEmpty():
                 continue
             took = {m: timed(counting.count(strings, part, m, cap=FULL_CAP, mode=mode)) if affordable(strings, part, m, mode) else None for m in reversed(COUNTERS)}
-            rows += [(mode, m, rate, took[m], took[m] / took["trie"] if took[m] else None) for m in COUNTERS]
+            rows += [(mode, m, rate, took[m], took[m] / took["bits"] if took[m] else None) for m in COUNTERS]
     strings.unpersist()
     asked.unpersist()
-    return _frame(spark, rows, "mode string, counter string, rate int, seconds double, times_trie double")
+    return _frame(spark, rows, "mode string, counter string, rate int, seconds double, times_bits double")
 
 
 for _role in corpus.ROLES:
@@ -118,20 +120,23 @@ for _role in corpus.ROLES:
 
 @query("wk_table3")
 def wk_table3(spark, d):
-    """Sorted against trie, all roles, all queries and both kinds of data, with the speed-up; ``equal``: counts agree."""
+    """Sorted against trie and bit planes: all roles, all queries and both kinds of data, with the trie's speed-up over the
+    sorted list; ``equal``: all counts that were made agree. A role over the budget has seconds of the bit planes alone."""
     rows = []
     for r in corpus.ROLES:
         s, q = role(spark, d, r, 100.0)
         s = s.repartition(spark.sparkContext.defaultParallelism).persist()
         s.count()
         for mode in ("base", "prefix"):
-            a, b = (counting.count(s, q, m, cap=FULL_CAP, mode=mode).persist() for m in ("sorted", "trie"))
-            took = timed(a), timed(b)
-            rows.append((r, mode, *took, took[0] / took[1], a.exceptAll(b).isEmpty()))
-            a.unpersist()
-            b.unpersist()
+            methods = [m for m in ("bits", "trie", "sorted") if affordable(s, q, m, mode)]
+            made = {m: counting.count(s, q, m, cap=FULL_CAP, mode=mode).persist() for m in methods}
+            took = {m: timed(made[m]) for m in methods}
+            equal = all(made["bits"].exceptAll(made[m]).isEmpty() for m in methods[1:]) if methods[1:] else None
+            rows.append((r, mode, took.get("sorted"), took.get("trie"), took["bits"], took["sorted"] / took["trie"] if "trie" in took else None, equal))
+            for m in methods:
+                made[m].unpersist()
         s.unpersist()
-    return _frame(spark, rows, "role string, mode string, sorted_s double, trie_s double, speed_up double, equal boolean")
+    return _frame(spark, rows, "role string, mode string, sorted_s double, trie_s double, bits_s double, speed_up double, equal boolean")
 
 
 @query("wk_ablation")
@@ -186,7 +191,7 @@ def learning_queries(spark: SparkSession, d: str, name: str, percent: float = 10
     return asked.where(corpus.bucket(F.concat(F.lit(SPLIT), "q"), 4) < int(round(65536 * share)))
 
 
-def instances(spark: SparkSession, d: str, name: str, *, percent: float = 100.0, cap: int = FULL_CAP, method: str = "trie") -> Data:
+def instances(spark: SparkSession, d: str, name: str, *, percent: float = 100.0, cap: int = FULL_CAP, method: str = "bits") -> Data:
     s, q = corpus.strings(spark, d, name), learning_queries(spark, d, name, percent).persist()
     s = s.repartition(spark.sparkContext.defaultParallelism)
     began = time.perf_counter()
@@ -329,13 +334,13 @@ def wk_tradeoff(spark, d):
     for r in corpus.ROLES:
         test = instances(spark, d, r).base["test"]
         for rate in (10, 40, 70, 100):
-            for method in ("trie", "piece"):
-                if method == "piece" and not affordable(corpus.strings(spark, d, r), learning_queries(spark, d, r, rate), method, "prefix"):
+            for method in ("bits", "trie", "piece"):
+                if not affordable(corpus.strings(spark, d, r), learning_queries(spark, d, r, rate), method, "prefix"):
                     continue
                 one = instances(spark, d, r, percent=rate, method=method)
                 key = f"{r} {rate} {method}"
                 data[key] = Data({**one.base, "test": test}, one.prefix, one.label_s)
-                jobs += [Job((r, rate, method, k), key, k) for k in (("rnn_base", "rnn_packed") if method == "trie" else ("rnn_packed",))]
+                jobs += [Job((r, rate, method, k), key, k) for k in (("rnn_base", "rnn_packed") if method == "bits" else ("rnn_packed",))]
     rows = [(*t.job.name, data[t.job.data].label_s + t.seconds, float(t.test.mean())) for t in trials(spark, data, jobs)]
     return _frame(spark, rows, "role string, rate int, counter string, estimator string, seconds double, avg_qerr double")
 

@@ -28,7 +28,12 @@ def headline(spark, d):
     """``(name, run, cells)``: ``cells`` counts a run's filled cells, or is None."""
     # a table here is one file of one row group, so a scan alone would keep one core busy
     spread = lambda df: df.repartition(spark.sparkContext.defaultParallelism)
-    held = {}
+    held, counted = {}, {}
+
+    def count_cells(name, mode):
+        if (name, mode) not in counted:
+            counted[name, mode] = counting.stats(*of_role(name), "trie", cap=3, mode=mode).first()["cells"]
+        return counted[name, mode]
 
     def of_role(name, percent=None):
         if name not in held:
@@ -37,7 +42,8 @@ def headline(spark, d):
         return held[name], corpus.queries(spark, d, name, experiments.RATE[name] if percent is None else percent)
 
     def label(name, method, mode):
-        cells = (lambda: counting.stats(*of_role(name), method, cap=3, mode=mode).first()["cells"]) if method == "trie" else None
+        # the bit planes do the same work by other means: the trie's cells are theirs
+        cells = (lambda: count_cells(name, mode)) if method in ("trie", "bits") else None
         return f"label_{mode}_{name}_{method}", lambda: counting.count(*of_role(name), method, cap=3, mode=mode), cells
 
     for name in corpus.ROLES:
@@ -45,10 +51,11 @@ def headline(spark, d):
     for method in counting.METHODS:
         few = corpus.queries(spark, d, "biblio", 1.0)
         counting.count(held["biblio"], few, method, cap=3).count()
-    yield label("ency", "trie", "base")
-    yield label("ency", "trie", "prefix")
+    for method in ("trie", "bits"):
+        yield label("ency", method, "base")
+        yield label("ency", method, "prefix")
     for name in ("film", "biblio", "dna"):
-        for method in ("trie", "sorted"):
+        for method in ("trie", "sorted", "bits"):
             yield label(name, method, "prefix")
     for method in ("piece", "gram"):
         yield label("biblio", method, "base")

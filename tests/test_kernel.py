@@ -100,3 +100,24 @@ def test_weights_and_refusals():
             dsub_capped("a", "b", bad)
     with pytest.raises(ValueError):
         dsub("", "b")
+
+
+def test_bit_planes_equal_the_tables():
+    """All strings at once, by few words at a time and with words left out, against the walk over cells."""
+    import random
+
+    from approxsub.functions.bitwalk import bitwalk
+    from approxsub.functions.kernel import Strings, walk
+    from approxsub.operators.trie import build
+
+    rng = random.Random(5)
+    texts = ["".join(rng.choice("abcdé") for _ in range(rng.choice([0, 1, 5, 62, 63, 64, 65, 127, 128, 200, 400]))) for _ in range(150)]
+    asked = {s[a : a + rng.randrange(1, 90)] for s in texts for a in [rng.randrange(max(1, len(s)))] if s[a : a + 1]}
+    keys = sorted({q[:k] for q in asked for k in range(1, len(q) + 1)})
+    trie, block = build(keys), Strings.of(texts, [rng.randrange(-2, 5) for _ in texts])
+    for cap in (0, 1, 3, 5):
+        a = walk(trie, block, cap, len(keys), pairs=True)
+        for words in (1 << 14, 40, 3):
+            b = bitwalk(trie, block, cap, len(keys), pairs=True, words=words)
+            assert (a.hits == b.hits).all()
+            assert sorted(map(tuple, np.concatenate(a.pairs))) == sorted(map(tuple, np.concatenate(b.pairs)))
