@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, BinaryType, LongType, StructField
 
-from .common import LOWER, SPACE, RangeHash, components, row_key, saved, slabs, small_batches, splitmix, spread_join, unused, windows, words
+from .common import LOWER, SPACE, RangeHash, components, remove, row_key, saved, slabs, small_batches, splitmix, spread_join, unused, windows, words
 from .textmap import map_text
 
 REGISTERS, BAND = 128, 4
@@ -205,19 +205,24 @@ def near_components(docs: DataFrame, *, size: int, percent: int, doc_id: str = "
     banded = nodes.select("nid", F.explode("bands").alias("band"))
     pivots = banded.groupBy("band").agg(F.min("nid").alias("pivot"), F.count("*").alias("n")).where("n > 1").select("band", "pivot")
     pairs = saved(banded.join(pivots, "band").where("pivot <> nid").select("pivot", "nid").distinct(), "pairs")
-    found = components(_links(rows, nodes, pairs, size, percent))
+    links, used = _links(rows, nodes, pairs, size, percent)
+    found = components(links)
+    for table_ in (pairs, *used):
+        remove(table_)
     named = nodes.select("nid", "digest", "least", "c").join(found.withColumnRenamed("node", "nid"), "nid", "left").withColumn("component", F.coalesce("component", "nid"))
     named = saved(named.select("component", "digest", "least", "c"), "named")
-    leasts = named.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("m"))
-    named = saved(spread_join(named, saved(leasts, "leasts"), "component", "m", nodes.count()).select("digest", "component_id", "c"), "named")
+    leasts = saved(named.groupBy("component").agg(F.min("least").alias("component_id"), F.count("*").alias("m")), "leasts")
+    whole, named = named, saved(spread_join(named, leasts, "component", "m", nodes.count()).select("digest", "component_id", "c"), "named")
+    for table_ in (nodes, leasts, whole):
+        remove(table_)
     columns = ["doc_id", "n_shingles", "component_id", "row"]
     out = spread_join(table.where(live), named, "digest", "c", table.count()).select(columns)
     out = out.unionByName(table.where(~live).withColumn("component_id", F.col("doc_id")).select(columns))
     return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"), "row")
 
 
-def _links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
-    """``a, b``: confirmed links among the members of every pivot."""
+def _links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, size: int, percent: int) -> tuple[DataFrame, list[DataFrame]]:
+    """``a, b``: confirmed links among the members of every pivot; and the saved tables that they are read from."""
     wanted = pairs.select("nid").union(pairs.select(F.col("pivot").alias("nid"))).distinct()
     wanted = nodes.select("nid", "row", "regs").join(wanted, "nid", "left_semi")
     texts = saved(rows.select("row", "text").join(wanted, "row").select("nid", "regs", "text"), "texts")
@@ -270,7 +275,7 @@ def _links(rows: DataFrame, nodes: DataFrame, pairs: DataFrame, size: int, perce
         a, b = flush()
         yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long")
+    return dealt.mapInArrow(run, "a long, b long"), [texts, many]
 
 
 def keep_one(docs: DataFrame, *, size: int = 5, percent: int = 80, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

@@ -452,6 +452,7 @@ def repeated(docs: DataFrame, *, keep_first: bool, text: str = "text") -> DataFr
     contents = saved(_cut(docs, wanted.select("g", "block", "hot", "h", "o.last", "o.place", "n"), text), "bytes")
     found = saved(_compare(contents), "compared")
     remove(contents)
+    remove(sizes)
     lists = found.select("h", "last", "earlier", "any")
     hot = found.where("bytes is not null")
     if not hot.isEmpty():
@@ -460,7 +461,10 @@ def repeated(docs: DataFrame, *, keep_first: bool, text: str = "text") -> DataFr
     mode = "earlier" if keep_first else "any"
     verdicts = lists.where(F.size(mode) > 0).groupBy("h").agg(flat(mode, False).alias("of_first"), flat(mode, True).alias("of_others"))
     verdicts = verdicts.join(seen.select("h", "first", "c"), "h")
-    covered = spread_join(mine, saved(verdicts, "verdicts"), "h", "c", mine.count())
+    verdicts = saved(verdicts, "verdicts")
+    remove(found)
+    remove(seen)
+    covered = spread_join(mine, verdicts, "h", "c", mine.count())
     ranges = F.when(place == F.col("first"), F.col("of_first")).otherwise(F.col("of_others"))
     covered = covered.select("row", "start", ranges.alias("ranges"))
     return covered.where(F.size("ranges") > 0).groupBy("row").agg(F.collect_list(F.struct("start", "ranges")).alias("covers"))

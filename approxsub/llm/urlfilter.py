@@ -12,7 +12,8 @@ UPPER, LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 PREFIX_DIGITS = 8
 #: Rules up to this count are broadcast (about 100 bytes each); a longer list is joined by a shuffle.
 MAX_BROADCAST_RULES = 50_000
-MAX_PLAIN_LENGTHS = 64
+#: Parts that a rule of a longer list is dealt to, so that an expression of very many urls meets it in as many tasks.
+SALTS = 32
 
 
 def host_and_path(url: Column) -> tuple[Column, Column]:
@@ -44,8 +45,8 @@ def expressions(host: Column, path: Column, labels: int, slashes: int, lengths:
     depth = F.least(F.size(steps) - 1, F.lit(slashes))
     prefixes = F.when(depth > 0, F.transform(F.sequence(F.lit(1), depth), lambda k: F.concat(F.array_join(F.slice(steps, 1, k), "/"), F.lit("/")))).otherwise(F.array().cast("array<string>"))
     if lengths:
-        cut = F.array(*(F.when(F.length(path) >= k, F.substring(path, 1, k)) for k in lengths))
-        prefixes = F.array_distinct(F.concat(prefixes, F.array_compact(cut)))
+        short = F.filter(F.array(*map(F.lit, lengths)), lambda k: k <= F.length(path))
+        prefixes = F.array_distinct(F.concat(prefixes, F.transform(short, lambda k: F.substring(path, F.lit(1), k))))
     return F.flatten(F.transform(hosts, lambda h: F.transform(prefixes, lambda p: F.concat(h, p))))
 
 
@@ -63,15 +64,17 @@ def judge(pages: DataFrame, rules: DataFrame, *, default: str = "allow", keep: l
         F.collect_set(F.when(~F.endswith("rule", F.lit("/")), F.length(F.regexp_extract("rule", "^[^/]*(.*)$", 1)))).alias("lengths"),
     ).first()
     lengths = sorted(size["lengths"])
-    if len(lengths) > MAX_PLAIN_LENGTHS:
-        raise ValueError(f"rule paths that don't end in a slash have {len(lengths)} lengths; {MAX_PLAIN_LENGTHS} are supported")
     host, path = host_and_path(F.col("url"))
     urls = pages.select(F.col(url).alias("url")).where(F.col("url").isNotNull()).distinct()
     made = urls.select("url", host.alias("host"), path.alias("path"))
     found = made.select("url", F.explode(F.array_distinct(expressions(F.col("host"), F.col("path"), size["labels"] or 0, size["slashes"] or 0, lengths))).alias("expr"))
     found = found.withColumn("full", F.sha2(F.col("expr").cast("binary"), 256)).withColumn("short", F.substring("full", 1, PREFIX_DIGITS))
-    side = F.broadcast(ruled) if size["n"] <= MAX_BROADCAST_RULES else ruled
-    matched = found.join(side, "short").where(F.col("full") == F.col("digest"))
+    if size["n"] <= MAX_BROADCAST_RULES:
+        met = found.join(F.broadcast(ruled), "short")
+    else:
+        dealt = ruled.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        met = found.withColumn("salt", F.pmod(F.xxhash64("url"), F.lit(SALTS)).cast("int")).join(dealt, ["short", "salt"])
+    matched = met.where(F.col("full") == F.col("digest"))
     best = matched.groupBy("url").agg(F.max(F.struct(F.length("rule").alias("n"), "rule", "verdict")).alias("best"))
     names = keep or ["page_id"]
     own, of, rule, verdict = unused(pages, "whole_url", "of_url", "rule_found", "verdict_found")
