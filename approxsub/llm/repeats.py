@@ -335,11 +335,10 @@ RANGE_STRINGS = 1 << 20
 
 
 def _meet(hot: DataFrame) -> DataFrame:
-    """``h, last, earlier, any`` for contents of keys that were dealt to several blocks: strings without an earlier match
+    """``h, last, earlier, any`` for contents (numbered by ``cid``) of keys that were dealt to several blocks: strings without an earlier match
     in their block, so at most one of each in a block, against those of the other blocks. Strings whose hash no other one
     has match none; the others come together by hash and are compared by ``matches``. Hashes travel packed, a row for
     each range of hashes that a batch of contents has."""
-    hot = saved(hot.withColumn("cid", F.monotonically_increasing_id()), "hot")
     strings = hot.agg(F.sum(F.length("bytes") - (LENGTH - 1))).first()[0]
     ranges = max(int(hot.sparkSession.conf.get("spark.sql.shuffle.partitions")), strings // RANGE_STRINGS)
 
@@ -450,7 +449,8 @@ def repeated(docs: DataFrame, *, keep_first: bool, text: str = "text") -> DataFr
     two = F.array_compact(F.array(F.struct(F.lit(False).alias("last"), F.col("first").alias("place")), F.when(F.col("c") > 1, F.struct(F.lit(True).alias("last"), F.col("last").alias("place")))))
     wanted = dealt.select("g", F.pmod(F.xxhash64("h"), "many").cast("int").alias("block"), (F.col("many") > 1).alias("hot"), "h", F.explode(two).alias("o"), "n")
     contents = saved(_cut(docs, wanted.select("g", "block", "hot", "h", "o.last", "o.place", "n"), text), "bytes")
-    found = saved(_compare(contents), "compared")
+    # numbered as the table is written, once
+    found = saved(_compare(contents).withColumn("cid", F.monotonically_increasing_id()), "compared")
     remove(contents)
     remove(sizes)
     lists = found.select("h", "last", "earlier", "any")
