@@ -82,6 +82,48 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_toxicity, op2_quality, op3_token_files, op4_sharding, op5_url_filter, op6_repeats, op7_secrets, op8_decontaminate, op9_bpe, op10_near_duplicates, pipeline)}
 
+
+
+def _secrets_sql() -> str:
+    """Spans of every rule from its matches and the texts between them, as ``secrets.scan`` finds them."""
+    quoted = lambda x: "'" + x.replace("'", "''") + "'"
+    parts = [
+        f"SELECT doc_id, {place} AS place, '{rule.kind}' AS kind, {rule.least} AS least, regexp_extract_all(t, {quoted(rule.pattern)}) AS whole,"
+        f" regexp_extract_all(t, {quoted(rule.pattern)}, {rule.group}) AS part, string_split_regex(t, {quoted(rule.pattern)}) AS gaps FROM docs"
+        for place, rule in enumerate(secrets.RULES)
+    ]
+    counts = ", ".join(f"count(*) FILTER (WHERE kind = '{r.kind}') AS n_{r.kind}" for r in secrets.BASE)
+    zeros = ", ".join(f"coalesce(n_{r.kind}, 0) AS n_{r.kind}" for r in secrets.BASE)
+    line = "string_agg(kind || ':' || a || ':' || b, ',' ORDER BY a, place)"
+    return f"""
+        WITH docs AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), found AS ({' UNION ALL '.join(parts)}),
+        each AS (
+            SELECT doc_id, place, kind, length(whole[k]) AS n, length(part[k]) >= least AS fits,
+                   list_sum(list_transform(gaps[1:k], lambda x: length(x))) + coalesce(list_sum(list_transform(whole[1:k - 1], lambda x: length(x))), 0) AS a0
+            FROM found, unnest(range(1, len(whole) + 1)) t(k)
+        ), spans AS (SELECT doc_id, place, kind, CAST(a0 AS BIGINT) AS a, CAST(a0 + n AS BIGINT) AS b FROM each WHERE fits),
+        lines AS (SELECT doc_id, {counts}, {line} FILTER (WHERE place < {len(secrets.BASE)}) AS base, {line} AS spans FROM spans GROUP BY doc_id)
+        SELECT doc_id, {zeros}, sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM docs LEFT JOIN lines USING (doc_id)
+    """
+
+
+NEAR_SQL = r"""
+    WITH RECURSIVE cut AS (
+        SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+    ), sets AS (
+        SELECT doc_id, list_sort(list_distinct(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+               ELSE list_transform(range(1, len(w) - 1), lambda k: w[k] || ' ' || w[k + 1] || ' ' || w[k + 2]) END)) AS s FROM cut
+    ), unlike AS (SELECT s, min(doc_id) AS least, len(s) AS n FROM sets WHERE len(s) > 0 GROUP BY s),
+    held AS (SELECT least, n, unnest(s) AS g FROM unlike),
+    pairs AS (
+        SELECT a.least AS a, b.least AS b FROM held a JOIN held b ON a.g = b.g AND a.least < b.least GROUP BY a.least, b.least, a.n, b.n
+        HAVING 100 * count(*) >= 85 * (a.n + b.n - count(*))
+    ), links AS (SELECT a, b FROM pairs UNION SELECT b, a FROM pairs),
+    reach AS (SELECT least AS a, least AS b FROM unlike UNION SELECT reach.a, links.b FROM reach JOIN links ON reach.b = links.a),
+    ids AS (SELECT s, min(b) AS id FROM unlike JOIN reach ON reach.a = unlike.least GROUP BY s)
+    SELECT doc_id, len(sets.s) AS n_shingles, coalesce(id, doc_id) AS component_id, coalesce(id, doc_id) = doc_id AS kept FROM sets LEFT JOIN ids ON sets.s = ids.s
+"""
+
 ORACLES = {
     "op5_url_filter": r"""
         WITH cut AS (
@@ -99,4 +141,6 @@ ORACLES = {
         )
         SELECT page_id, host, path, rule, coalesce(rule_verdict, 'allow') AS verdict FROM fit WHERE nth = 1
     """,
+    "op7_secrets": _secrets_sql(),
+    "op10_near_duplicates": NEAR_SQL,
 }
