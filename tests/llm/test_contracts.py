@@ -124,3 +124,14 @@ def test_leaks(spark):
     holds = {i for i, t in docs.items() if any(b in t for _, b in items)}
     found = {r.doc_id for r in result(spark, sf, "op8_decontaminate") if r.contaminated}
     assert holds and holds <= found and len(found) <= max(3 * len(holds), len(holds) + 10)
+
+
+@pytest.mark.parametrize("name", ("op7_secrets", "op10_near_duplicates"))
+def test_sql_twins(spark, sf, name):
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
+    made = queries.QUERIES[name](spark, sf)
+    want = con.sql(queries.ORACLES[name])
+    columns = sorted(made.columns)
+    assert columns == sorted(want.columns)
+    assert sorted(map(tuple, made.select(columns).collect())) == sorted(want.select(*columns).fetchall())
