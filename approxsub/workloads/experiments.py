@@ -38,6 +38,8 @@ RATES = (1, 5, 10, 20, 40, 60, 80, 100)
 #: Cells of full tables that a timed run of a counter without sharing, and of one with it, may need; beyond them the run is
 #: left out, as a time-out would, and its seconds are null.
 BUDGET, SHARED_BUDGET = 2e10, 4e10
+#: Part of the budgets that a run may take where a role is labelled at every rate.
+A_RATE = 0.25
 #: Queries that models learn from and are tested on, at most about (a documented bound; chosen by a hash of the query).
 LEARN_QUERIES = 600
 #: One setting for all experiments, and the rates that validation chooses from.
@@ -88,12 +90,12 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def affordable(strings: DataFrame, queries: DataFrame, method: str, mode: str) -> bool:
-    """Whether a counter's full tables stay within its budget. The bit planes always run."""
+def affordable(strings: DataFrame, queries: DataFrame, method: str, mode: str, part: float = 1.0) -> bool:
+    """Whether a counter's full tables stay within a part of its budget. The bit planes always run."""
     if method == "bits":
         return True
     cells = counting.closed_forms(strings, queries).first()
-    return cells["share_only"] <= SHARED_BUDGET if method in ("trie", "sorted", "share_only") else cells[f"nested_{mode}"] <= BUDGET
+    return cells["share_only"] <= part * SHARED_BUDGET if method in ("trie", "sorted", "share_only") else cells[f"nested_{mode}"] <= part * BUDGET
 
 
 def label_rates(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -107,7 +109,7 @@ def label_rates(spark: SparkSession, d: str, name: str) -> DataFrame:
             part = corpus.sample(asked, "q", rate)
             if part.isEmpty():
                 continue
-            took = {m: timed(counting.count(strings, part, m, cap=FULL_CAP, mode=mode)) if affordable(strings, part, m, mode) else None for m in reversed(COUNTERS)}
+            took = {m: timed(counting.count(strings, part, m, cap=FULL_CAP, mode=mode)) if affordable(strings, part, m, mode, A_RATE) else None for m in reversed(COUNTERS)}
             rows += [(mode, m, rate, took[m], took[m] / took["bits"] if took[m] else None) for m in COUNTERS]
     strings.unpersist()
     asked.unpersist()
