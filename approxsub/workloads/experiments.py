@@ -13,7 +13,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import metrics
@@ -90,11 +90,12 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(rows, schema)
 
 
-def affordable(strings: DataFrame, queries: DataFrame, method: str, mode: str, part: float = 1.0) -> bool:
-    """Whether a counter's full tables stay within a part of its budget. The bit planes always run."""
+def affordable(strings: DataFrame, queries: DataFrame | None, method: str, mode: str, part: float = 1.0, cells: Row | None = None) -> bool:
+    """Whether a counter's full tables stay within a part of its budget. The bit planes always run. ``cells`` are the closed
+    forms of the two sets, where the caller has them."""
     if method == "bits":
         return True
-    cells = counting.closed_forms(strings, queries).first()
+    cells = cells or counting.closed_forms(strings, queries).first()
     return cells["share_only"] <= part * SHARED_BUDGET if method in ("trie", "sorted", "share_only") else cells[f"nested_{mode}"] <= part * BUDGET
 
 
@@ -334,12 +335,15 @@ def wk_tradeoff(spark, d):
     """Model generation time (labelling and training) against average q-error, by share of the queries, for each role."""
     data, jobs = {}, []
     for r in corpus.ROLES:
-        test = instances(spark, d, r).base["test"]
-        for rate in (10, 40, 70, 100):
+        strings, test = corpus.strings(spark, d, r), None
+        # all queries by bit planes come first, as their test part serves every share
+        for rate in (100, 70, 40, 10):
+            cells = counting.closed_forms(strings, learning_queries(spark, d, r, rate)).first()
             for method in ("bits", "trie", "piece"):
-                if not affordable(corpus.strings(spark, d, r), learning_queries(spark, d, r, rate), method, "prefix"):
+                if not affordable(strings, None, method, "prefix", cells=cells):
                     continue
                 one = instances(spark, d, r, percent=rate, method=method)
+                test = test or one.base["test"]
                 key = f"{r} {rate} {method}"
                 data[key] = Data({**one.base, "test": test}, one.prefix, one.label_s)
                 jobs += [Job((r, rate, method, k), key, k) for k in (("rnn_base", "rnn_packed") if method == "bits" else ("rnn_packed",))]
