@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructField, StructType
 
-from .common import small_batches, unused
+from .common import forget, give_back, small_batches, unused
 
 
 def map_text(
@@ -18,9 +18,11 @@ def map_text(
     fields: list[StructField],
     start: Callable[[], Callable[[pa.Array], list[pa.Array]]],
     text: str = "text",
+    cached: bool = False,
 ) -> DataFrame:
     """``keep`` columns of ``df`` followed by ``fields``, which the function that ``start`` returns in each task makes
     from a batch of texts (nulls as they are). Columns are taken by position, so names in ``keep`` may equal ``text``.
+    ``cached``: the function uses what worker processes keep between tasks; else that is dropped first.
     """
     small_batches(df.sparkSession)
     schema = StructType([df.schema[k] for k in keep] + fields)
@@ -28,9 +30,13 @@ def map_text(
     n = len(keep)
 
     def run(batches):
+        if not cached:
+            forget()
         made = start()
         for batch in batches:
             cols = made(batch.column(n))
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(n)), *cols], names=names)
+        batch = cols = made = None
+        give_back()
 
     return df.select(*(df[k] for k in keep), df[text].alias(unused(df, "body")[0])).mapInArrow(run, schema)

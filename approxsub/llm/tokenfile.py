@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, LongType, StructField
 
-from .common import saved, slabs
+from .common import keeps, saved, slabs
 from .pieces import PieceTable
 from .textmap import map_text
 
@@ -105,6 +105,9 @@ def _encoder(path: str, pattern: str) -> LibraryEncoder:
     return LibraryEncoder(path, pattern)
 
 
+keeps(_encoder.cache_clear)
+
+
 def encode_documents(df: DataFrame, path: str, pattern: str, end_id: int, keep: list[str], text: str = "text") -> DataFrame:
     """``keep`` columns, ``ids`` (array of int, with the end id) and ``n_tokens``. A null text counts as empty."""
 
@@ -124,7 +127,7 @@ def encode_documents(df: DataFrame, path: str, pattern: str, end_id: int, keep:
 
         return run
 
-    return map_text(df, keep, [StructField("ids", ArrayType(IntegerType(), False)), StructField("n_tokens", LongType())], start, text)
+    return map_text(df, keep, [StructField("ids", ArrayType(IntegerType(), False)), StructField("n_tokens", LongType())], start, text, cached=True)
 
 
 def write_token_files(df: DataFrame, path: str, pattern: str, *, end_id: int = 2, parts: int | None = None, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
