@@ -59,3 +59,10 @@ def test_joined_strings_count_each(spark, method):
     a, b = (sorted(map(tuple, counting.count(s, q, method, cap=1, fold=fold).collect())) for fold in (False, True))
     assert a == b
     assert b and np.array([r[2] for r in b]).max() % 7 == 0
+
+
+def test_few_hits_beside_many_keys():
+    """Few hits are added one by one; a key may be hit twice in a step."""
+    texts, queries = _drawn(11, "ACGT", 20, 400)
+    keys = counting.Keys(queries, queries, "base")
+    assert (_hits(keys, texts, 1, "trie") == _hits(keys, texts, 1, "bits")).all()
