@@ -66,3 +66,24 @@ def test_few_hits_beside_many_keys():
     texts, queries = _drawn(11, "ACGT", 20, 400)
     keys = counting.Keys(queries, queries, "base")
     assert (_hits(keys, texts, 1, "trie") == _hits(keys, texts, 1, "bits")).all()
+
+
+@pytest.mark.parametrize("mode", ("base", "prefix"))
+@pytest.mark.parametrize("method", ("nested", "prune_only"))
+def test_chains_are_told_by_one_walk_of_their_prefixes(spark, mode, method):
+    """A chain for each key, or the distinct prefixes counted so often: the same cells, fewer entries touched."""
+    texts, queries = _drawn(13, "abcd", 40, 60)
+    s = spark.createDataFrame([(t,) for t in set(texts)], "s string")
+    q = spark.createDataFrame([(x,) for x in queries], "q string")
+    chains, shared = (counting.stats(s, q, method, cap=1, mode=mode, fold=fold).first() for fold in (False, True))
+    assert [chains[n] for n in ("cells", "sentinels", "visited")] == [shared[n] for n in ("cells", "sentinels", "visited")]
+    assert shared["physical"] < 0.7 * chains["physical"]
+
+
+@pytest.mark.parametrize("method", ("trie", "sorted"))
+def test_cells_of_distinct_prefixes_do_not_depend_on_the_mode(spark, method):
+    texts, queries = _drawn(17, "abcd", 40, 60)
+    s = spark.createDataFrame([(t,) for t in texts], "s string")
+    q = spark.createDataFrame([(x,) for x in queries], "q string")
+    a, b = (counting.stats(s, q, method, cap=1, mode=mode, fold=True).first() for mode in ("base", "prefix"))
+    assert (a["cells"], a["visited"]) == (b["cells"], b["visited"])
