@@ -3,6 +3,8 @@
 import numpy as np
 import pytest
 
+from approxsub.functions.kernel import Strings
+from approxsub.models import wildcard
 from approxsub.models.estimators import Constant, PerThreshold, Recurrent, Slots, q_error, size_bytes
 from approxsub.models.wildcard import base_forms, minimal_forms
 
@@ -87,3 +89,26 @@ def test_base_forms():
     assert [len(minimal_forms("abcdef", d)) for d in (1, 2, 3)] == [13, 54, 78]
     with pytest.raises(ValueError):
         base_forms("abcdef", 3, limit=100)
+
+
+def test_gram_counts_equal_the_gram_table(spark, monkeypatch):
+    """By marks, by sorted pairs and by halves of a block; question marks, letters beyond 16 bits, repeats, short strings."""
+    texts = ["ab?ab", "ab?ab", "?", "a", "", None, "x😀y😀x😀", "aaaa", "ab?ab cd", "ÿab"] * 3 + ["bc" * 40, "c"]
+    rows = spark.createDataFrame([(t,) for t in texts], "s string").repartition(3)
+    for cap, least in ((0, 1), (2, 2), (3, 1)):
+        want = sorted((r.g, r.c) for r in wildcard.gram_table(rows, n_max=3, cap=cap, sig=0, min_count=least).collect())
+        assert sorted(map(tuple, wildcard.gram_counts(rows, n_max=3, cap=cap, min_count=least).collect())) == want
+    grams = lambda block, *more: dict(zip(*(x.tolist() for x in wildcard._marked(block, *np.unique(block.flat[: block.n.sum()], return_inverse=True), *more))))
+    block = Strings.of([t for t in texts if t], [k + 1 for k in range(sum(map(bool, texts)))])
+    for n, wild in ((1, ()), (2, (0,)), (3, ()), (3, (1,)), (3, (0, 1, 2))):
+        marks = grams(block, n, wild)
+        for name in ("TABLE", "PAIRS"):
+            monkeypatch.setattr(wildcard, name, 0)
+            assert grams(block, n, wild) == marks
+            monkeypatch.undo()
+
+
+def test_bytes_without_signatures_are_those_of_the_fitted_summary(spark):
+    rows = spark.createDataFrame([("a rose is a rose",), ("a nose",), ("é rose?",), (None,), ("a nose",)], "s string")
+    model = wildcard.WildcardEstimator(3, n_max=3, sig=8, min_count=2)
+    assert model.fitted_bytes(rows) == model.fit(rows).size_bytes() > 0
