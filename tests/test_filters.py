@@ -87,3 +87,34 @@ def test_cells_of_distinct_prefixes_do_not_depend_on_the_mode(spark, method):
     q = spark.createDataFrame([(x,) for x in queries], "q string")
     a, b = (counting.stats(s, q, method, cap=1, mode=mode, fold=True).first() for mode in ("base", "prefix"))
     assert (a["cells"], a["visited"]) == (b["cells"], b["visited"])
+
+
+@pytest.mark.parametrize("cap", (0, 2, 3))
+def test_words_that_overlap_equal_the_tables(monkeypatch, cap):
+    """Long strings of unlike and of like length, keys short enough that words overlap, subtrees walked one by one and
+    together, for the walk and both filters."""
+    from approxsub.functions import bitwalk
+    from approxsub.functions.kernel import walk
+    from approxsub.operators.trie import build
+
+    rng = random.Random(cap)
+    texts = ["".join(rng.choice("ACGT") for _ in range(n)) for n in [0, 1, 62, 63, 64, 65, 100, 105, 106, 107, 300, 900] + [225] * 30]
+    names = sorted({t[a : a + n] for t in texts for a, n in [(rng.randrange(len(t) + 1), rng.randrange(1, 21))]} - {""})
+    names = sorted({q[:k] for q in names for k in range(1, len(q) + 1)})
+    block, trie = Strings.of(texts, [rng.randrange(-2, 5) for _ in texts]), build(names)
+    want = walk(trie, block, cap, len(names), pairs=True)
+    assert bitwalk.words_of(np.array([0, 63, 64, 225]), 22).tolist() == [1, 1, 2, 5]
+    for few, words in ((0, 50), (1 << 11, 50), (20, 1 << 14)):
+        monkeypatch.setattr(bitwalk, "FEW", few)
+        for may in (None, *(counting.Plan.of(counting.Keys(names, names, "base"), cap, m).filter for m in ("gram", "piece"))):
+            made = bitwalk.bitwalk(trie, block, cap, len(names), may=may, pairs=True, words=words)
+            assert (made.hits == want.hits).all()
+            assert sorted(map(tuple, np.concatenate(made.pairs))) == sorted(map(tuple, np.concatenate(want.pairs)))
+
+
+def test_small_batches_are_run_together():
+    import pyarrow as pa
+
+    batches = [pa.RecordBatch.from_arrays([pa.array(["x" * k] * 10), pa.array([k] * 10)], names=["s", "weight"]) for k in (3, 1, 2)]
+    (texts, weights), = counting._gathered(batches)
+    assert [len(t) for t in texts] == list(weights) == [1] * 10 + [2] * 10 + [3] * 10
