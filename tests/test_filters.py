@@ -118,3 +118,21 @@ def test_small_batches_are_run_together():
     batches = [pa.RecordBatch.from_arrays([pa.array(["x" * k] * 10), pa.array([k] * 10)], names=["s", "weight"]) for k in (3, 1, 2)]
     (texts, weights), = counting._gathered(batches)
     assert [len(t) for t in texts] == list(weights) == [1] * 10 + [2] * 10 + [3] * 10
+
+
+@pytest.mark.parametrize("mode", ("base", "prefix"))
+@pytest.mark.parametrize("longest", (17, 60))
+def test_counts_without_cells_equal_the_tables(monkeypatch, mode, longest):
+    """The trie and the sorted list make no cell tables for counts of short keys; long keys and cells need them."""
+    texts, queries = _drawn(11, "abcd", 200, 60, 150)
+    queries = sorted({*queries, *(t[:longest] for t in texts if len(t) > longest)})
+    names = queries if mode == "base" else sorted({q[:k] for q in queries for k in range(1, len(q) + 1)})
+    keys = counting.Keys(queries, names, mode)
+    number = {p: k for k, p in enumerate(names)} if mode == "prefix" else None
+    weighed = Strings.of(texts, [k % 4 - 1 for k in range(len(texts))])
+    run = lambda m, cells: sum(t.hits for t in counting.Plan.of(keys, 2, m, cells=cells).run(weighed, number))
+    want = {m: run(m, True) for m in ("trie", "sorted")}
+    if longest == 17:
+        monkeypatch.delattr(counting, "walk"), monkeypatch.delattr(counting, "scan")
+    for m in ("trie", "sorted"):
+        assert (run(m, False) == want[m]).all() and (want[m] == want["trie"]).all()
