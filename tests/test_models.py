@@ -1,6 +1,9 @@
 """Gradients, packed learning, and the estimators' invariants."""
 
+import tracemalloc
+
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from approxsub.functions.kernel import Strings
@@ -112,3 +115,18 @@ def test_bytes_without_signatures_are_those_of_the_fitted_summary(spark):
     rows = spark.createDataFrame([("a rose is a rose",), ("a nose",), ("é rose?",), (None,), ("a nose",)], "s string")
     model = wildcard.WildcardEstimator(3, n_max=3, sig=8, min_count=2)
     assert model.fitted_bytes(rows) == model.fit(rows).size_bytes() > 0
+
+
+def test_grams_are_marked_by_characters():
+    """Blocks are cut by characters, not by strings, so long strings take no more memory."""
+    rng = np.random.default_rng(5)
+    texts = ["".join(rng.choice(list("abcd é"), 8000)) for _ in range(300)] + ["", "ab"]
+    batch = pa.RecordBatch.from_arrays([pa.array(texts), pa.array([1] * 300 + [2, 3])], names=["s", "weight"])
+    tracemalloc.start()
+    made = list(wildcard._summed(iter([batch]), 3, [(1, ()), (2, (0,)), (3, ()), (3, (0, 1, 2))]))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    got = {g: c for one in made for g, c in zip(one.column(0).to_pylist(), one.column(1).to_pylist())}
+    assert peak < 60e6
+    assert got["???"] == 300 and got["a"] == 303 and got["?b"] == 303
+    assert all(got.get(g, 0) == sum(g in t for t in texts) for g in ("abc", "é d", "ddd"))
